@@ -2,14 +2,18 @@
 
 from __future__ import annotations
 
-from gridsubset.llm import chat, quality_rules
+from gridsubset.llm import chat, quality_rules, secret_scan, spaced_seeds
 
 QUERIES = {
     "op1_chat_snapshots": chat.op1_chat_snapshots,
     "op3_adaptive_quality": quality_rules.op3_adaptive_quality,
+    "op8_linked_secrets": secret_scan.op8_linked_secrets,
+    "op10_spaced_seeds": spaced_seeds.op10_spaced_seeds,
 }
 
 ORACLES = {
     "op1_chat_snapshots": chat.ORACLE,
     "op3_adaptive_quality": quality_rules.ORACLE,
+    "op8_linked_secrets": secret_scan.ORACLE,
+    "op10_spaced_seeds": spaced_seeds.ORACLE,
 }
