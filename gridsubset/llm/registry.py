@@ -2,11 +2,12 @@
 
 from __future__ import annotations
 
-from gridsubset.llm import chat, quality_rules, secret_scan, spaced_seeds
+from gridsubset.llm import chat, jaccard_tree, quality_rules, secret_scan, spaced_seeds
 
 QUERIES = {
     "op1_chat_snapshots": chat.op1_chat_snapshots,
     "op3_adaptive_quality": quality_rules.op3_adaptive_quality,
+    "op4_count_vector_join": jaccard_tree.op4_count_vector_join,
     "op8_linked_secrets": secret_scan.op8_linked_secrets,
     "op10_spaced_seeds": spaced_seeds.op10_spaced_seeds,
 }
