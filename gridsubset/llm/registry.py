@@ -2,10 +2,11 @@
 
 from __future__ import annotations
 
-from gridsubset.llm import chat, jaccard_tree, quality_rules, secret_scan, spaced_seeds
+from gridsubset.llm import chat, jaccard_tree, quality_rules, secret_scan, spaced_seeds, suffix_dedup
 
 QUERIES = {
     "op1_chat_snapshots": chat.op1_chat_snapshots,
+    "op2_suffix_ranges": suffix_dedup.op2_suffix_ranges,
     "op3_adaptive_quality": quality_rules.op3_adaptive_quality,
     "op4_count_vector_join": jaccard_tree.op4_count_vector_join,
     "op8_linked_secrets": secret_scan.op8_linked_secrets,
