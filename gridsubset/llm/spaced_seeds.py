@@ -43,42 +43,60 @@ def _seeds(w: str, i: Column) -> list[Column]:
 
 
 def seeds(rows: DataFrame, key: str, hashes: str = "w") -> DataFrame:
-    """key, at, seed: every placement of every mask over the array column."""
+    """key, hashes, at, seed: every placement of every mask over the array column."""
     placed = rows.where(F.size(hashes) >= SPAN).select(key, hashes, F.explode(F.sequence(F.lit(0), F.size(hashes) - SPAN)).alias("at"))
-    return placed.select(key, "at", F.explode(F.array(*_seeds(hashes, F.col("at")))).alias("seed"))
+    return placed.select(key, hashes, "at", F.explode(F.array(*_seeds(hashes, F.col("at")))).alias("seed"))
+
+
+def _around(w: str, at: Column) -> list[Column]:
+    """The words REACH to either side of a placement, and where they begin."""
+    begin = F.greatest(at - REACH, F.lit(0))
+    return [F.slice(w, begin + 1, SPAN + 2 * REACH).alias("near"), begin.alias("begin"), F.size(w).alias("size")]
 
 
 def contaminated(docs: DataFrame, items: DataFrame) -> DataFrame:
-    """doc_id, item_id, shift, at, n_same, n_compared of verified overlaps: the best one of each document and item."""
+    """doc_id, item_id, shift, n_same, n_compared: the best verified overlap of each document and item."""
     hashed = F.transform(tokens(F.col("text")), lambda x: F.xxhash64(x))
     d = docs.where(F.col("doc_id").isNotNull()).select("doc_id", hashed.alias("w"))
     b = cut(items.where(F.col("item_id").isNotNull()).select("item_id", hashed.alias("v")).where(F.size("v") > 0))
     s = cut(seeds(b, "item_id", "v").select("item_id", F.col("at").alias("at2"), "seed"))
-    s = F.broadcast(s) if s.count() <= MOST_SEEDS else s
-    hits = seeds(d, "doc_id").join(s, "seed").select("doc_id", "item_id", (F.col("at") - F.col("at2")).alias("shift"), F.floor(F.col("at2") / SPAN).alias("part"), "at2")
-    hits = hits.groupBy("doc_id", "item_id", "shift", "part").agg(F.min("at2").alias("at2"))
-    # Items shorter than a mask: their whole sequence is the seed, by their length.
-    short = b.where(F.size("v") < SPAN)
-    return verified(docs, b, cut(hits.select("doc_id", "item_id", "shift", "at2")), short, d)
-
-
-def verified(docs: DataFrame, b: DataFrame, hits: DataFrame, short: DataFrame, d: DataFrame) -> DataFrame:
-    """Compares words place by place around the hits; only documents with a hit are read again."""
-    seen = hits.join(d, "doc_id").join(b, "item_id")
+    if s.count() <= MOST_SEEDS:
+        # The words around a hit leave the scan with it, so no other word is shuffled.
+        hits = seeds(d, "doc_id").join(F.broadcast(s), "seed").select("doc_id", "item_id", "at", "at2", *_around("w", F.col("at")))
+    else:
+        keys = seeds(d, "doc_id").select("doc_id", "at", "seed").join(s, "seed").select("doc_id", "item_id", "at", "at2").distinct()
+        hits = keys.join(d, "doc_id").select("doc_id", "item_id", "at", "at2", *_around("w", F.col("at")))
+    part = [F.col("doc_id"), F.col("item_id"), (F.col("at") - F.col("at2")).alias("shift"), F.floor(F.col("at2") / SPAN).alias("part")]
+    hits = hits.groupBy(*part).agg(F.min_by(F.struct("at2", "near", "begin", "size"), "at2").alias("h")).select("doc_id", "item_id", "shift", "h.*")
+    return best(verified(hits, b).unionByName(short_items(d, b.where(F.size("v") < SPAN))))
+
+
+def verified(hits: DataFrame, b: DataFrame) -> DataFrame:
+    """Hits whose surroundings agree with the item's, place by place, in enough words."""
+    seen = hits.join(b, "item_id")
     lo = F.greatest(F.lit(0), F.col("at2") - REACH, -F.col("shift"))
-    hi = F.least(F.size("v"), F.col("at2") + SPAN + REACH, F.size("w") - F.col("shift"))
-    same = F.aggregate(F.sequence(lo, hi - 1), F.lit(0), lambda a, i: a + F.when(F.get("v", i) == F.get("w", i + F.col("shift")), 1).otherwise(0))
+    hi = F.least(F.size("v"), F.col("at2") + SPAN + REACH, F.col("size") - F.col("shift"))
+    agrees = lambda i: F.get("v", i) == F.get("near", i + F.col("shift") - F.col("begin"))
+    same = F.aggregate(F.sequence(lo, hi - 1), F.lit(0), lambda a, i: a + F.when(agrees(i), 1).otherwise(0))
     out = seen.select("doc_id", "item_id", "shift", "at2", same.alias("n_same"), (hi - lo).alias("n_compared"))
-    out = out.where((F.col("n_compared") >= LEAST) & (100 * F.col("n_same") >= SHARE * F.col("n_compared")))
-    whole = short.select("item_id", F.size("v").alias("n"), F.xxhash64("v").alias("seed"))
-    lengths = [r[0] for r in whole.select("n").distinct().collect()]  # fewer than SPAN values
-    for n in lengths:
-        at = d.where(F.size("w") >= n).select("doc_id", "w", F.explode(F.sequence(F.lit(0), F.size("w") - n)).alias("at"))
-        at = at.select("doc_id", "at", F.xxhash64(F.slice("w", F.col("at") + 1, n)).alias("seed"))
-        found = at.join(whole.where(F.col("n") == n), "seed").select("doc_id", "item_id", F.col("at").alias("shift"), F.lit(0).alias("at2"), F.col("n").alias("n_same"), F.col("n").alias("n_compared"))
-        out = out.unionByName(found)
-    best = F.max_by(F.struct("shift", "at2", "n_same", "n_compared"), F.struct("n_same", -F.col("n_compared"), -F.col("shift"), -F.col("at2"))).alias("x")
-    return out.groupBy("doc_id", "item_id").agg(best).select("doc_id", "item_id", F.col("x.shift").cast("long").alias("shift"), F.col("x.n_same").cast("long").alias("n_same"), F.col("x.n_compared").cast("long").alias("n_compared"))
+    return out.where((F.col("n_compared") >= LEAST) & (100 * F.col("n_same") >= SHARE * F.col("n_compared")))
+
+
+def short_items(d: DataFrame, short: DataFrame) -> DataFrame:
+    """Items shorter than a mask: their whole word sequence is the seed, one scan per length (fewer than SPAN)."""
+    whole = cut(short.select("item_id", F.size("v").alias("n"), F.xxhash64("v").alias("seed")))
+    out = whole.select(F.lit(0).cast("long").alias("doc_id"), "item_id", *[F.lit(0).alias(c) for c in ("shift", "at2", "n_same", "n_compared")]).where("false")
+    for (n,) in whole.select("n").distinct().collect():
+        at = d.where(F.size("w") >= n).select("doc_id", "w", F.explode(F.sequence(F.lit(0), F.size("w") - n)).alias("shift"))
+        at = at.select("doc_id", "shift", F.xxhash64(F.slice("w", F.col("shift") + 1, n)).alias("seed"))
+        out = out.unionByName(at.join(whole.where(F.col("n") == n), "seed").select("doc_id", "item_id", "shift", F.lit(0).alias("at2"), F.col("n").alias("n_same"), F.col("n").alias("n_compared")))
+    return out
+
+
+def best(found: DataFrame) -> DataFrame:
+    rank = F.struct("n_same", -F.col("n_compared"), -F.col("shift"), -F.col("at2"))
+    x = F.max_by(F.struct("shift", "n_same", "n_compared"), rank).alias("x")
+    return found.groupBy("doc_id", "item_id").agg(x).select("doc_id", "item_id", *[F.col(f"x.{c}").cast("long").alias(c) for c in ("shift", "n_same", "n_compared")])
 
 
 def op10_spaced_seeds(spark: SparkSession, sf_dir: str) -> DataFrame:
