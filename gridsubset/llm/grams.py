@@ -7,6 +7,8 @@ mixed at the end.
 
 from __future__ import annotations
 
+from functools import lru_cache
+
 import numpy as np
 import pyarrow as pa
 
@@ -18,6 +20,11 @@ FOLD = np.arange(256, dtype=np.uint8)
 FOLD[65:91] += 32
 BLANK = np.zeros(256, bool)
 BLANK[[9, 10, 11, 12, 13, 32]] = True
+#: ASCII punctuation parts words as well.
+PUNCTUATED = BLANK.copy()
+PUNCTUATED[[*range(33, 48), *range(58, 65), *range(91, 97), *range(123, 127)]] = True
+LINES = np.zeros(256, bool)
+LINES[10] = True
 
 
 def mix(x: np.ndarray) -> np.ndarray:
@@ -47,26 +54,44 @@ def bytes_of(column: pa.Array) -> tuple[np.ndarray, np.ndarray]:
     return np.frombuffer(data, np.uint8)[ends[0] : ends[-1]], ends - ends[0]
 
 
-def word_hashes(data: np.ndarray, ends: np.ndarray, fold: bool = True) -> tuple[np.ndarray, np.ndarray]:
-    """(hashes, first): the words of text i are hashes[first[i]:first[i + 1]]; A-Z lowered if ``fold``."""
-    if not len(data):
-        return np.zeros(0, U), np.zeros(len(ends), np.int64)
-    solid = ~BLANK[data]
+FOLDED = BYTE[FOLD]
+INVERSE = U(pow(int(BASE), -1, 2**64))
+
+
+@lru_cache(1)
+def scales(n: int) -> tuple[np.ndarray, np.ndarray]:
+    """The first n powers of BASE and of its inverse; ask for few different n, only the last is kept."""
+    return powers(n, BASE), powers(n, INVERSE)
+
+
+def part_hashes(data: np.ndarray, start: np.ndarray, size: np.ndarray, step: int = 1 << 20) -> np.ndarray:
+    """Hashes of data[start:start + size], parts in ascending order, of bytes and size; ``step`` bytes at a time."""
+    out = np.zeros(len(start), U)
+    a = 0
+    while a < len(start):
+        z = max(a + 1, int(np.searchsorted(start, start[a] + step)))
+        base, stop = int(start[a]), int((start[a:z] + size[a:z]).max())
+        up, down = scales(1 << max(22, int(stop - base + 1).bit_length()))
+        sums = np.append(U(0), np.cumsum(np.take(BYTE, data[base:stop]) * up[: stop - base]))
+        s = start[a:z] - base
+        out[a:z] = mix((sums[s + size[a:z]] - sums[s]) * down[s] + size[a:z].astype(U))
+        a = z
+    return out
+
+
+def word_hashes(data: np.ndarray, ends: np.ndarray, blank: np.ndarray = BLANK) -> tuple[np.ndarray, np.ndarray]:
+    """(hashes, first): the words of text i are hashes[first[i]:first[i + 1]]; A-Z lowered; ``blank`` bytes part words."""
+    solid = ~blank[data]
     edge = np.zeros(len(data) + 1, bool)  # a new text begins here
     edge[ends] = True
-    begins = solid.copy()
+    begins, last = solid.copy(), solid.copy()
     begins[1:] &= ~solid[:-1] | edge[1:-1]
-    start = np.flatnonzero(begins)
-    if not len(start):
-        return np.zeros(0, U), np.zeros(len(ends), np.int64)
-    last = solid.copy()
     last[:-1] &= ~solid[1:] | edge[1:-1]
-    length = np.flatnonzero(last) + 1 - start
-    place = np.arange(len(data)) - np.repeat(start, np.diff(np.append(start, len(data)))) if start[0] == 0 else np.concatenate([np.zeros(start[0], np.int64), np.arange(start[0], len(data)) - np.repeat(start, np.diff(np.append(start, len(data))))])
-    place = np.where(solid, place, 0)
-    value = BYTE[FOLD[data] if fold else data] * powers(int(length.max()))[place]
-    value[~solid] = U(0)
-    return mix(np.add.reduceat(value, start) + length.astype(U)), np.searchsorted(start, ends)
+    start, stop = np.flatnonzero(begins), np.flatnonzero(last) + 1
+    up, down = scales(1 << max(22, int(len(data)).bit_length()))
+    sums = np.zeros(len(data) + 1, U)
+    np.cumsum(np.take(FOLDED, data) * up[: len(data)], out=sums[1:])
+    return mix((sums[stop] - sums[start]) * down[start] + (stop - start).astype(U)), np.searchsorted(start, ends)
 
 
 def shingles(hashes: np.ndarray, first: np.ndarray, n: int) -> tuple[np.ndarray, np.ndarray]:
@@ -88,12 +113,18 @@ def shingles(hashes: np.ndarray, first: np.ndarray, n: int) -> tuple[np.ndarray,
     return out, text
 
 
-def shingle_sets(column: pa.Array, n: int = 5) -> list[np.ndarray]:
+def sets_of(data: np.ndarray, ends: np.ndarray, n: int = 5) -> list[np.ndarray]:
     """The sorted distinct shingle hashes of every text."""
-    h, of = shingles(*word_hashes(*bytes_of(column)), n)
-    order = np.lexsort((h, of))
-    h, of = h[order], of[order]
+    h, of = shingles(*word_hashes(data, ends), n)
+    cuts = np.searchsorted(of, np.arange(len(ends)))
+    h = h.copy()
+    for a, z in zip(cuts.tolist(), cuts[1:].tolist(), strict=False):
+        h[a:z].sort()
     fresh = np.ones(len(h), bool)
     fresh[1:] = (h[1:] != h[:-1]) | (of[1:] != of[:-1])
     h, of = h[fresh], of[fresh]
-    return np.split(h, np.searchsorted(of, np.arange(1, len(column)))) if len(column) else []
+    return np.split(h, np.searchsorted(of, np.arange(1, len(ends) - 1))) if len(ends) > 1 else []
+
+
+def shingle_sets(column: pa.Array, n: int = 5) -> list[np.ndarray]:
+    return sets_of(*bytes_of(column), n)

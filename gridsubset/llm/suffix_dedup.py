@@ -28,86 +28,62 @@ from __future__ import annotations
 
 import hashlib
 from collections.abc import Iterator
-from functools import lru_cache
 
 import numpy as np
 import pyarrow as pa
-from pyspark import TaskContext
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
-from gridsubset.llm.grams import BASE, BYTE, U, bytes_of, mix, powers
+from gridsubset.llm.blocks import LAST, Exchange, Texts, pack, runs, squash, table_of, texts, unsquash
+from gridsubset.llm.grams import BYTE, U, mix, part_hashes, scales
+from gridsubset.session import ship
 from gridsubset.tables import cut, table
 
 WINDOW, SEED = 50, 16
 SPREAD = WINDOW - SEED + 1
-BLOCK_BYTES, BLOCK_DOCS = 2_000_000, 4000
-PLACE = U((1 << 28) - 1)
+SLICE = 1 << 16
+PLACE = U((1 << 20) - 1)
+SPREADER = U(0xD6E8FEB86659FD93)
 SAMPLE_BLOCKS = 16
-LAST = 2**63 - 1
-CODEC = "zstd"
-PACKED = "block long, ids binary, ends binary, size long, body binary"
-
-
-def pack(docs: DataFrame) -> DataFrame:
-    """Rows of whole texts: block, ids (int64), ends (int64), size, body (compressed bytes)."""
-
-    def emit(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-        block = TaskContext.get().partitionId() << 28
-        for b in batches:
-            data, ends = bytes_of(b.column("text"))
-            ids = b.column("doc_id").cast(pa.int64()).fill_null(LAST).to_numpy()
-            at = 0
-            while at < len(ids):
-                upto = int(np.searchsorted(ends, ends[at] + BLOCK_BYTES, "right")) - 1
-                upto = min(max(upto, at + 1), at + BLOCK_DOCS, len(ids))
-                part = data[ends[at] : ends[upto]].tobytes()
-                row = [block, ids[at:upto].tobytes(), (ends[at : upto + 1] - ends[at]).tobytes(), len(part), pa.compress(part, CODEC, asbytes=True)]
-                yield pa.RecordBatch.from_arrays([pa.array([row[0]], pa.int64()), pa.array([row[1]]), pa.array([row[2]]), pa.array([row[3]], pa.int64()), pa.array([row[4]])], ["block", "ids", "ends", "size", "body"])
-                at, block = upto, block + 1
-
-    return docs.select("doc_id", "text").mapInArrow(emit, PACKED)
-
-
-@lru_cache(2)
-def _scales(n: int) -> tuple[np.ndarray, np.ndarray]:
-    return powers(n, BASE), powers(n, U(pow(int(BASE), -1, 2**64)))
 
 
 class Block:
-    """The stretches of one packed block: windows start[i]..last[i] share the anchor at[i] and lie in document of[i]."""
+    """The stretches of one block: windows start[i]..last[i] share the anchor at[i] and lie in document of[i]."""
 
-    def __init__(self, ids: bytes, ends: bytes, size: int, body: bytes):
-        self.ids, self.ends = np.frombuffer(ids, np.int64), np.frombuffer(ends, np.int64)
-        self.data = np.frombuffer(pa.decompress(body, size, CODEC, asbytes=True) if size else b"", np.uint8)
+    def __init__(self, x: Texts):
+        self.ids, self.ends, self.data = x.ids, x.ends, x.data
+        size = len(x.data)
         n = size - WINDOW + 1
         self.start = self.last = self.at = self.of = np.zeros(0, np.int64)
-        self.sums = np.zeros(1, U)
         if n < 1:
             return
-        scale, self.back = (x[: size + 1] for x in _scales(1 << max(size + 1, BLOCK_BYTES + 1).bit_length()))
+        scale, self.back = scales(1 << max(22, (size + 1).bit_length()))
         self.sums = np.zeros(size + 1, U)
-        np.cumsum(BYTE[self.data] * scale[:size], out=self.sums[1:])
-        seeds = (self.sums[SEED:] - self.sums[: size - SEED + 1]) * self.back[: size - SEED + 1]
-        v = (mix(seeds) & ~PLACE) | np.arange(len(seeds), dtype=U)
-        width = 1
-        while width * 2 <= SPREAD:
-            v = np.minimum(v[:-width], v[width:])
-            width *= 2
-        v = np.minimum(v[: n], v[SPREAD - width : SPREAD - width + n])
-        anchor = (v & PLACE).astype(np.int64)
+        np.cumsum(np.take(BYTE, self.data) * scale[:size], out=self.sums[1:])
         step = np.zeros(size + 1, np.int32)  # windows that reach over a text's end are none
         np.add.at(step, np.maximum(self.ends[1:] - WINDOW + 1, self.ends[:-1]), 1)
         np.add.at(step, self.ends[1:], -1)
-        whole = np.flatnonzero(np.cumsum(step)[:n] == 0)
-        if not len(whole):
-            return
-        a = anchor[whole]
-        new = np.ones(len(whole), bool)
-        new[1:] = (a[1:] != a[:-1]) | (whole[1:] != whole[:-1] + 1)
-        first = np.flatnonzero(new)
-        self.start, self.at = whole[first], a[first]
-        self.last = whole[np.append(first[1:], len(whole)) - 1]
+        fits = np.cumsum(step)[:n] == 0
+        anchor = np.empty(n, np.int64)
+        for a in range(0, n, SLICE):  # in slices that stay in the cache
+            z = min(a + SLICE, n)
+            stop = z + SPREAD - 1
+            v = self.sums[a + SEED : stop + SEED] - self.sums[a:stop]
+            v *= self.back[a:stop]
+            v *= SPREADER
+            v &= ~PLACE
+            v |= np.arange(len(v), dtype=U)
+            width = 1
+            while width * 2 <= SPREAD:
+                v = np.minimum(v[:-width], v[width:])
+                width *= 2
+            v = np.minimum(v[: z - a], v[SPREAD - width : SPREAD - width + z - a])
+            anchor[a:z] = (v & PLACE).astype(np.int64) + a
+        turns = np.ones(n + 1, bool)  # the window differs from its predecessor in anchor or text
+        turns[1:-1] = (anchor[1:] != anchor[:-1]) | ~fits[1:] | ~fits[:-1]
+        self.start = np.flatnonzero(turns[:-1] & fits)
+        self.last = np.flatnonzero(turns[1:] & fits)
+        self.at = anchor[self.start]
         self.of = np.searchsorted(self.ends, self.start, "right") - 1
 
     def seed(self) -> np.ndarray:
@@ -120,108 +96,53 @@ class Block:
         return mix((self.sums[stop] - self.sums[self.start]) * self.back[self.start] + (stop - self.start).astype(U)) if len(self.at) else np.zeros(0, U)
 
 
-def _blocks(b: pa.RecordBatch) -> Iterator[Block]:
-    for ids, ends, size, body in zip(*(b.column(c).to_pylist() for c in ("ids", "ends", "size", "body")), strict=True):
-        yield Block(ids, ends, size, body)
-
-
-def _runs(sorted_: np.ndarray) -> np.ndarray:
-    new = np.ones(len(sorted_), bool)
-    new[1:] = sorted_[1:] != sorted_[:-1]
-    return np.flatnonzero(new)
-
-
-def shared_seeds(packed: DataFrame, buckets: int) -> DataFrame:
-    """block, seeds: the anchor hashes of each block that two or more documents hold."""
-
-    def emit(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-        for b in batches:
-            for block, x in zip(b.column("block").to_pylist(), _blocks(b), strict=True):
-                key, doc = x.seed(), x.ids[x.of]
-                if not len(key):
-                    continue
-                order = np.argsort(key, kind="stable")
-                key, doc = key[order], doc[order]
-                at = _runs(key)
-                many = np.minimum.reduceat(doc, at) != np.maximum.reduceat(doc, at)
-                key = (key[at] & ~U(1)) | many.astype(U)  # the lowest bit tells that the block has it in several documents
-                to = (key >> U(20)) % U(buckets)
-                order = np.argsort(to, kind="stable")
-                key, to = key[order], to[order]
-                cuts = [*_runs(to).tolist(), len(to)]
-                yield pa.RecordBatch.from_arrays([pa.array(to[cuts[:-1]].astype(np.int32)), pa.array([block] * (len(cuts) - 1), pa.int64()), pa.array([key[a:z].tobytes() for a, z in zip(cuts, cuts[1:], strict=False)])], ["bucket", "block", "seeds"])
-
-    def meet(t: pa.Table) -> pa.Table:
-        parts = [np.frombuffer(x, U) for x in t.column("seeds").to_pylist()]
-        key, of = np.concatenate(parts), np.repeat(np.arange(len(parts)), [len(p) for p in parts])
-        order = np.argsort(key)
-        key, of = key[order], of[order]
-        at = _runs(key >> U(1))
-        n = np.diff(np.append(at, len(key)))
-        keep = np.repeat((n > 1) | (np.maximum.reduceat(key & U(1), at) > 0), n)
-        key, of = key[keep] & ~U(1), of[keep]
-        order = np.argsort(of, kind="stable")
-        key, of = key[order], of[order]
-        cuts = [*_runs(of).tolist(), len(of)] if len(of) else [0]
-        block = t.column("block").to_numpy()
-        return pa.table({"block": pa.array(block[of[cuts[:-1]]], pa.int64()), "seeds": pa.array([key[a:z].tobytes() for a, z in zip(cuts, cuts[1:], strict=False)], pa.binary())})
-
-    return packed.mapInArrow(emit, "bucket int, block long, seeds binary").groupBy("bucket").applyInArrow(meet, "block long, seeds binary")
-
-
 def _prefixes(x: Block, i: np.ndarray) -> np.ndarray:
     """The SEED bytes at the anchors as byte strings that compare like the bytes."""
     return np.ascontiguousarray(x.data[x.at[i][:, None] + np.arange(SEED)]).view(f"S{SEED}").ravel()
 
 
-def _candidates(x: Block, seeds: list[bytes]) -> np.ndarray:
-    """Stretches with a shared seed, the first of equal ones."""
-    held = np.sort(np.concatenate([np.frombuffer(s, U) for s in seeds]))
-    key = x.seed() & ~U(1)
-    i = np.flatnonzero(held[np.minimum(np.searchsorted(held, key), len(held) - 1)] == key)
-    return i
-
-
-def splitters(asked: DataFrame, ranges: int) -> np.ndarray:
-    """Prefixes that part the stretches of at most SAMPLE_BLOCKS blocks evenly."""
+def splitters(asked: DataFrame, exchange: Exchange, ranges: int) -> np.ndarray:
+    """Prefixes that part the stretches of these (at most SAMPLE_BLOCKS) blocks evenly."""
 
     def emit(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         for b in batches:
-            for x, seeds in zip(_blocks(b), b.column("seeds").to_pylist(), strict=True):
-                p = np.unique(_prefixes(x, _candidates(x, seeds)))
-                yield pa.RecordBatch.from_arrays([pa.array([bytes(s) for s in p[:: max(1, len(p) // (4 * ranges))]], pa.binary())], ["p"])
+            for t, held in zip(texts(b), b.column("held").to_pylist(), strict=True):
+                x = Block(t)
+                p = np.sort(_prefixes(x, np.flatnonzero(exchange.among(x.seed(), held))))
+                yield pa.RecordBatch.from_arrays([pa.array([bytes(s).ljust(SEED, b"\0") for s in p[:: max(1, len(p) // (4 * ranges))]], pa.binary())], ["p"])
 
-    some = asked.orderBy(F.xxhash64("block")).limit(SAMPLE_BLOCKS)
-    p = np.sort(np.array(some.mapInArrow(emit, "p binary").toArrow().column("p").to_pylist(), f"S{SEED}"))
+    p = np.sort(np.array(asked.mapInArrow(emit, "p binary").toArrow().column("p").to_pylist(), f"S{SEED}"))
     return np.unique(p[np.linspace(0, len(p) - 1, ranges + 1).astype(int)[1:-1]]) if len(p) else p
 
 
-def stretches(asked: DataFrame, parts: np.ndarray) -> DataFrame:
-    """Candidate stretches per block and range, as columns of binary arrays."""
-    cuts_ = asked.sparkSession.sparkContext.broadcast(parts)  # at most one prefix per range
+def stretches(asked: DataFrame, exchange: Exchange, parts: np.ndarray) -> DataFrame:
+    """Candidate stretches per block and range, as columns of compressed arrays."""
+    cuts = asked.sparkSession.sparkContext.broadcast(parts)  # at most one prefix per range
+    names = ["range", "block", "start", "size", "lo", "hi", "body"]
 
     def emit(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         for b in batches:
-            for block, x, seeds in zip(b.column("block").to_pylist(), _blocks(b), b.column("seeds").to_pylist(), strict=True):
-                i = _candidates(x, seeds)
+            for t, held in zip(texts(b), b.column("held").to_pylist(), strict=True):
+                x = Block(t)
+                i = np.flatnonzero(exchange.among(x.seed(), held))
                 if not len(i):
                     continue
                 g = x.whole()[i]
                 order = np.argsort(g, kind="stable")
                 i, g = i[order], g[order]
-                at, doc = _runs(g), x.ids[x.of[i]]
+                at, doc = runs(g), x.ids[x.of[i]]
                 lo, hi, i = np.minimum.reduceat(doc, at), np.maximum.reduceat(doc, at), i[at]
-                to = np.searchsorted(cuts_.value, _prefixes(x, i), "right")
-                order = np.argsort(to, kind="stable")
+                to = np.searchsorted(cuts.value, _prefixes(x, i), "right")
+                order = np.lexsort((i, to))
                 i, lo, hi, to = i[order], lo[order], hi[order], to[order]
                 size = x.last[i] + WINDOW - x.start[i]
                 ends = np.cumsum(size)
                 body = x.data[np.arange(ends[-1]) + np.repeat(x.start[i] - (ends - size), size)]
-                edge, off = [*_runs(to).tolist(), len(to)], np.append(0, ends)
-                rows = [(int(to[a]), block, x.start[i[a:z]].astype(np.uint32).tobytes(), size[a:z].astype(np.uint16).tobytes(), lo[a:z].tobytes(), hi[a:z].tobytes(), body[off[a] : off[z]].tobytes()) for a, z in zip(edge, edge[1:], strict=False)]
-                yield pa.RecordBatch.from_arrays([pa.array([r[0] for r in rows], pa.int32()), pa.array([block] * len(rows), pa.int64()), *[pa.array([r[c] for r in rows], pa.binary()) for c in range(2, 7)]], ["range", "block", "start", "size", "lo", "hi", "body"])
+                edge, off = [*runs(to).tolist(), len(to)], np.append(0, ends)
+                cols = (x.start[i].astype(np.uint32), size.astype(np.uint8), lo, hi)
+                yield table_of([(int(to[a]), t.block, *[squash(c[a:z]) for c in cols], squash(body[off[a] : off[z]])) for a, z in zip(edge, edge[1:], strict=False)], names)
 
-    return asked.mapInArrow(emit, "range int, block long, start binary, size binary, lo binary, hi binary, body binary")
+    return asked.mapInArrow(emit, "range long, block long, start binary, size binary, lo binary, hi binary, body binary")
 
 
 def sorted_groups(buffer: np.ndarray, at: np.ndarray) -> tuple[np.ndarray, np.ndarray]:
@@ -230,7 +151,7 @@ def sorted_groups(buffer: np.ndarray, at: np.ndarray) -> tuple[np.ndarray, np.nd
     words = np.zeros(len(buffer), U)
     for j in range(8):
         words = (words << U(8)) | wide[j : j + len(buffer)]
-    order = np.argsort(words[at], kind="stable")
+    order = np.argsort(words[at])
     group = np.zeros(len(at), np.int64)
     for depth in [*range(0, WINDOW - 8, 8), WINDOW - 8]:
         w = words[at[order] + depth]
@@ -251,48 +172,74 @@ def sorted_groups(buffer: np.ndarray, at: np.ndarray) -> tuple[np.ndarray, np.nd
     return order, group
 
 
+def _same(buffer: np.ndarray, a: np.ndarray, b: np.ndarray, size: np.ndarray) -> bool:
+    """Whether all parts at a equal those at b, looked at in bounded steps."""
+    for k in range(0, len(a), 20_000):
+        n = size[k : k + 20_000]
+        within = np.arange(n.sum()) - np.repeat(np.cumsum(n) - n, n)
+        if not np.array_equal(buffer[np.repeat(a[k : k + 20_000], n) + within], buffer[np.minimum(np.repeat(b[k : k + 20_000], n) + within, len(buffer) - 1)]):
+            return False
+    return True
+
+
 def _judge(t: pa.Table) -> pa.Table:
-    """For the stretches of a range: block, verdicts (start, from, upto as uint32 and the smallest document as int64) of shared windows."""
-    get = lambda c, kind: [np.frombuffer(x, kind) for x in t.column(c).to_pylist()]
+    """For the stretches of a range: block and verdicts (VERDICT) on windows of which a smaller document exists."""
+    get = lambda c, kind: [unsquash(x, kind) for x in t.column(c).to_pylist()]
     starts = get("start", np.uint32)
     n = np.array([len(s) for s in starts])
-    start, size = np.concatenate(starts), np.concatenate(get("size", np.uint16)).astype(np.int64)
+    start, size = np.concatenate(starts), np.concatenate(get("size", np.uint8)).astype(np.int64)
     lo, hi, buffer = np.concatenate(get("lo", np.int64)), np.concatenate(get("hi", np.int64)), np.concatenate(get("body", np.uint8))
-    row = np.repeat(np.arange(len(n)), n)
-    windows = size - WINDOW + 1
+    row, off = np.repeat(np.arange(len(n)), n), np.cumsum(size) - size
+    # Equal stretches of different blocks are one suffix group each; their bytes are compared with the first one's.
+    g = part_hashes(buffer, off, size)
+    for _ in range(2):
+        order = np.argsort(g, kind="stable")
+        at = runs(g[order])
+        one, kind = order[at], np.empty(len(g), np.int64)
+        kind[order] = np.repeat(np.arange(len(at)), np.diff(np.append(at, len(g))))
+        if _same(buffer, off, off[one][kind], size):
+            break
+        g = np.arange(len(g), dtype=U)  # two stretches have one hash: none are merged
+    low = np.minimum.reduceat(lo[order], at)
+    windows = size[one] - WINDOW + 1
     ends = np.cumsum(windows)
-    of = np.repeat(np.arange(len(size)), windows)
+    of = np.repeat(np.arange(len(one)), windows)
     place = np.arange(ends[-1]) - (ends - windows)[of]
-    at = (np.cumsum(size) - size)[of] + place
-    # A stretch alone in several documents of its block has no partner here; its own smallest document counts.
-    order, group = sorted_groups(buffer, at)
-    least = lo[of]
+    order, group = sorted_groups(buffer, off[one][of] + place)
+    least = low[of]
     if len(order):
-        cuts = _runs(group)
+        cuts = runs(group)
         least[order] = np.repeat(np.minimum.reduceat(least[order], cuts), np.diff(np.append(cuts, len(order))))
-    keep = np.flatnonzero(least < hi[of])
-    of, place, least = of[keep], place[keep], least[keep]
+    # Runs of windows with one smallest document, per distinct stretch, then for every block that has it.
     new = np.ones(len(of), bool)
-    new[1:] = (of[1:] != of[:-1]) | (place[1:] != place[:-1] + 1) | (least[1:] != least[:-1])
+    new[1:] = (of[1:] != of[:-1]) | (least[1:] != least[:-1])
     first = np.flatnonzero(new)
     last = np.append(first[1:], len(of)) - 1
-    out = np.zeros(len(first), [("start", "<u4"), ("from", "<u2"), ("upto", "<u2"), ("doc", "<i8")])
-    out["start"], out["from"], out["upto"], out["doc"] = start[of[first]], place[first], place[last] if len(first) else 0, least[first]
-    r = row[of[first]]
-    cuts = [*_runs(r).tolist(), len(r)] if len(r) else [0]
+    begin = np.append(runs(of[first]), len(first))
+    many = np.diff(begin)[kind]
+    ends = np.cumsum(many)
+    which = np.repeat(np.arange(len(kind)), many)
+    run = np.arange(ends[-1]) - (ends - many)[which] + begin[kind][which]
+    ok = least[first[run]] < hi[which]
+    which, run = which[ok], run[ok]
+    out = np.zeros(len(run), VERDICT)
+    out["start"], out["from"], out["upto"], out["doc"] = start[which], place[first[run]], place[last[run]], least[first[run]]
+    r = row[which]
+    edge = [*runs(r).tolist(), len(r)] if len(r) else [0]
     block = t.column("block").to_numpy()
-    return pa.table({"block": pa.array(block[r[cuts[:-1]]], pa.int64()), "verdicts": pa.array([out[a:z].tobytes() for a, z in zip(cuts, cuts[1:], strict=False)], pa.binary())})
+    return pa.table({"block": pa.array(block[r[edge[:-1]]], pa.int64()), "verdicts": pa.array([squash(out[a:z]) for a, z in zip(edge, edge[1:], strict=False)], pa.binary())})
 
 
-VERDICT = [("start", "<u4"), ("from", "<u2"), ("upto", "<u2"), ("doc", "<i8")]
+VERDICT = [("start", "<u4"), ("from", "<u1"), ("upto", "<u1"), ("doc", "<i8")]
 RESULT = "doc_id long, n_bytes long, n_removed long, n_spans long, kept_sha256 string, kept binary"
 
 
 def _apply(keep_bytes: bool):
     def emit(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         for b in batches:
-            for x, said in zip(_blocks(b), b.column("verdicts").to_pylist(), strict=True):
-                v = np.concatenate([np.frombuffer(s, VERDICT) for s in said]) if said else np.zeros(0, VERDICT)
+            for t, said in zip(texts(b), b.column("verdicts").to_pylist(), strict=True):
+                x = Block(t)
+                v = np.concatenate([unsquash(s, VERDICT) for s in said]) if said else np.zeros(0, VERDICT)
                 step = np.zeros(len(x.data) + 1, np.int32)
                 if len(v):
                     g = x.whole()
@@ -325,14 +272,17 @@ def _apply(keep_bytes: bool):
 
 def dedup(docs: DataFrame, keep_bytes: bool = True) -> DataFrame:
     """doc_id, n_bytes, n_removed, n_spans, kept_sha256, kept (the remaining bytes, if asked for)."""
+    ship(docs.sparkSession)
     packed = cut(pack(docs))
     total = packed.agg(F.coalesce(F.sum("size"), F.lit(0))).first()[0]
-    parts = max(8, total // 4_000_000)
-    said = shared_seeds(packed, parts).groupBy("block").agg(F.collect_list("seeds").alias("seeds"))
-    asked = packed.join(cut(said), "block")
-    ranges = stretches(asked, splitters(asked, parts))
+    exchange = Exchange(total)
+    said = cut(exchange.shared(packed, lambda t: (lambda x: (x.seed(), x.ids[x.of]))(Block(t))))
+    some = [r[0] for r in said.select("block").orderBy(F.xxhash64("block")).limit(SAMPLE_BLOCKS).collect()]
+    here = F.col("block").isin(some)
+    parts = splitters(packed.where(here).join(said.where(here), "block"), exchange, exchange.buckets)
+    ranges = stretches(packed.join(said, "block"), exchange, parts)
     verdicts = ranges.groupBy("range").applyInArrow(_judge, "block long, verdicts binary").groupBy("block").agg(F.collect_list("verdicts").alias("verdicts"))
-    return packed.join(verdicts, "block", "left").select("ids", "ends", "size", "body", "verdicts").mapInArrow(_apply(keep_bytes), RESULT)
+    return packed.join(verdicts, "block", "left").select("block", "ids", "ends", "size", "body", "verdicts").mapInArrow(_apply(keep_bytes), RESULT)
 
 
 def op2_suffix_ranges(spark: SparkSession, sf_dir: str) -> DataFrame:
