@@ -1,23 +1,21 @@
 """Exact Jaccard self join on word shingles with a count-vector R-tree.
 
-Plan. (1) One scan turns every text into its set of 64-bit shingle hashes and writes, per document,
-the set's size and 128-bit key, and per map block the tokens of the documents' prefixes: with tokens in
-one fixed global order, two sets of similarity 0.8 share a token among the first
-``n - ceil(0.8 n) + 1`` of each. The order puts tokens that are frequent in a bounded sample of
-documents last; it only affects speed, any order is exact. In a block, a token's documents
-collapse to a star around the smallest one, so a token held by a third of all documents costs one entry
-per block. (2) Buckets of tokens connect the blocks' stars. Documents with equal sets are one
-node. Components of these stars are neighbourhoods: similar documents share one. (3) Each
-neighbourhood's sets meet in one task; large ones are dealt into tiles and pairs of tiles of bounded
-size. There, every set becomes a point: its tokens hashed into ``GROUPS`` groups, the counts its
-coordinates. An R-tree over the points is joined with itself; the overlap of two boxes is at most
-the sum of the smaller upper corners, and boxes or points that cannot reach the needed overlap go. What
-survives is verified on the sets; pairs already connected are skipped. (4) Components of the verified links give the result.
+Plan. (1) Texts are packed into compressed blocks; each text is a set of 64-bit shingle hashes. With tokens in one fixed global
+order, two sets of similarity 0.8 share a token among the first ``n - ceil(0.8 n) + 1`` of each. The order
+puts tokens that are frequent in a bounded sample of documents last; it only affects speed, any order is exact. Blocks
+exchange their prefix tokens' hashes and learn which of them other documents hold. (2) Every set is a point: its tokens hashed
+into ``GROUPS`` groups, the counts its coordinates. Per shared token, blocks send their points, points of one block
+that may be similar first merged into a box (upper corner, sizes), so a token held by a third of all
+documents costs a few boxes per block. An R-tree over a token's boxes is joined with itself: the overlap
+of two boxes is at most the sum of the smaller upper corners, and pairs that cannot reach the needed overlap go. What is left links
+documents into neighbourhoods; similar documents share one. (3) Each neighbourhood's sets meet in one
+task, large ones dealt into pairs of tiles of bounded size, are joined by an R-tree over the points, and
+verified on the sets; pairs already connected are skipped. (4) Components of verified links give the result.
 
 Cost: linear in tokens up to (3); (3) grows with pairs of tiles inside one neighbourhood.
 Defined cases: null or wordless texts have the empty set, ``n_shingles`` 0, no links; equal sets link;
 repeated rows of a doc_id each get a row and act as one node; a null doc_id has a null
-component; an empty table gives no rows; columns besides doc_id and text are ignored.
+component and links nothing; an empty table gives no rows; columns besides doc_id and text are ignored.
 """
 
 from __future__ import annotations
@@ -29,19 +27,17 @@ import pyarrow as pa
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
+from gridsubset.llm.blocks import LAST, Exchange, Texts, pack, runs, squash, squeeze, table_of, texts, unsquash, unsqueeze
 from gridsubset.llm.components import components
-from gridsubset.llm.grams import U, mix, shingle_sets
+from gridsubset.llm.grams import U, mix, sets_of, shingle_sets
+from gridsubset.session import ship
 from gridsubset.tables import cut, table
 
 WORDS, SHARE = 5, 80
 GROUPS, FANOUT, LEAF = 64, 8, 16
 SAMPLE_DOCS, TILE = 4000, 2000
-DOCS_PER_BUCKET = 1000
-SCAN = "bucket int, doc_id long, n long, k1 long, k2 long, tokens binary, owners binary"
-
-
-def _longs(x: np.ndarray) -> np.ndarray:
-    return x.view(np.int64)
+DOCS_PER_RANGE = 4000
+FEW = 16
 
 
 def frequent(docs: DataFrame, n_docs: int) -> tuple[np.ndarray, np.ndarray]:
@@ -51,7 +47,7 @@ def frequent(docs: DataFrame, n_docs: int) -> tuple[np.ndarray, np.ndarray]:
     def emit(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         for b in batches:
             sets = shingle_sets(b.column("text"), WORDS)
-            yield pa.RecordBatch.from_arrays([pa.array(_longs(np.concatenate([*sets, np.zeros(0, U)])))], ["token"])
+            yield pa.RecordBatch.from_arrays([pa.array(np.concatenate([*sets, np.zeros(0, U)]).view(np.int64))], ["token"])
 
     some = docs.where(F.pmod(F.xxhash64("doc_id", F.lit(5)), F.lit(step)) == 0).select("text").distinct()
     rows = some.mapInArrow(emit, "token long").groupBy("token").agg(F.count("*").alias("c")).where("c > 1").toArrow()
@@ -60,101 +56,57 @@ def frequent(docs: DataFrame, n_docs: int) -> tuple[np.ndarray, np.ndarray]:
     return token[order], np.ceil(np.log2(rows.column("c").to_numpy() + 1))[order].astype(np.uint8)
 
 
-def scan(docs: DataFrame, n_docs: int) -> DataFrame:
-    """Per document its size and key (bucket -1); per block local stars (bucket -2) and one token of each star per bucket."""
-    spark = docs.sparkSession
-    held = spark.sparkContext.broadcast(frequent(docs, n_docs))  # bounded by SAMPLE_DOCS documents
-    buckets = max(8, n_docs // DOCS_PER_BUCKET)
-
-    def emit(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-        known, kind = held.value
-        schema = pa.schema([("bucket", pa.int32()), ("doc_id", pa.int64()), ("n", pa.int64()), ("k1", pa.int64()), ("k2", pa.int64()), ("tokens", pa.binary()), ("owners", pa.binary())])
-        for whole in batches:
-            for at in range(0, len(whole), 2000):
-                b = whole.slice(at, 2000)
-                sets, ids = shingle_sets(b.column("text"), WORDS), b.column("doc_id")
-                n = np.array([len(s) for s in sets], np.int64)
-                k1 = [int(s.sum(dtype=U).view(np.int64)) for s in sets]
-                k2 = [int(mix(s).sum(dtype=U).view(np.int64)) for s in sets]
-                none = pa.nulls(len(sets), pa.binary())
-                yield pa.RecordBatch.from_arrays([pa.array(np.full(len(sets), -1, np.int32)), ids.cast(pa.int64()), pa.array(n), pa.array(k1, pa.int64()), pa.array(k2, pa.int64()), none, none], schema=schema)
-                # The smallest id of equal sets stands for them in the block.
-                own, seen = ids.to_numpy(zero_copy_only=False), {}
-                own = np.array([-1 if x is None or x != x else int(x) for x in own], np.int64)
-                for i in np.argsort(own, kind="stable"):
-                    if n[i] and own[i] >= 0:
-                        seen.setdefault((n[i], k1[i], k2[i]), i)
-                toks, owner = [], []
-                for i in seen.values():
-                    s = sets[i]
-                    keep = len(s) - -(-SHARE * len(s) // 100) + 1
-                    if len(known):
-                        j = np.minimum(np.searchsorted(known, s), len(known) - 1)
-                        c = np.where(known[j] == s, kind[j], 0)
-                        s = s[np.argsort(c, kind="stable")]
-                    toks.append(s[:keep])
-                    owner.append(np.full(min(keep, len(s)), own[i]))
-                if not toks:
-                    continue
-                t, o = np.concatenate(toks), np.concatenate(owner)
-                order = np.lexsort((o, t))
-                t, o = t[order], o[order]
-                first = np.ones(len(t), bool)
-                first[1:] = t[1:] != t[:-1]
-                lead = o[np.flatnonzero(first)][np.cumsum(first) - 1]
-                stars = np.unique(np.stack([lead[~first], o[~first]]), axis=1)
-                t, o = t[first], o[first]
-                to = (mix(t) % U(buckets)).astype(np.int64)
-                order = np.argsort(to, kind="stable")
-                t, o, to = t[order], o[order], to[order]
-                used, cuts = np.unique(to, return_index=True)
-                edge = [*cuts.tolist(), len(t)]
-                rows = [(-2, None, None, None, None, stars[0].tobytes(), stars[1].tobytes())] * bool(stars.shape[1])
-                rows += [(int(k), None, None, None, None, t[a:z].tobytes(), o[a:z].tobytes()) for k, a, z in zip(used, edge, edge[1:], strict=False)]
-                yield pa.RecordBatch.from_arrays([pa.array([r[i] for r in rows], schema.types[i]) for i in range(7)], schema=schema)
-
-    return docs.select("doc_id", "text").mapInArrow(emit, SCAN)
-
-
-def stars(scanned: DataFrame) -> DataFrame:
-    """Links a, b: the documents of each prefix token, joined to the smallest of them."""
-
-    def local(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-        for b in batches:
-            a = [np.frombuffer(x, np.int64) for x in b.column("tokens").to_pylist()]
-            z = [np.frombuffer(x, np.int64) for x in b.column("owners").to_pylist()]
-            yield pa.RecordBatch.from_arrays([pa.array(np.concatenate([*a, np.zeros(0, np.int64)])), pa.array(np.concatenate([*z, np.zeros(0, np.int64)]))], ["a", "b"])
-
-    def across(t: pa.Table) -> pa.Table:
-        k = np.concatenate([np.frombuffer(x, U) for x in t.column("tokens").to_pylist()])
-        o = np.concatenate([np.frombuffer(x, np.int64) for x in t.column("owners").to_pylist()])
-        order = np.lexsort((o, k))
-        k, o = k[order], o[order]
-        first = np.ones(len(k), bool)
-        first[1:] = k[1:] != k[:-1]
-        lead = o[np.flatnonzero(first)][np.cumsum(first) - 1]
-        pairs = np.unique(np.stack([lead[~first], o[~first]]), axis=1)
-        return pa.table({"a": pairs[0], "b": pairs[1]})
-
-    inner = scanned.where("bucket = -2").select("tokens", "owners").mapInArrow(local, "a long, b long")
-    outer = scanned.where("bucket >= 0").select("bucket", "tokens", "owners").groupBy("bucket").applyInArrow(across, "a long, b long")
-    return inner.unionAll(outer)
+class Sets:
+    """The shingle sets of one block and, for the first text of each equal set, the prefix tokens with their owners."""
+
+    def __init__(self, x: Texts, known: np.ndarray, kind: np.ndarray):
+        self.ids, self.sets = x.ids, sets_of(x.data, x.ends, WORDS)
+        self.n = np.array([len(s) for s in self.sets], np.int64)
+        self.k1 = np.array([s.sum(dtype=U) for s in self.sets], U)
+        self.k2 = np.array([mix(s).sum(dtype=U) for s in self.sets], U)
+        order = np.lexsort((self.ids, self.k2, self.k1, self.n))
+        order = order[(self.n[order] > 0) & (self.ids[order] != LAST)]
+        first = np.ones(len(order), bool)
+        for v in (self.n, self.k1, self.k2):
+            first[1:] &= v[order][1:] == v[order][:-1]
+        first[1:] = ~first[1:]
+        self.own = order[first]
+        part = []
+        for i in self.own:
+            s = self.sets[i]
+            keep = len(s) - -(-SHARE * len(s) // 100) + 1
+            if len(known):
+                c = known[j := np.minimum(np.searchsorted(known, s), len(known) - 1)] == s
+                if c.any():
+                    s = s[np.argsort(np.where(c, kind[j], 0), kind="stable")]
+            part.append(s[:keep])
+        self.tokens = np.concatenate([*part, np.zeros(0, U)])
+        self.owner = np.repeat(self.own, [len(p) for p in part])
+
+    def points(self, i: np.ndarray) -> np.ndarray:
+        return np.stack([np.bincount((self.sets[k] % U(GROUPS)).astype(np.int64), minlength=GROUPS) for k in i]).astype(np.int32) if len(i) else np.zeros((0, GROUPS), np.int32)
+
+
+def may(ca, la, ha, cb, lb, hb) -> np.ndarray:
+    """Whether boxes (upper corner, least and most size) can hold a pair of the needed similarity."""
+    fits = (100 * ha >= SHARE * lb) & (100 * hb >= SHARE * la)
+    return fits & ((100 + SHARE) * np.minimum(ca, cb).sum(-1, dtype=np.int64) >= SHARE * (la + lb))
 
 
 class CountTree:
-    """R-tree over count vectors, packed by size and then by the widest coordinates, for a self join by overlap."""
+    """R-tree over boxes of count vectors, packed by size and then by the widest coordinates, for a self join by overlap."""
 
-    def __init__(self, points: np.ndarray, sizes: np.ndarray):
-        self.points, self.sizes = points, sizes
-        order = np.lexsort((points.argmax(1), sizes))
+    def __init__(self, points: np.ndarray, least: np.ndarray, most: np.ndarray | None = None):
+        self.points, self.least, self.most = points, least, least if most is None else most
+        order = np.lexsort((points.argmax(1), least))
         if len(order) > LEAF:
             wide = np.argsort(-points.var(0))[:2]
             slab = max(LEAF * FANOUT, int(len(order) ** 0.5) * LEAF)
             order = np.concatenate([part[np.lexsort((points[part, wide[1]], points[part, wide[0]]))] for part in np.split(order, range(slab, len(order), slab))])
         self.order = order
-        #: levels[0] are leaves; each level holds (upper corners, least size, most size)
+        #: leaves first; each level holds (upper corners, least sizes, most sizes)
         self.levels = []
-        top, lo, hi, width = points[order], sizes[order], sizes[order], LEAF
+        top, lo, hi, width = points[order], self.least[order], self.most[order], LEAF
         while True:
             at = np.arange(0, len(top), width)
             top, lo, hi = np.maximum.reduceat(top, at), np.minimum.reduceat(lo, at), np.maximum.reduceat(hi, at)
@@ -163,29 +115,22 @@ class CountTree:
                 return
             width = FANOUT
 
-    @staticmethod
-    def _may(ca, la, ha, cb, lb, hb) -> np.ndarray:
-        need = SHARE * (la + lb)
-        fits = (100 * ha >= SHARE * lb) & (100 * hb >= SHARE * la)
-        return fits & ((100 + SHARE) * np.minimum(ca, cb).sum(1, dtype=np.int64) >= need)
-
     def pairs(self) -> Iterator[tuple[np.ndarray, np.ndarray]]:
-        """Chunks (i, j) of points whose counts allow the similarity; every such pair once."""
+        """Chunks (i, j) of boxes whose counts allow the similarity; every such pair once."""
         stack = [(len(self.levels) - 1, np.zeros(1, np.int64), np.zeros(1, np.int64))]
         while stack:
             level, a, b = stack.pop()
             if len(a) > 4096:
                 stack += [(level, a[k : k + 4096], b[k : k + 4096]) for k in range(0, len(a), 4096)]
                 continue
-            if level >= 0:
-                top, lo, hi = self.levels[level]
-                ok = self._may(top[a], lo[a], hi[a], top[b], lo[b], hi[b])
-                a, b = a[ok], b[ok]
-            else:
+            if level < 0:
                 i, j = self.order[a], self.order[b]
-                ok = self._may(self.points[i], self.sizes[i], self.sizes[i], self.points[j], self.sizes[j], self.sizes[j])
+                ok = may(self.points[i], self.least[i], self.most[i], self.points[j], self.least[j], self.most[j])
                 yield i[ok], j[ok]
                 continue
+            top, lo, hi = self.levels[level]
+            ok = may(top[a], lo[a], hi[a], top[b], lo[b], hi[b])
+            a, b = a[ok], b[ok]
             if not len(a):
                 continue
             below = len(self.order) if level == 0 else len(self.levels[level - 1][0])
@@ -197,6 +142,121 @@ class CountTree:
             stack.append((level - 1, x[ok], y[ok]))
 
 
+def _root(parent: np.ndarray, i: int) -> int:
+    while parent[i] != i:
+        parent[i] = parent[parent[i]]
+        i = parent[i]
+    return i
+
+
+def _merge(parent: np.ndarray, i: np.ndarray, j: np.ndarray) -> None:
+    """Joins the trees of each pair; the smaller index stays root."""
+    for a, b in zip(i.tolist(), j.tolist(), strict=True):
+        a, b = _root(parent, a), _root(parent, b)
+        if a != b:
+            parent[max(a, b)] = min(a, b)
+
+
+def boxes(asked: DataFrame, exchange: Exchange, held, ranges: int) -> DataFrame:
+    """Per range of tokens the boxes of a block (range -1: links inside the block, as document ids)."""
+    names = ["range", "tokens", "owner", "id", "least", "most", "top"]
+
+    def emit(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        for b in batches:
+            for t, keys in zip(texts(b), b.column("held").to_pylist(), strict=True):
+                x = Sets(t, *held.value)
+                ok = exchange.among(mix(x.tokens), keys)
+                token, owner = x.tokens[ok], x.owner[ok]
+                if not len(token):
+                    continue
+                own, owner = np.unique(owner, return_inverse=True)
+                own_ids, n, point = x.ids[own], x.n[own], x.points(own)
+                # Neighbours in a token's list, by size, merge where they may be similar: this only makes boxes larger.
+                order = np.lexsort((n[owner], token))
+                token, owner = token[order], owner[order]
+                same = np.flatnonzero(token[1:] == token[:-1])
+                i, j = np.unique(np.stack([owner[same], owner[same + 1]]), axis=1) if len(same) else (same, same)
+                fit = may(point[i], n[i], n[i], point[j], n[j], n[j])
+                parent = np.arange(len(own))
+                _merge(parent, i[fit], j[fit])
+                box = np.array([_root(parent, k) for k in range(len(own))])
+                lead, box = np.unique(box, return_inverse=True)
+                ids, least, most, top = np.full(len(lead), LAST), np.full(len(lead), LAST), np.zeros(len(lead), np.int64), np.zeros((len(lead), GROUPS), np.int32)
+                np.minimum.at(ids, box, own_ids)
+                np.minimum.at(least, box, n)
+                np.maximum.at(most, box, n)
+                np.maximum.at(top, box, point)
+                rows = []
+                if (inner := own_ids != ids[box]).any():
+                    rows.append((-1, squash(ids[box][inner]), squash(own_ids[inner]), b"", b"", b"", b""))
+                token, owner = np.unique(np.stack([token, box[owner].astype(U)]), axis=1)
+                to = (mix(token) % U(ranges)).astype(np.int64)
+                order = np.argsort(to, kind="stable")
+                token, owner, to = token[order], owner[order].astype(np.int64), to[order]
+                edge = [*runs(to).tolist(), len(to)]
+                for a, z in zip(edge, edge[1:], strict=False):
+                    used, local = np.unique(owner[a:z], return_inverse=True)
+                    rows.append((int(to[a]), squeeze(token[a:z]), squash(local.astype(np.uint32)), squash(ids[used]), squash(least[used]), squash(most[used]), squash(top[used])))
+                yield table_of(rows, names)
+
+    return asked.mapInArrow(emit, "range long, tokens binary, owner binary, id binary, least binary, most binary, top binary")
+
+
+def _meet(t: pa.Table) -> pa.Table:
+    """Links a, b between boxes that share a token and may hold a similar pair."""
+    get = lambda c, kind: [unsquash(v, kind) for v in t.column(c).to_pylist()]
+    token = [unsqueeze(v) for v in t.column("tokens").to_pylist()]
+    ids = get("id", np.int64)
+    base = np.cumsum([0, *[len(v) for v in ids]])
+    owner = np.concatenate([o.astype(np.int64) + at for o, at in zip(get("owner", np.uint32), base, strict=False)])
+    token, ids = np.concatenate(token), np.concatenate(ids)
+    least, most = np.concatenate(get("least", np.int64)), np.concatenate(get("most", np.int64))
+    top = np.concatenate(get("top", np.int32)).reshape(-1, GROUPS)
+    order = np.lexsort((owner, token))
+    token, owner = token[order], owner[order]
+    at = runs(token)
+    count = np.diff(np.append(at, len(token)))
+    small = np.repeat(count <= FEW, count)
+    i = j = np.zeros(0, np.int64)
+    for d in range(1, FEW):
+        hit = np.flatnonzero((token[d:] == token[:-d]) & small[d:])
+        i, j = np.unique(np.stack([np.append(i, owner[hit]), np.append(j, owner[hit + d])]), axis=1)
+    parent = np.arange(len(ids))
+    for a in range(0, len(i), 65536):
+        p, q = i[a : a + 65536], j[a : a + 65536]
+        ok = may(top[p], least[p], most[p], top[q], least[q], most[q])
+        _merge(parent, p[ok], q[ok])
+    done = set()
+    for a, n in zip(at[count > FEW].tolist(), count[count > FEW].tolist(), strict=True):
+        who = owner[a : a + n]
+        if (key := who.tobytes()) in done:
+            continue
+        done.add(key)
+        root = np.array([_root(parent, k) for k in who])
+        for p, q in CountTree(top[who], least[who], most[who]).pairs():
+            fresh = root[p] != root[q]
+            p, q = np.unique(np.sort(np.stack([root[p[fresh]], root[q[fresh]]]), axis=0), axis=1)
+            _merge(parent, p, q)
+            root = np.array([_root(parent, k) for k in root])
+    root = np.array([_root(parent, k) for k in range(len(ids))], np.int64)
+    apart = root != np.arange(len(ids))
+    return pa.table({"a": ids[root[apart]], "b": ids[apart]})
+
+
+def neighbours(asked: DataFrame, exchange: Exchange, held, ranges: int) -> DataFrame:
+    """Links a, b between documents that share a prefix token and may be similar."""
+
+    def local(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        for b in batches:
+            a, z = ([unsquash(v, np.int64) for v in b.column(c).to_pylist()] for c in ("tokens", "owner"))
+            none = np.zeros(0, np.int64)
+            yield pa.RecordBatch.from_arrays([pa.array(np.concatenate([*a, none])), pa.array(np.concatenate([*z, none]))], ["a", "b"])
+
+    sent = cut(boxes(asked, exchange, held, ranges))
+    inner = sent.where("range < 0").select("tokens", "owner").mapInArrow(local, "a long, b long")
+    return inner.unionAll(sent.where("range >= 0").groupBy("range").applyInArrow(_meet, "a long, b long"))
+
+
 def linked(sets: list[np.ndarray], side: np.ndarray | None = None) -> np.ndarray:
     """A label per set: equal where chains of links join them. With ``side``, only pairs across the sides are compared."""
     sizes = np.array([len(s) for s in sets], np.int64)
@@ -266,27 +326,58 @@ def _verified(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
 def join(docs: DataFrame) -> DataFrame:
     """doc_id, n_shingles, component_id for every row of ``docs``."""
     docs = docs.select(F.col("doc_id").cast("long").alias("doc_id"), "text")
+    ship(docs.sparkSession)
     n_docs = docs.count()
-    scanned = cut(scan(docs, n_docs))
-    each = scanned.where("bucket = -1").select("doc_id", "n", "k1", "k2")
+    packed = cut(pack(docs))
+    exchange = Exchange(packed.agg(F.coalesce(F.sum("size"), F.lit(0))).first()[0])
+    held = docs.sparkSession.sparkContext.broadcast(frequent(docs, n_docs))  # bounded by SAMPLE_DOCS documents
+    each = cut(packed.mapInArrow(_sizes, "block long, doc_id long, n long, k1 long, k2 long"))
     known = each.where("n > 0 and doc_id is not null")
     rep = known.groupBy("n", "k1", "k2").agg(F.min("doc_id").alias("rep"))
     copies = cut(known.join(rep, ["n", "k1", "k2"]).where("doc_id <> rep").select("doc_id", "rep").distinct())
-    link = stars(scanned).distinct()
+    shared = exchange.shared(packed, lambda t: (lambda x: (mix(x.tokens), x.owner))(Sets(t, *held.value)))
+    link = neighbours(packed.join(shared, "block"), exchange, held, max(8, n_docs // DOCS_PER_RANGE)).distinct()
     for c in ("a", "b"):
         link = link.join(copies.select(F.col("doc_id").alias(c), F.col("rep").alias("r")), c, "left").withColumn(c, F.coalesce("r", c)).drop("r")
     near = cut(components(link))
     size = near.groupBy("root").agg(F.ceil(F.count("*") / TILE).alias("tiles"))
     dealt = near.join(size, "root").withColumn("tile", F.pmod(F.xxhash64("id"), F.col("tiles")))
-    pair = F.transform(F.sequence(F.lit(0).cast("long"), F.col("tiles") - 1), lambda x: F.struct(F.least(x, F.col("tile")).alias("lo"), F.greatest(x, F.col("tile")).alias("hi")))
-    work = dealt.select(F.col("id").alias("doc_id"), "root", "tile", F.explode(pair).alias("p"))
-    work = work.select("doc_id", F.concat_ws(":", "root", "p.lo", "p.hi").alias("unit"), F.col("tile").alias("side"), (F.col("p.lo") != F.col("p.hi")).alias("two"))
-    rows = docs.join(work, "doc_id").repartition("unit").sortWithinPartitions("unit").select("unit", "doc_id", "side", "two", "text")
-    found = cut(rows.mapInArrow(_verified, "a long, b long"))
+    # Only the neighbourhoods' texts leave their blocks.
+    asked = each.select("block", F.col("doc_id").alias("id")).join(dealt, "id").groupBy("block").agg(F.collect_list(F.struct("id", "root", "tile", "tiles")).alias("ask"))
+    rows = packed.join(asked, "block").mapInArrow(_unpack, "unit string, doc_id long, side long, two boolean, text string")
+    found = cut(rows.repartition("unit").sortWithinPartitions("unit").mapInArrow(_verified, "a long, b long"))
     root = components(found.unionAll(copies.select(F.col("rep").alias("a"), F.col("doc_id").alias("b"))))
     return each.join(root, each.doc_id == root.id, "left").select("doc_id", F.col("n").alias("n_shingles"), F.coalesce("root", "doc_id").alias("component_id"))
 
 
+def _sizes(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+    """Every text's set size and 128-bit key."""
+    none = np.zeros(0, U)
+    for b in batches:
+        for t in texts(b):
+            x = Sets(t, none, none)
+            ids = pa.array([None if i == LAST else int(i) for i in x.ids], pa.int64())
+            yield pa.RecordBatch.from_arrays([pa.array(np.full(len(x.n), t.block)), ids, pa.array(x.n), pa.array(x.k1.view(np.int64)), pa.array(x.k2.view(np.int64))], ["block", "doc_id", "n", "k1", "k2"])
+
+
+def _unpack(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+    """The asked texts of a block, once for every unit (pair of tiles) of their neighbourhood."""
+    for b in batches:
+        for t, ask in zip(texts(b), b.column("ask").to_pylist(), strict=True):
+            at = {}
+            for i, d in enumerate(t.ids.tolist()):
+                at.setdefault(d, []).append(i)
+            rows = []
+            for q in ask:
+                for i in at[q["id"]]:
+                    text = t.data[t.ends[i] : t.ends[i + 1]].tobytes().decode("utf-8", "replace")
+                    for k in range(q["tiles"]):
+                        lo, hi = min(k, q["tile"]), max(k, q["tile"])
+                        rows.append((f"{q['root']}:{lo}:{hi}", q["id"], q["tile"], lo != hi, text))
+            kinds = (pa.string(), pa.int64(), pa.int64(), pa.bool_(), pa.string())
+            yield pa.RecordBatch.from_arrays([pa.array([r[c] for r in rows], kinds[c]) for c in range(5)], ["unit", "doc_id", "side", "two", "text"])
+
+
 def op4_count_vector_join(spark: SparkSession, sf_dir: str) -> DataFrame:
     return join(table(spark, sf_dir, "documents"))
 
