@@ -94,6 +94,24 @@ def word_hashes(data: np.ndarray, ends: np.ndarray, blank: np.ndarray = BLANK) -
     return mix((sums[stop] - sums[start]) * down[start] + (stop - start).astype(U)), np.searchsorted(start, ends)
 
 
+def word_heads(data: np.ndarray, ends: np.ndarray, blank: np.ndarray, size: int) -> tuple[np.ndarray, np.ndarray]:
+    """(hashes, first) like word_hashes, but of the first ``size`` bytes of each word, words up to that length left out."""
+    rest = data.copy()
+    at = np.arange(len(data))
+    solid = ~blank[data]
+    begins = solid.copy()
+    begins[1:] &= ~solid[:-1]
+    begins[ends[:-1][ends[:-1] < len(data)]] = solid[ends[:-1][ends[:-1] < len(data)]]
+    start = np.maximum.accumulate(np.where(begins, at, 0))
+    rest[solid & (at - start >= size)] = 32
+    long_ = np.zeros(len(data), bool)
+    over = np.flatnonzero(solid & (at - start == size))
+    long_[start[over]] = True
+    h, first = word_hashes(rest, ends, blank)
+    keep = long_[np.flatnonzero(begins)]
+    return h[keep], np.append(0, np.cumsum(keep))[first]
+
+
 def shingles(hashes: np.ndarray, first: np.ndarray, n: int) -> tuple[np.ndarray, np.ndarray]:
     """(hash, text) of every run of n words; a text of fewer words gives its whole sequence, one without words nothing."""
     count = np.diff(first)
