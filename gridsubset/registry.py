@@ -7,7 +7,7 @@ from collections.abc import Callable
 
 from pyspark.sql import DataFrame, SparkSession
 
-MODULES: tuple[str, ...] = ()
+MODULES: tuple[str, ...] = ("bench.subset_queries",)
 
 Query = Callable[[SparkSession, str], DataFrame]
 
