@@ -7,7 +7,7 @@ from collections.abc import Callable
 
 from pyspark.sql import DataFrame, SparkSession
 
-MODULES: tuple[str, ...] = ("bench.subset_queries", "bench.model_queries")
+MODULES: tuple[str, ...] = ("bench.subset_queries", "bench.model_queries", "ops.queries")
 
 Query = Callable[[SparkSession, str], DataFrame]
 
