@@ -94,7 +94,7 @@ def udf_positions(spark: SparkSession, sf: str) -> DataFrame:
         return pa.array([codec.bits(b).astype(np.int32) for b in bm.to_pylist()], pa.list_(pa.int32()))
 
     rb = evaluate(opened(spark, sf, "series"), Value("value", 20.0, 25.0))
-    return rb.select((F.col("block_id") * BL + F.explode(bits_of("bm"))).alias("pos"))
+    return rb.select("block_id", F.explode(bits_of("bm")).alias("bit")).select((F.col("block_id") * BL + F.col("bit")).alias("pos"))
 
 
 def udtf_positions(spark: SparkSession, sf: str) -> DataFrame:
