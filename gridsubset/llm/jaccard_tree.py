@@ -4,7 +4,7 @@ Plan. (1) Texts are packed into compressed blocks; each text is a set of 64-bit
 order, two sets of similarity 0.8 share a token among the first ``n - ceil(0.8 n) + 1`` of each. The order
 puts tokens that are frequent in a bounded sample of documents last; it only affects speed, any order is exact. Blocks
 exchange their prefix tokens' hashes and learn which of them other documents hold. (2) Every set is a point: its tokens hashed
-into ``GROUPS`` groups, the counts its coordinates. Per shared token, blocks send their points, points of one block
+into groups (more for larger sets), the counts its coordinates. Per shared token, blocks send their points, points of one block
 that may be similar first merged into a box (upper corner, sizes), so a token held by a third of all
 documents costs a few boxes per block. An R-tree over a token's boxes is joined with itself: the overlap
 of two boxes is at most the sum of the smaller upper corners, and pairs that cannot reach the needed overlap go. What is left links
@@ -34,9 +34,12 @@ from gridsubset.session import ship
 from gridsubset.tables import cut, table
 
 WORDS, SHARE = 5, 80
-GROUPS, FANOUT, LEAF = 64, 8, 16
-SAMPLE_DOCS, TILE = 4000, 2000
-DOCS_PER_RANGE = 4000
+FANOUT, LEAF = 8, 16
+#: Groups of a point by the size of its set; counts of finer groups add up to those of coarser ones.
+SIZES, RESOLUTION = (400, 3000, 20_000), (64, 256, 1024, 4096)
+GROUPS = RESOLUTION[0]
+SAMPLE_DOCS, TILE, TILE_TOKENS = 4000, 2000, 1_500_000
+DOCS_PER_RANGE = 10_000
 FEW = 16
 
 
@@ -83,8 +86,42 @@ class Sets:
         self.tokens = np.concatenate([*part, np.zeros(0, U)])
         self.owner = np.repeat(self.own, [len(p) for p in part])
 
-    def points(self, i: np.ndarray) -> np.ndarray:
-        return np.stack([np.bincount((self.sets[k] % U(GROUPS)).astype(np.int64), minlength=GROUPS) for k in i]).astype(np.int32) if len(i) else np.zeros((0, GROUPS), np.int32)
+    def points(self, i: np.ndarray) -> Corners:
+        kind = np.searchsorted(SIZES, self.n[i], "right")
+        return Corners(kind, [np.bincount((self.sets[k] % U(RESOLUTION[c])).astype(np.int64), minlength=RESOLUTION[c]) for k, c in zip(i.tolist(), kind.tolist(), strict=True)], self.n[i], self.n[i])
+
+
+class Corners:
+    """Boxes of count vectors, each at its own resolution: upper corners, least and most sizes."""
+
+    def __init__(self, kind: np.ndarray, tops: list[np.ndarray], least: np.ndarray, most: np.ndarray):
+        self.kind, self.least, self.most = kind, least, most
+        #: level -> (row of each box in the matrix, matrix of the boxes at least as fine, folded to the level)
+        self.at: dict[int, tuple[np.ndarray, np.ndarray]] = {}
+        for level in range(int(kind.max()) + 1 if len(kind) else 1):
+            here = np.flatnonzero(kind >= level)
+            row = np.zeros(len(kind), np.int64)
+            row[here] = np.arange(len(here))
+            flat = [tops[i].reshape(-1, RESOLUTION[level]).sum(0) for i in here.tolist()]
+            self.at[level] = row, np.array(flat, np.int32).reshape(len(here), RESOLUTION[level])
+
+    @property
+    def coarse(self) -> np.ndarray:
+        return self.at[0][1]
+
+    def fits(self, i: np.ndarray, j: np.ndarray) -> np.ndarray:
+        """Whether the boxes i and j can hold a pair of the needed similarity, at the finest resolution they share."""
+        ok = np.zeros(len(i), bool)
+        level = np.minimum(self.kind[i], self.kind[j])
+        for m in np.unique(level).tolist():
+            row, top = self.at[m]
+            which = np.flatnonzero(level == m)
+            step = max(1, (1 << 22) // RESOLUTION[m])
+            for k in range(0, len(which), step):
+                w = which[k : k + step]
+                a, b = i[w], j[w]
+                ok[w] = may(top[row[a]], self.least[a], self.most[a], top[row[b]], self.least[b], self.most[b])
+        return ok
 
 
 def may(ca, la, ha, cb, lb, hb) -> np.ndarray:
@@ -176,16 +213,20 @@ def boxes(asked: DataFrame, exchange: Exchange, held, ranges: int) -> DataFrame:
                 token, owner = token[order], owner[order]
                 same = np.flatnonzero(token[1:] == token[:-1])
                 i, j = np.unique(np.stack([owner[same], owner[same + 1]]), axis=1) if len(same) else (same, same)
-                fit = may(point[i], n[i], n[i], point[j], n[j], n[j])
+                fit = point.fits(i, j)
                 parent = np.arange(len(own))
                 _merge(parent, i[fit], j[fit])
                 box = np.array([_root(parent, k) for k in range(len(own))])
                 lead, box = np.unique(box, return_inverse=True)
-                ids, least, most, top = np.full(len(lead), LAST), np.full(len(lead), LAST), np.zeros(len(lead), np.int64), np.zeros((len(lead), GROUPS), np.int32)
+                ids, least, most, kind = np.full(len(lead), LAST), np.full(len(lead), LAST), np.zeros(len(lead), np.int64), np.full(len(lead), len(SIZES))
                 np.minimum.at(ids, box, own_ids)
                 np.minimum.at(least, box, n)
                 np.maximum.at(most, box, n)
-                np.maximum.at(top, box, point)
+                np.minimum.at(kind, box, point.kind)
+                tops: list = [None] * len(lead)
+                for k, q in enumerate(box.tolist()):
+                    row, top = point.at[int(kind[q])]
+                    tops[q] = top[row[k]] if tops[q] is None else np.maximum(tops[q], top[row[k]])
                 rows = []
                 if (inner := own_ids != ids[box]).any():
                     rows.append((-1, squash(ids[box][inner]), squash(own_ids[inner]), b"", b"", b"", b""))
@@ -196,7 +237,7 @@ def boxes(asked: DataFrame, exchange: Exchange, held, ranges: int) -> DataFrame:
                 edge = [*runs(to).tolist(), len(to)]
                 for a, z in zip(edge, edge[1:], strict=False):
                     used, local = np.unique(owner[a:z], return_inverse=True)
-                    rows.append((int(to[a]), squeeze(token[a:z]), squash(local.astype(np.uint32)), squash(ids[used]), squash(least[used]), squash(most[used]), squash(top[used])))
+                    rows.append((int(to[a]), squeeze(token[a:z]), squash(local.astype(np.uint32)), squash(ids[used]), squash(least[used]), squash(most[used]), squash(np.concatenate([tops[k] for k in used]).astype(np.uint32))))
                 yield table_of(rows, names)
 
     return asked.mapInArrow(emit, "range long, tokens binary, owner binary, id binary, least binary, most binary, top binary")
@@ -211,7 +252,9 @@ def _meet(t: pa.Table) -> pa.Table:
     owner = np.concatenate([o.astype(np.int64) + at for o, at in zip(get("owner", np.uint32), base, strict=False)])
     token, ids = np.concatenate(token), np.concatenate(ids)
     least, most = np.concatenate(get("least", np.int64)), np.concatenate(get("most", np.int64))
-    top = np.concatenate(get("top", np.int32)).reshape(-1, GROUPS)
+    kind = np.searchsorted(SIZES, least, "right")
+    flat = np.concatenate(get("top", np.uint32)).astype(np.int64)
+    box = Corners(kind, np.split(flat, np.cumsum(np.array(RESOLUTION)[kind])[:-1]), least, most)
     order = np.lexsort((owner, token))
     token, owner = token[order], owner[order]
     at = runs(token)
@@ -224,7 +267,7 @@ def _meet(t: pa.Table) -> pa.Table:
     parent = np.arange(len(ids))
     for a in range(0, len(i), 65536):
         p, q = i[a : a + 65536], j[a : a + 65536]
-        ok = may(top[p], least[p], most[p], top[q], least[q], most[q])
+        ok = box.fits(p, q)
         _merge(parent, p[ok], q[ok])
     done = set()
     for a, n in zip(at[count > FEW].tolist(), count[count > FEW].tolist(), strict=True):
@@ -233,8 +276,9 @@ def _meet(t: pa.Table) -> pa.Table:
             continue
         done.add(key)
         root = np.array([_root(parent, k) for k in who])
-        for p, q in CountTree(top[who], least[who], most[who]).pairs():
+        for p, q in CountTree(box.coarse[who], least[who], most[who]).pairs():
             fresh = root[p] != root[q]
+            fresh[fresh] = box.fits(who[p[fresh]], who[q[fresh]])
             p, q = np.unique(np.sort(np.stack([root[p[fresh]], root[q[fresh]]]), axis=0), axis=1)
             _merge(parent, p, q)
             root = np.array([_root(parent, k) for k in root])
@@ -340,10 +384,11 @@ def join(docs: DataFrame) -> DataFrame:
     for c in ("a", "b"):
         link = link.join(copies.select(F.col("doc_id").alias(c), F.col("rep").alias("r")), c, "left").withColumn(c, F.coalesce("r", c)).drop("r")
     near = cut(components(link))
-    size = near.groupBy("root").agg(F.ceil(F.count("*") / TILE).alias("tiles"))
+    near = each.select("block", F.col("doc_id").alias("id"), "n").join(near, "id")
+    size = near.groupBy("root").agg(F.ceil(F.greatest(F.count("*") / TILE, F.sum("n") / TILE_TOKENS)).alias("tiles"))
     dealt = near.join(size, "root").withColumn("tile", F.pmod(F.xxhash64("id"), F.col("tiles")))
     # Only the neighbourhoods' texts leave their blocks.
-    asked = each.select("block", F.col("doc_id").alias("id")).join(dealt, "id").groupBy("block").agg(F.collect_list(F.struct("id", "root", "tile", "tiles")).alias("ask"))
+    asked = dealt.groupBy("block").agg(F.collect_list(F.struct("id", "root", "tile", "tiles")).alias("ask"))
     rows = packed.join(asked, "block").mapInArrow(_unpack, "unit string, doc_id long, side long, two boolean, text string")
     found = cut(rows.repartition("unit").sortWithinPartitions("unit").mapInArrow(_verified, "a long, b long"))
     root = components(found.unionAll(copies.select(F.col("rep").alias("a"), F.col("doc_id").alias("b"))))
@@ -369,7 +414,7 @@ def _unpack(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
                 at.setdefault(d, []).append(i)
             rows = []
             for q in ask:
-                for i in at[q["id"]]:
+                for i in at.pop(q["id"], ()):  # repeated rows of an id are asked for once each
                     text = t.data[t.ends[i] : t.ends[i + 1]].tobytes().decode("utf-8", "replace")
                     for k in range(q["tiles"]):
                         lo, hi = min(k, q["tile"]), max(k, q["tile"])
