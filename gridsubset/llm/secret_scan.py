@@ -94,8 +94,8 @@ def op8_linked_secrets(spark: SparkSession, sf_dir: str) -> DataFrame:
 
 def redact(docs: DataFrame, mask: str = "[SECRET]") -> DataFrame:
     """The documents, their columns in place, with every reported span replaced; overlapping spans merge."""
-    spans = scan(docs).where(F.size("every") > 0).select(F.struct("doc_id", "h").alias("of"), F.transform("every", lambda x: F.struct(x["from"].alias("a"), x["upto"].alias("b"))).alias("spans")).dropDuplicates(["of"])
-    j = docs.withColumn("__h", F.xxhash64(F.coalesce("text", F.lit("")))).join(spans, F.struct("doc_id", "__h").eqNullSafe(F.col("of")), "left")
+    spans = scan(docs).where(F.size("every") > 0).select(F.struct("doc_id", "h").alias("__of"), F.transform("every", lambda x: F.struct(x["from"].alias("a"), x["upto"].alias("b"))).alias("__spans")).dropDuplicates(["__of"])
+    j = docs.withColumn("__h", F.xxhash64(F.coalesce("text", F.lit("")))).join(spans, F.struct("doc_id", "__h").eqNullSafe(F.col("__of")), "left")
     first = F.struct(F.lit(0).alias("at"), F.lit("").alias("out"))
 
     def put(done, x):
@@ -103,8 +103,8 @@ def redact(docs: DataFrame, mask: str = "[SECRET]") -> DataFrame:
         before = F.when(new, F.concat(F.substring("text", done["at"] + 1, F.greatest(x["a"] - done["at"], F.lit(0))), F.lit(mask))).otherwise("")
         return F.struct(F.greatest(done["at"], x["b"]).alias("at"), F.concat(done["out"], before).alias("out"))
 
-    clean = F.aggregate("spans", first, put, lambda d: F.concat(d["out"], F.substring("text", d["at"] + 1, F.length("text"))))
-    return j.select(*[(F.when(F.col("spans").isNull(), F.col("text")).otherwise(clean).alias(c) if c == "text" else F.col(f"`{c}`")) for c in docs.columns])
+    clean = F.aggregate("__spans", first, put, lambda d: F.concat(d["out"], F.substring("text", d["at"] + 1, F.length("text"))))
+    return j.select(*[(F.when(F.col("__spans").isNull(), F.col("text")).otherwise(clean).alias(c) if c == "text" else F.col(f"`{c}`")) for c in docs.columns])
 
 
 def _sql(kind: str, pattern: str, test: str = "true") -> str:
