@@ -4,16 +4,17 @@ from __future__ import annotations
 
 import os
 import tempfile
+import uuid
 
 import numpy as np
 import pyarrow as pa
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
-from gridsubset import access, cost, descriptors
+from gridsubset import access, cost, descriptors, service, transfer
 from gridsubset.bench import measures
 from gridsubset.bench.model_queries import _PL, _POINT, planted
-from gridsubset.bench.subset_queries import BL, SERIES, _series_low
+from gridsubset.bench.subset_queries import BL, MID, SERIES, _series_low
 from gridsubset.index import codec
 from gridsubset.index.evaluate import evaluate
 from gridsubset.model.testgrids import CUBE_SQL
@@ -132,6 +133,46 @@ ORACLES = {
 }
 
 
+def view_sql(spark: SparkSession, sf: str) -> DataFrame:
+    """Plain SQL on the virtual relation of a grid: what the indexed path must equal."""
+    name = service.register_view(opened(spark, sf, "cube"), "__cube_view")
+    return spark.sql(f"select month, size, nation, nation_name, part_size, avg_price from {name} where region_name = 'ASIA' and part_size <= 3 and avg_price > 1200")
+
+
+def sink_streams(spark: SparkSession, sf: str) -> DataFrame:
+    """A subset delivered in three streams of equal hits, read back."""
+    st = opened(spark, sf, "rows_mid")
+    out = transfer.subset(st, evaluate(st, Value("l_extendedprice", 20_000, 50_000)), 3, f"{checkpoint_dir(spark)}/streams-{uuid.uuid4().hex}")
+    return out.groupBy("stream_id").agg(F.count("*").alias("hits"), F.min("pos").alias("lo"), F.max("pos").alias("hi"))
+
+
+def sink_whole_file(spark: SparkSession, sf: str) -> DataFrame:
+    st = opened(spark, sf, "rows_mid")
+    out = transfer.whole_file(st, 2, f"{checkpoint_dir(spark)}/streams-{uuid.uuid4().hex}")
+    return out.groupBy("stream_id").agg(F.count("*").alias("cells"))
+
+
+def sink_overlapped(spark: SparkSession, sf: str) -> DataFrame:
+    """A subset through the overlapped stream sink: what every partition reported at its commit."""
+    from gridsubset.sources.stream_sink import GridStream, commits
+
+    ship(spark)
+    spark.dataSource.register(GridStream)
+    st = opened(spark, sf, "series")
+    dest = f"{checkpoint_dir(spark)}/ipc-{uuid.uuid4().hex}"
+    access.points(st, evaluate(st, Value("value", 20.0, 80.0))).select("pos", "value").repartitionByRange(3, "pos").write.format("gridstream").mode("append").save(dest)
+    return commits(spark, dest).agg(F.sum("rows").alias("rows"))
+
+
+QUERIES |= {"view_sql": view_sql, "sink_streams": sink_streams, "sink_whole_file": sink_whole_file, "sink_overlapped": sink_overlapped}
+ORACLES |= {
+    "view_sql": f"select month, size, nation, n_name as nation_name, size + 1 as part_size, avg_price from ({CUBE_SQL}) join nation on nation = n_nationkey join region on n_regionkey = r_regionkey where r_name = 'ASIA' and size + 1 <= 3 and avg_price > 1200",
+    "sink_streams": f"select stream_id, count(*) as hits, min(pos) as lo, max(pos) as hi from (select pos, least(2, 3 * row_number() over (order by pos) // (count(*) over () + 1))::int as stream_id from {MID} where l_extendedprice between 20000 and 50000) group by 1",
+    "sink_whole_file": "select s::int as stream_id, count(*) as cells from (select pos * 2 // n as s from (select unnest(range(n)) as pos, n from (select count(*) as n from lineitem))) group by 1",
+    "sink_overlapped": "select count(*) as rows from events where value between 20 and 80",
+}
+
+
 # Measures over a planted log of five methods.
 
 

@@ -7,6 +7,7 @@ from pyspark.sql import functions as F
 
 from gridsubset import access, service
 from gridsubset.index import build, codec
+from gridsubset.index.blocks import prune_blocks, super_blocks
 from gridsubset.index.dims import coord_ids, dim_bits, id_ranges
 from gridsubset.index.evaluate import edge_bits, evaluate, selectivity, value_bits, vectors
 from gridsubset.model.testgrids import CUBE_SQL, rows_sql
@@ -237,6 +238,25 @@ ORACLES |= {
     "index_selectivity": "select count(*) filter (value <= 25) as hits, count(*) as cells, round(count(*) filter (value <= 25) / count(*), 9) as fraction from events",
 }
 
+_BOX = And((Dim("month", 12, 23), Dim("size", 10, 14), Value("avg_price", lo=60_000.0)))
+
+
+def index_block_prune(spark: SparkSession, sf: str) -> DataFrame:
+    """Blocks that the catalog's bounds leave for a box and a value range."""
+    return prune_blocks(build.block_catalog(opened(spark, sf, "cube").grid, "avg_price"), _BOX, "avg_price")
+
+
+def index_super_blocks(spark: SparkSession, sf: str) -> DataFrame:
+    return super_blocks(build.block_catalog(opened(spark, sf, "cube").grid, "avg_price"), 8)
+
+
+QUERIES |= {"index_block_prune": index_block_prune, "index_super_blocks": index_super_blocks}
+_CAT = f"(select pos // {BL} as block_id, min(month) as month_lo, max(month) as month_hi, min(size) as size_lo, max(size) as size_hi, min(nation) as nation_lo, max(nation) as nation_hi, count(*) as n, min(avg_price) as vmin, max(avg_price) as vmax from ({CUBE_SQL}) group by 1)"
+ORACLES |= {
+    "index_block_prune": f"select block_id from {_CAT} where month_hi >= 12 and month_lo <= 23 and size_hi >= 10 and size_lo <= 14 and vmax >= 60000",
+    "index_super_blocks": f"select block_id // 8 as super_id, min(month_lo) as month_lo, max(month_hi) as month_hi, min(size_lo) as size_lo, max(size_hi) as size_hi, min(nation_lo) as nation_lo, max(nation_hi) as nation_hi, min(vmin) as vmin, max(vmax) as vmax, sum(n)::bigint as n, count(*) as blocks from {_CAT} group by 1",
+}
+
 # Access routes: the same rows eight ways.
 
 _P = Value("l_extendedprice", 20_000, 50_000)

@@ -13,6 +13,20 @@ FAST_DISK = FIXED | {"load_block": 60.0}
 BUCKETS = 10
 
 
+#: Classes of reads: a whole variable and a block are large, so preparing and locating hardly count; a point is not.
+READS = {"variable": ("load_block",), "block": ("prepare", "locate", "load_block"), "point": ("prepare", "locate", "element")}
+
+
+def read_class(elements: Column, block_len: int, total: int) -> Column:
+    """Which class a read of so many adjacent elements belongs to."""
+    return F.when(elements >= total, "variable").when(elements >= block_len, "block").otherwise("point")
+
+
+def break_even_gap(p: dict = FIXED) -> int:
+    """Misses between two segments that cost as much as a further read."""
+    return int((p["prepare"] + p["locate"]) / p["element"])
+
+
 def filter_cost(blocks: Column, fs: Column, p: dict = FIXED) -> Column:
     """Read blocks, then move the rarer bit's elements."""
     return blocks * F.lit(p["prepare"] + p["locate"] + p["load_block"]) + fs * F.lit(p["filter"])

@@ -10,8 +10,9 @@ from collections.abc import Callable
 from concurrent.futures import Future, ThreadPoolExecutor
 
 from pyspark.sql import DataFrame
+from pyspark.sql import functions as F
 
-from gridsubset import access
+from gridsubset import access, descriptors
 from gridsubset.index.evaluate import evaluate
 from gridsubset.model.grid import Grid
 from gridsubset.query.parser import Malformed, parse_request, parse_select, parse_where
@@ -51,6 +52,20 @@ def sql(st: Stored, text: str, how: str = "subset") -> DataFrame:
     return out if s.columns == ("*",) else out.select(*s.columns)
 
 
+def register_view(st: Stored, name: str | None = None) -> str:
+    """A virtual relation over a stored grid: axis ids, coordinates and variables, for plain Spark SQL."""
+    df = st.grid.with_ids(st.cells)
+    for coord, (axis, values) in st.grid.coords.items():
+        df = df.join(values.select(F.col("id").cast("int").alias(axis), F.col("coord").alias(coord)), axis, "left")
+    df.createOrReplaceTempView(name or st.grid.name)
+    return name or st.grid.name
+
+
+def describe(st: Stored) -> DataFrame:
+    """The answer to a describe request: all parts of the description as JSON."""
+    return descriptors.describe(st)
+
+
 def retrieve(uri: str, find: Callable[[str], Stored]) -> DataFrame:
     """The rows of a retrieve request; ``find`` gives the stored grid of a path."""
     r = parse_request(uri)

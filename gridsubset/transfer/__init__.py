@@ -98,6 +98,30 @@ def run(cells: DataFrame, cuts: list[tuple[int, int, int]], dest: str) -> DataFr
     return cells.sparkSession.read.parquet(dest)
 
 
+def whole_file(st, k: int, dest: str) -> DataFrame:
+    """The baseline: every element in k equal streams, to be filtered where it arrives."""
+    from gridsubset.segment import split_even
+
+    cuts = [(r.stream_id, r.lo_pos, r.hi_pos) for r in split_even(st.spark, st.grid.size, k).collect()]  # k rows
+    return run(st.cells, cuts, dest)
+
+
+def subset(st, rb: DataFrame, k: int, dest: str, access: str = "hybrid_blocks") -> DataFrame:
+    """A result in k streams of equal hits, each read by an access route."""
+    from gridsubset import access as routes
+    from gridsubset.index.codec import positions
+    from gridsubset.segment import counted, split_elements
+
+    parts = split_elements(positions(rb, st.grid.block_len), counted(rb), k)
+    ends = sorted(tuple(r) for r in parts.groupBy("stream_id").agg(F.min("pos"), F.max("pos")).collect())  # at most k rows
+    return run(getattr(routes, access)(st, rb).drop("choice"), ends, dest)
+
+
+def send_small(df: DataFrame, dest: str) -> None:
+    """A description as one file."""
+    df.coalesce(1).write.mode("overwrite").json(dest)
+
+
 def whole_file_bytes(cells: DataFrame, var: str, width: int = 8) -> DataFrame:
     """The bytes of every element of a variable, whatever is asked for."""
     return cells.agg((F.count("*") * width).alias("bytes")).withColumn("variable", F.lit(var))

@@ -73,3 +73,27 @@ def test_online_training_from_a_stream(spark, tmp_path):
     o = Online()
     online.start(log, o, str(tmp_path / "cp")).awaitTermination(120)
     assert o.stable and o.mean[0][1] == pytest.approx(5, abs=0.01)
+
+
+def test_sliding_sessions_and_joined_streams(spark, replay):
+    folder, e = replay
+    src = lambda: frames.source(spark, folder, e.schema)
+    _into(frames.sliding(src()), "sliding", "complete")
+    assert spark.table("sliding").agg(F.sum("n")).first()[0] == 2 * e.count()
+    _into(frames.sessions(src()), "sessions")  # a session is given once the watermark has passed its end
+    batch = e.groupBy("user_id", F.session_window(F.col("ts").cast("timestamp"), "2 hours").alias("w")).agg(F.count("*").alias("n"))
+    want = batch.select("user_id", F.col("w.start").alias("start"), F.col("w.end").alias("until"), "n")
+    given = spark.table("sessions")
+    assert given.exceptAll(want).count() == 0 and given.count() > 0.5 * want.count()
+    kind = lambda df, k: df.where(F.col("event_type") == k)
+    _into(frames.interval_join(kind(src(), "click"), kind(src(), "purchase"), late="30 days"), "pairs")
+    a, b = kind(e, "click").selectExpr("event_id a", "user_id u", "ts ta"), kind(e, "purchase").selectExpr("event_id b", "user_id u", "ts tb")
+    want = a.join(b, "u").where("tb >= ta and tb <= ta + interval 6 hours").select("a", "b")
+    assert spark.table("pairs").exceptAll(want).count() == 0 and spark.table("pairs").count() == want.count()
+
+
+def test_late_rows_are_diverted(spark, replay):
+    e = replay[1]
+    mark = e.agg(F.expr("percentile_approx(ts, 0.3)")).first()[0]
+    on_time, late = frames.diverted(e, mark)
+    assert on_time.count() + late.count() == e.count() and late.count() > 0 and late.where(F.col("ts") >= F.lit(mark)).count() == 0
