@@ -2,7 +2,8 @@
 
 Links never leave the executors. A round points every node's larger neighbours at the smallest one, then its smaller ones;
 it ends when the table repeats itself, judged by its row count and a sum of row hashes. Minima are
-aggregated before they are shuffled; joins have no bound of rows per key, so that Spark can split skewed ones.
+aggregated before they are shuffled; they are written
+before they are joined, so that Spark can split the join of a node with very many links.
 """
 
 from __future__ import annotations
@@ -30,11 +31,11 @@ def components(links: DataFrame) -> DataFrame:
     while (now := _state(e)) != last:
         last = now
         near = _both(e)
-        least = near.groupBy("u").agg(F.least(F.min("v"), F.first("u")).alias("m"))
+        least = cut(near.groupBy("u").agg(F.least(F.min("v"), F.first("u")).alias("m")))
         large = near.join(least, "u").where("v > u").select(F.col("m").alias("a"), F.col("v").alias("b")).where("a <> b").distinct()
         large = cut(large)
         down = large.select(F.col("b").alias("u"), F.col("a").alias("v"))
-        least = down.groupBy("u").agg(F.min("v").alias("m"))
+        least = cut(down.groupBy("u").agg(F.min("v").alias("m")))
         small = down.join(least, "u").select(F.col("m").alias("a"), F.col("v").alias("b")).where("a <> b").unionAll(least.select(F.col("m").alias("a"), F.col("u").alias("b")))
         e = cut(small.select(F.least("a", "b").alias("a"), F.greatest("a", "b").alias("b")).distinct())
     return e.select(F.col("b").alias("id"), F.col("a").alias("root")).unionAll(e.select(F.col("a").alias("id"), F.col("a").alias("root")).distinct())

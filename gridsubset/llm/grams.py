@@ -71,7 +71,7 @@ def part_hashes(data: np.ndarray, start: np.ndarray, size: np.ndarray, step: int
     while a < len(start):
         z = max(a + 1, int(np.searchsorted(start, start[a] + step)))
         base, stop = int(start[a]), int((start[a:z] + size[a:z]).max())
-        up, down = scales(1 << max(22, int(stop - base + 1).bit_length()))
+        up, down = scales(1 << max(21, int(stop - base + 1).bit_length()))
         sums = np.append(U(0), np.cumsum(np.take(BYTE, data[base:stop]) * up[: stop - base]))
         s = start[a:z] - base
         out[a:z] = mix((sums[s + size[a:z]] - sums[s]) * down[s] + size[a:z].astype(U))
@@ -88,7 +88,7 @@ def word_hashes(data: np.ndarray, ends: np.ndarray, blank: np.ndarray = BLANK) -
     begins[1:] &= ~solid[:-1] | edge[1:-1]
     last[:-1] &= ~solid[1:] | edge[1:-1]
     start, stop = np.flatnonzero(begins), np.flatnonzero(last) + 1
-    up, down = scales(1 << max(22, int(len(data)).bit_length()))
+    up, down = scales(1 << max(21, int(len(data)).bit_length()))
     sums = np.zeros(len(data) + 1, U)
     np.cumsum(np.take(FOLDED, data) * up[: len(data)], out=sums[1:])
     return mix((sums[stop] - sums[start]) * down[start] + (stop - start).astype(U)), np.searchsorted(start, ends)

@@ -377,7 +377,8 @@ def join(docs: DataFrame) -> DataFrame:
     held = docs.sparkSession.sparkContext.broadcast(frequent(docs, n_docs))  # bounded by SAMPLE_DOCS documents
     each = cut(packed.mapInArrow(_sizes, "block long, doc_id long, n long, k1 long, k2 long"))
     known = each.where("n > 0 and doc_id is not null")
-    rep = known.groupBy("n", "k1", "k2").agg(F.min("doc_id").alias("rep"))
+    # Keys of repeated sets, written first: in a join of two written tables Spark can split a group of many copies.
+    rep = cut(known.groupBy("n", "k1", "k2").agg(F.min("doc_id").alias("rep"), F.count("*").alias("many")).where("many > 1").drop("many"))
     copies = cut(known.join(rep, ["n", "k1", "k2"]).where("doc_id <> rep").select("doc_id", "rep").distinct())
     shared = exchange.shared(packed, lambda t: (lambda x: (mix(x.tokens), x.owner))(Sets(t, *held.value)))
     link = neighbours(packed.join(shared, "block"), exchange, held, max(8, n_docs // DOCS_PER_RANGE)).distinct()

@@ -57,7 +57,7 @@ class Block:
         self.start = self.last = self.at = self.of = np.zeros(0, np.int64)
         if n < 1:
             return
-        scale, self.back = scales(1 << max(22, (size + 1).bit_length()))
+        scale, self.back = scales(1 << max(21, (size + 1).bit_length()))
         self.sums = np.zeros(size + 1, U)
         np.cumsum(np.take(BYTE, self.data) * scale[:size], out=self.sums[1:])
         step = np.zeros(size + 1, np.int32)  # windows that reach over a text's end are none
