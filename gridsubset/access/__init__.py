@@ -2,38 +2,59 @@
 
 from __future__ import annotations
 
+from dataclasses import dataclass
 from functools import reduce
 
 from pyspark.sql import Column, DataFrame
 from pyspark.sql import functions as F
 
 from gridsubset import cost
-from gridsubset.index.codec import positions, test_bit
+from gridsubset.index.codec import positions, run_rows, test_bit
 from gridsubset.model.grid import bit
 from gridsubset.segment import islands
 
 #: A result of at most so many blocks (4 KiB each) is broadcast.
 MOST_BROADCAST = 2000
 MOST_PUSHED = 64
+#: So many positions (16 bytes each) are broadcast at most.
+MOST_POINTS = 500_000
 
 
-def _small(rb: DataFrame) -> DataFrame:
-    """``rb``, marked for broadcast if its number of blocks is small; counted without reading cells."""
-    return F.broadcast(rb) if rb.limit(MOST_BROADCAST + 1).count() <= MOST_BROADCAST else rb
+@dataclass(frozen=True)
+class Extent:
+    """What is known of a result before cells are read."""
+
+    lo: int
+    hi: int
+    blocks: int
+    hits: int
+
+
+def extent(rb: DataFrame) -> Extent:
+    r = rb.agg(F.min("block_id"), F.max("block_id"), F.count("*"), F.coalesce(F.sum("n_ones"), F.lit(0))).first()
+    return Extent(0 if r[0] is None else r[0], -1 if r[1] is None else r[1], r[2], r[3])
 
 
 def points(st, rb: DataFrame) -> DataFrame:
-    """One read per hit."""
-    return st.cells.join(positions(rb, st.grid.block_len), ["block_id", "pos"], "left_semi")
+    """One read per hit: cells of the result's block range, met with the positions; few positions are broadcast."""
+    e, at = extent(rb), positions(rb, st.grid.block_len)
+    return st.near(e.lo, e.hi).join(F.broadcast(at) if e.hits <= MOST_POINTS else at, ["block_id", "pos"], "left_semi")
+
+
+def segments_of(st, rb: DataFrame) -> DataFrame:
+    """block_id, start, len of the runs of a result inside blocks, found in the bitmaps without a row per hit."""
+    return run_rows(rb, st.grid.block_len)
 
 
 def segments(st, segs: DataFrame) -> DataFrame:
     """One read per segment (block_id, start, len): few ranges are pushed to the files, many are joined per block."""
     few = segs.select("block_id", "start", "len").limit(MOST_PUSHED + 1).collect()
     if len(few) <= MOST_PUSHED:
-        return st.cells.where(ranges([(r.block_id, r.start, r.start + r.len - 1) for r in few]))
+        found = [(r.block_id, r.start, r.start + r.len - 1) for r in few]
+        return st.near(min((b for b, _, _ in found), default=0), max((b for b, _, _ in found), default=-1)).where(ranges(found))
     s = segs.select("block_id", "start", "len")
-    return st.cells.join(s, "block_id").where((F.col("pos") >= F.col("start")) & (F.col("pos") < F.col("start") + F.col("len"))).drop("start", "len")
+    lo, hi = s.agg(F.min("block_id"), F.max("block_id")).first()
+    return st.near(lo, hi).join(s, "block_id").where((F.col("pos") >= F.col("start")) & (F.col("pos") < F.col("start") + F.col("len"))).drop("start", "len")
 
 
 def ranges(found: list[tuple[int, int, int]]) -> Column:
@@ -48,31 +69,31 @@ def segments_gap(st, rb: DataFrame, gap: int) -> DataFrame:
     return _tested(st, segments(st, islands(positions(rb, st.grid.block_len), gap)), rb)
 
 
-def _tested(st, cells: DataFrame, rb: DataFrame, join: str = "inner") -> DataFrame:
-    j = cells.join(rb.select("block_id", "bm"), "block_id", join)
+def _tested(st, cells: DataFrame, rb: DataFrame) -> DataFrame:
+    j = cells.join(rb.select("block_id", "bm"), "block_id")
     return j.where(test_bit(F.col("bm"), bit(st.grid.block_len))).drop("bm")
 
 
 def filter_all(st, rb: DataFrame) -> DataFrame:
-    """All cells are read, then filtered by the bits."""
-    return _tested(st, st.cells, _small(rb))
+    """All cells are read, then filtered by the bits; a result of few blocks is broadcast."""
+    return _tested(st, st.cells, F.broadcast(rb) if extent(rb).blocks <= MOST_BROADCAST else rb)
 
 
 def filter_blocks(st, rb: DataFrame) -> DataFrame:
-    """Block after block: cells and bits meet by block."""
-    return _tested(st, st.cells, rb.hint("shuffle_hash"))
+    """Block after block: the cells of the result's block range and the bits meet by block."""
+    e = extent(rb)
+    return _tested(st, st.near(e.lo, e.hi), F.broadcast(rb) if e.blocks <= MOST_BROADCAST else rb.hint("shuffle_hash"))
 
 
 def rarer_bit(st, rb: DataFrame) -> DataFrame:
     """Keeps hits or drops misses, whichever are fewer: a semi or an anti join over the touched blocks."""
-    hits, blocks = rb.agg(F.coalesce(F.sum("n_ones"), F.lit(0)), F.count("*")).first()
-    at = positions(rb, st.grid.block_len)
-    if 2 * hits <= blocks * st.grid.block_len:
-        return st.cells.join(at, ["block_id", "pos"], "left_semi")
+    e, at = extent(rb), positions(rb, st.grid.block_len)
+    cells = st.near(e.lo, e.hi)
+    if 2 * e.hits <= e.blocks * st.grid.block_len:
+        return cells.join(F.broadcast(at) if e.hits <= MOST_POINTS else at, ["block_id", "pos"], "left_semi")
     misses = rb.select("block_id", "bm", F.explode(F.sequence(F.lit(0), F.lit(st.grid.block_len - 1))).alias("bit")).where(~test_bit(F.col("bm"), F.col("bit").cast("long")))
     misses = misses.select("block_id", (F.col("block_id") * st.grid.block_len + F.col("bit")).alias("pos"))
-    touched = st.cells.join(rb.select("block_id"), "block_id", "left_semi")
-    return touched.join(misses, ["block_id", "pos"], "left_anti")
+    return cells.join(rb.select("block_id"), "block_id", "left_semi").join(misses, ["block_id", "pos"], "left_anti")
 
 
 def scan_filter(st, condition: Column | str) -> DataFrame:
@@ -82,19 +103,20 @@ def scan_filter(st, condition: Column | str) -> DataFrame:
 
 def hybrid(st, rb: DataFrame, params: dict = cost.FIXED) -> tuple[str, DataFrame]:
     """(choice, cells): segments or filtering for the whole query, by the model; the driver reads one row of counts."""
-    segs = islands(positions(rb, st.grid.block_len))
-    c = cost.query_counts(rb, segs, st.grid.block_len).withColumn("n", F.lit(st.grid.size)).first()
+    segs = segments_of(st, rb)
+    c = cost.query_counts(rb, segs, st.grid.block_len).first()
     choice = "filter" if cost.filter_value(c.blocks, c.fs, params) < cost.segment_value(c.segments, c.hits, params) else "segments"
     return choice, filter_blocks(st, rb) if choice == "filter" else segments(st, segs)
 
 
 def hybrid_blocks(st, rb: DataFrame, params: dict = cost.FIXED) -> DataFrame:
     """The cheaper way block by block; blocks without hits are not read. Adds column choice."""
-    chosen = cost.block_choice(cost.block_counts(rb, islands(positions(rb, st.grid.block_len)), st.grid), params)
+    e, segs = extent(rb), segments_of(st, rb)
+    cells = st.near(e.lo, e.hi)
+    chosen = cost.block_choice(cost.block_counts(rb, segs, st.grid), params)
     by = lambda c: chosen.where(F.col("choice") == c).select("block_id")
-    segs = islands(positions(rb, st.grid.block_len)).join(by("segments"), "block_id", "left_semi")
-    direct = st.cells.join(segs.select("block_id", "start", "len"), "block_id").where((F.col("pos") >= F.col("start")) & (F.col("pos") < F.col("start") + F.col("len"))).drop("start", "len")
-    filtered = _tested(st, st.cells, rb.join(by("filter"), "block_id", "left_semi"))
+    direct = cells.join(segs.join(by("segments"), "block_id", "left_semi"), "block_id").where((F.col("pos") >= F.col("start")) & (F.col("pos") < F.col("start") + F.col("len"))).drop("start", "len")
+    filtered = _tested(st, cells, rb.join(by("filter"), "block_id", "left_semi"))
     return direct.withColumn("choice", F.lit("segments")).unionByName(filtered.withColumn("choice", F.lit("filter")))
 
 

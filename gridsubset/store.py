@@ -27,6 +27,11 @@ class Stored:
     index: DataFrame
     path: str
 
+    def near(self, lo: int, hi: int) -> DataFrame:
+        """Cells of the blocks lo..hi: whole super-block directories are left out, and row groups by their block bounds."""
+        cells = self.spark.read.parquet(f"{self.path}/cells")
+        return cells.where(F.col("part").between(lo // SUPER, hi // SUPER) & F.col("block_id").between(lo, hi)).drop("part")
+
 
 def store(grid: Grid, bins: dict[str, Bins], path: str) -> Stored:
     """Writes cells (by super-block directory, sorted by position) and index; the source stays as it is."""
