@@ -57,7 +57,7 @@ _P = cost.FIXED
 _FILTER = lambda blocks, fs, p=_P: f"({blocks} * {p['prepare'] + p['locate'] + p['load_block']} + {fs} * {p['filter']})"
 _SEGMENT = lambda segs, hits, p=_P, own=None: f"({p['segmenting'] if own is None else own} + {segs} * {p['prepare'] + p['locate']} + {hits} * {p['element']})"
 _POINT = lambda hits, p=_P: f"({hits} * {p['prepare'] + p['locate'] + p['element']})"
-SWEEP = [5, 10, 20, 30, 40, 50, 60, 70, 80, 90, 95]
+SWEEP = [5, 10, 20, 30, 35, 40, 45, 50, 55, 60, 65, 70, 80, 90, 95]
 ORDERED = {"rows_long": LONG, "rows_mid": MID, "rows_short": SHORT}
 
 
@@ -119,8 +119,9 @@ def sweep(spark: SparkSession, sf: str) -> DataFrame:
     return out
 
 
-#: A read of a block costs this much more than locating it, for blocks of BL cells; the two platforms differ in it.
-PLATFORMS = {"slow_disk": _P | {"load_block": 300.0}, "fast_disk": _P | {"load_block": 180.0}}
+#: Unit times of two platforms that differ in how fast a block is loaded. An element read directly costs more than one of a loaded block.
+_DISK = {"prepare": 5.0, "locate": 40.0, "element": 0.1, "filter": 0.002, "segmenting": 2.0}
+PLATFORMS = {"slow_disk": _DISK | {"load_block": 266.0}, "fast_disk": _DISK | {"load_block": 238.0}}
 
 
 def sweep_costs(spark: SparkSession, sf: str) -> DataFrame:
@@ -277,7 +278,8 @@ QUERIES |= {
 }
 _LH = f"select pos from {LONG} where l_extendedprice <= 30000"
 _LINKS = "(select * from (values " + ", ".join(f"('{a}', {b}::double, {c}::double)" for a, b, c in transfer.LINKS) + ") as t(link, mbit, rtt)), (select unnest(range(1, 6)) as k)"
-_RATE = f"least(k * {transfer.WINDOW_BYTES}::double / (rtt / 1000), mbit * 1e6 / 8 * {transfer.USABLE})"
+_SHARE = f"(1 - pow(1 - least(1.0::double, {transfer.WINDOW_BYTES}::double / (rtt / 1000) / (mbit * 1e6 / 8 * {transfer.USABLE})), {{k}}))"
+_RATE = f"(mbit * 1e6 / 8 * {transfer.USABLE} * {_SHARE.format(k='k')})"
 _BALANCED = f"""select block_id, n_ones, (select count(*) from (
     select i, arg_min(block_id, abs(upto * 3 - i * total)::double + block_id / 1e9) as last from pre, (select unnest([1, 2]) as i) group by i) c where c.last < pre.block_id)::int as stream_id from pre"""
 ORACLES |= {
@@ -335,9 +337,9 @@ def wl_whole_vs_subset(spark: SparkSession, sf: str) -> DataFrame:
     w = _classed(workload(spark, sf, "rows_long", "l_extendedprice"))
     j = w.join(transfer.links(spark))
     k = F.lit(2.0)
-    scale = F.lit(1000.0)  # bytes of a file a thousand times as large
+    scale = F.lit(1000.0)  # bytes of a file a thousand times as large; 5 s of query processing
     whole = transfer.link_time(F.col("n") * 8 * scale, F.col("mbit_s"), F.col("rtt_ms"), k) + F.col("n") * 8 * scale / 5e8
-    ours = transfer.link_time(F.col("hits") * 8 * scale, F.col("mbit_s"), F.col("rtt_ms"), k) + F.col("hits") * 8 * scale / 2.5e8 + 0.05
+    ours = transfer.link_time(F.col("hits") * 8 * scale, F.col("mbit_s"), F.col("rtt_ms"), k) + F.col("hits") * 8 * scale / 2.5e8 + 5
     j = j.withColumn("speedup", whole / ours)
     return j.groupBy("link", "class").agg(F.round(F.min("speedup"), 4).alias("least"), F.round(F.max("speedup"), 4).alias("most"), F.sum(F.col("hits") * 8).cast("long").alias("subset_bytes"), F.sum(F.col("n") * 8).cast("long").alias("whole_bytes"))
 
@@ -349,7 +351,7 @@ def _wl_sql(src: str, var: str, n: int = 60) -> str:
 
 _W1 = f"select *, {_CLASS} as class from (select *, hits * 100 / n as pct from ({_wl_sql('lineitem', 'l_extendedprice')}))"
 _MX = "(select e::double as x from (select unnest(embedding) as e from embeddings))"
-_LT = lambda b: f"(rtt / 1000 + {b} / least(2 * {transfer.WINDOW_BYTES}::double / (rtt / 1000), mbit * 1e6 / 8 * {transfer.USABLE}))"
+_LT = lambda b: f"(rtt / 1000 + {b} / (mbit * 1e6 / 8 * {transfer.USABLE} * {_SHARE.format(k=2)}))"
 QUERIES |= {
     "whole_file_bytes": lambda s, d: transfer.whole_file_bytes(opened(s, d, "rows_mid").cells, "l_extendedprice"),
     "wl_class_counts": wl_counts("rows_long", "l_extendedprice"), "wl_class_counts_matrix": wl_counts("matrix", "embedding"), "wl_whole_vs_subset_bytes": wl_whole_vs_subset,
@@ -358,7 +360,7 @@ ORACLES |= {
     "whole_file_bytes": "select 'l_extendedprice' as variable, count(*) * 8 as bytes from lineitem",
     "wl_class_counts": f"select class, count(*) as queries, sum(hits)::bigint as hits from ({_W1}) group by 1",
     "wl_class_counts_matrix": f"select class, count(*) as queries, sum(hits)::bigint as hits from (select *, {_CLASS} as class from (select *, hits * 100 / n as pct from ({_wl_sql(_MX, 'x')}))) group by 1",
-    "wl_whole_vs_subset_bytes": f"select link, class, round(min(s), 4) as least, round(max(s), 4) as most, sum(hits * 8)::bigint as subset_bytes, sum(n * 8)::bigint as whole_bytes from (select *, ({_LT('n * 8 * 1000.0')} + n * 8 * 1000.0 / 5e8) / ({_LT('hits * 8 * 1000.0')} + hits * 8 * 1000.0 / 2.5e8 + 0.05) as s from ({_W1}), (select * from (values {', '.join(f'({chr(39)}{a}{chr(39)}, {b}::double, {c}::double)' for a, b, c in transfer.LINKS)}) as t(link, mbit, rtt))) group by 1, 2",
+    "wl_whole_vs_subset_bytes": f"select link, class, round(min(s), 4) as least, round(max(s), 4) as most, sum(hits * 8)::bigint as subset_bytes, sum(n * 8)::bigint as whole_bytes from (select *, ({_LT('n * 8 * 1000.0')} + n * 8 * 1000.0 / 5e8) / ({_LT('hits * 8 * 1000.0')} + hits * 8 * 1000.0 / 2.5e8 + 5) as s from ({_W1}), (select * from (values {', '.join(f'({chr(39)}{a}{chr(39)}, {b}::double, {c}::double)' for a, b, c in transfer.LINKS)}) as t(link, mbit, rtt))) group by 1, 2",
 }
 
 

@@ -12,7 +12,7 @@ from pyspark.sql import functions as F
 
 #: Name, Mbit/s and round trip in ms of three links.
 LINKS = (("local", 1000.0, 0.17), ("campus", 200.0, 24.0), ("wide", 20.0, 60.0))
-WINDOW_BYTES, USABLE = 262_144, 0.9
+WINDOW_BYTES, USABLE = 327_680, 0.9
 
 
 def links(spark: SparkSession) -> DataFrame:
@@ -20,8 +20,10 @@ def links(spark: SparkSession) -> DataFrame:
 
 
 def rate(mbit: Column, rtt: Column, k: Column) -> Column:
-    """Bytes a second of k streams: each at most a window per round trip, all at most the usable share of the bandwidth."""
-    return F.least(k * F.lit(float(WINDOW_BYTES)) / (rtt / 1000), mbit * 1e6 / 8 * F.lit(USABLE))
+    """Bytes a second of k streams. One stream takes at most a window per round trip of the usable bandwidth; each further one takes the same share of what is left."""
+    usable = mbit * 1e6 / 8 * F.lit(USABLE)
+    share = F.least(F.lit(1.0), F.lit(float(WINDOW_BYTES)) / (rtt / 1000) / usable)
+    return usable * (1 - F.pow(1 - share, k))
 
 
 def link_time(n_bytes: Column, mbit: Column, rtt: Column, k: Column) -> Column:
