@@ -6,6 +6,7 @@ import os
 import tempfile
 
 from pyspark.sql import DataFrame, SparkSession
+from pyspark.sql import functions as F
 
 
 def table(spark: SparkSession, sf_dir: str, name: str) -> DataFrame:
@@ -28,3 +29,13 @@ def cut(df: DataFrame) -> DataFrame:
     """``df`` computed once and written to the shared checkpoint folder."""
     checkpoint_dir(df.sparkSession)
     return df.checkpoint()
+
+
+#: Rows that a side of a join may have to be broadcast; they hold ids and short lists.
+MOST_BROADCAST = 200_000
+
+
+def bounded(df: DataFrame, most: int = MOST_BROADCAST) -> DataFrame:
+    """``df``, written and counted; marked for broadcast only if it has at most ``most`` rows."""
+    held = cut(df)
+    return F.broadcast(held) if held.count() <= most else held
