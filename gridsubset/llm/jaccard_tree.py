@@ -432,3 +432,16 @@ def keep_one(docs: DataFrame) -> DataFrame:
     """The rows whose id is the smallest of their component, columns unchanged; rows without doc_id stay."""
     gone = join(docs).where("component_id <> doc_id").select("doc_id").distinct()
     return docs.join(gone, "doc_id", "left_anti").select(*[F.col(f"`{c}`") for c in docs.columns])
+
+
+ORACLE = r"""
+with recursive t as (select row_number() over () as rid, doc_id, regexp_extract_all(translate(coalesce(text, ''), 'ABCDEFGHIJKLMNOPQRSTUVWXYZ', 'abcdefghijklmnopqrstuvwxyz'), '[^\x20\x09-\x0D]+') as w from documents),
+s as (select distinct rid, doc_id, array_to_string(w[i + 1:i + 5], ' ') as g from (select rid, doc_id, w, unnest(range(greatest(len(w) - 4, least(len(w), 1)))) as i from t)),
+n as (select rid, count(*) as n from s group by rid),
+p as (select a.rid as x, b.rid as y, any_value(a.doc_id) as dx, any_value(b.doc_id) as dy, count(*) as c from s a join s b on a.g = b.g and a.rid < b.rid group by 1, 2),
+link as (select dx, dy from p join n a on x = a.rid join n b on y = b.rid where dx is not null and dy is not null and dx <> dy and 100 * c >= 80 * (a.n + b.n - c)),
+two as (select dx as a, dy as b from link union select dy, dx from link),
+reach as (select distinct a as id, a as to_id from two union select r.id, two.b from reach r join two on r.to_id = two.a),
+root as (select id, min(to_id) as root from reach group by id)
+select t.doc_id, coalesce(n.n, 0) as n_shingles, coalesce(root, t.doc_id) as component_id from t left join n on t.rid = n.rid left join root on t.doc_id = root.id
+"""

@@ -19,7 +19,9 @@ QUERIES = {
 
 ORACLES = {
     "op1_chat_snapshots": chat.ORACLE,
+    "op2_suffix_ranges": suffix_dedup.ORACLE,
     "op3_adaptive_quality": quality_rules.ORACLE,
+    "op4_count_vector_join": jaccard_tree.ORACLE,
     "op8_linked_secrets": secret_scan.ORACLE,
     "op10_spaced_seeds": spaced_seeds.ORACLE,
 }

@@ -287,3 +287,18 @@ def dedup(docs: DataFrame, keep_bytes: bool = True) -> DataFrame:
 
 def op2_suffix_ranges(spark: SparkSession, sf_dir: str) -> DataFrame:
     return dedup(table(spark, sf_dir, "documents"), keep_bytes=False).drop("kept")
+
+
+ORACLE = """
+with d as (select row_number() over () as rid, doc_id, coalesce(doc_id, 9223372036854775807) as k, hex(encode(coalesce(text, ''))) as h from documents),
+win as (select rid, k, i, substr(h, 2 * i + 1, 100) as w from (select rid, k, h, unnest(range(length(h) // 2 - 49)) as i from d where length(h) >= 100)),
+least as (select w, min(k) as m from win group by w),
+hit as (select rid, i from win join least using (w) where m < k),
+span as (select rid, min(i) as a, max(i) + 50 as z from (select rid, i, sum(o) over (partition by rid order by i) as g from (
+  select rid, i, case when i - lag(i) over (partition by rid order by i) <= 50 then 0 else 1 end as o from hit)) group by rid, g),
+cut as (select rid, a, z, coalesce(lag(z) over (partition by rid order by a), 0) as before from span),
+kept as (select c.rid, sum(z - a)::bigint as n_removed, count(*) as n_spans, string_agg(substr(h, (2 * before + 1)::bigint, (2 * (a - before))::bigint), '' order by a) || substr(any_value(h), (2 * max(z) + 1)::bigint) as rest
+  from cut c join d on c.rid = d.rid group by c.rid)
+select doc_id, length(h) // 2 as n_bytes, coalesce(n_removed, 0) as n_removed, coalesce(n_spans, 0) as n_spans, sha256(unhex(coalesce(rest, h))) as kept_sha256
+from d left join kept on d.rid = kept.rid
+"""
