@@ -54,9 +54,9 @@ ORACLES = {
 # Costs.
 
 _P = cost.FIXED
-_FILTER = lambda blocks, fs, p=_P: f"({blocks} * {p['prepare'] + p['locate'] + p['load_block']} + {fs} * {p['filter']})"
-_SEGMENT = lambda segs, hits, p=_P, own=None: f"({p['segmenting'] if own is None else own} + {segs} * {p['prepare'] + p['locate']} + {hits} * {p['element']})"
-_POINT = lambda hits, p=_P: f"({hits} * {p['prepare'] + p['locate'] + p['element']})"
+_FILTER = lambda blocks, fs, p=_P: f"({blocks} * {p['prepare'] + p['locate'] + p['load_block']}::double + {fs} * {p['filter']}::double)"
+_SEGMENT = lambda segs, hits, p=_P, own=None: f"({p['segmenting'] if own is None else own}::double + {segs} * {p['prepare'] + p['locate']}::double + {hits} * {p['element']}::double)"
+_POINT = lambda hits, p=_P: f"({hits} * {p['prepare'] + p['locate'] + p['element']}::double)"
 SWEEP = [5, 10, 20, 30, 35, 40, 45, 50, 55, 60, 65, 70, 80, 90, 95]
 ORDERED = {"rows_long": LONG, "rows_mid": MID, "rows_short": SHORT}
 
@@ -139,7 +139,7 @@ QUERIES |= {
     "sweep_crossover": lambda s, d: sweep_costs(s, d).groupBy("platform", "grid").agg(F.min(F.when(F.col("cost_filter") < F.col("cost_segments"), F.col("pct"))).alias("crossover_pct")),
 }
 _SW = " union all ".join(
-    f"select '{n}' as grid, pct, count(*) as hits, count(*) filter (prev is null or prev > q) as segments, any_value(total) as n, any_value(ceil(total / {BL})::bigint) as blocks from (select l_extendedprice as v, lag(l_extendedprice) over (partition by pos // {BL} order by pos) as prev from {q}), (select unnest([{', '.join(map(str, SWEEP))}]) as pct, unnest(quantile_cont(l_extendedprice, [{', '.join(str(p / 100) for p in SWEEP)}])) as q, count(*) as total from lineitem) where v <= q group by pct"
+    f"select '{n}' as grid, pct, count(*) as hits, count(*) filter (prev is null or prev > q) as segments, any_value(total) as n, any_value(ceil(total / {BL})::bigint) as blocks from (select l_extendedprice as v, lag(l_extendedprice) over (partition by pos // {BL} order by pos) as prev from {q}), (select unnest([{', '.join(map(str, SWEEP))}])::bigint as pct, unnest(quantile_cont(l_extendedprice, [{', '.join(str(p / 100) for p in SWEEP)}])) as q, count(*) as total from lineitem) where v <= q group by pct"
     for n, q in ORDERED.items()
 )
 _SC = " union all ".join(f"select '{n}' as platform, grid, pct, round({_FILTER('blocks', 'least(hits, n - hits)', p)}, 6) as cost_filter, round({_SEGMENT('segments', 'hits', p)}, 6) as cost_segments, round({_POINT('hits', p)}, 6) as cost_points from ({_SW})" for n, p in PLATFORMS.items())
@@ -335,7 +335,7 @@ def wl_counts(grid: str, var: str):
 def wl_whole_vs_subset(spark: SparkSession, sf: str) -> DataFrame:
     """Bytes and modelled seconds of whole-file transfer and of subsetting per class and link, 2 streams, and the speed-up."""
     w = _classed(workload(spark, sf, "rows_long", "l_extendedprice"))
-    j = w.join(transfer.links(spark))
+    j = w.join(F.broadcast(transfer.links(spark)))  # three links
     k = F.lit(2.0)
     scale = F.lit(1000.0)  # bytes of a file a thousand times as large; 5 s of query processing
     whole = transfer.link_time(F.col("n") * 8 * scale, F.col("mbit_s"), F.col("rtt_ms"), k) + F.col("n") * 8 * scale / 5e8

@@ -120,10 +120,10 @@ QUERIES |= {
     "index_range_level": lambda spark, sf: (lambda x: _ones(build.range_level(x[2], x[1], 2)))(_series_low(spark, sf)),
 }
 ORACLES |= {
-    "index_low_counts": f"select pos // {BL} as block_id, dense_rank() over (order by l_quantity) - 1 as bin_id, count(*) as n_ones from {MID} group by pos // {BL}, l_quantity",
+    "index_low_counts": f"select pos // {BL} as block_id, (dense_rank() over (order by l_quantity) - 1)::int as bin_id, count(*) as n_ones from {MID} group by pos // {BL}, l_quantity",
     "index_binned_counts": f"select pos // {BL} as block_id, {_CASE} as bin_id, count(*) as n_ones from ({SERIES}) group by 1, 2",
     "index_interval_level": f"select pos // {BL} as block_id, ({_CASE}) // 2 as bin_id, count(*) as n_ones from ({SERIES}) group by 1, 2",
-    "index_range_level": f"select * from (select block_id, k as bin_id, count(*) as n_ones from (select pos // {BL} as block_id, ({_CASE}) // 2 as g from ({SERIES})), (select unnest(range(4)) as k) where g <= k group by 1, 2)",
+    "index_range_level": f"select * from (select block_id, k::int as bin_id, count(*) as n_ones from (select pos // {BL} as block_id, ({_CASE}) // 2 as g from ({SERIES})), (select unnest(range(4)) as k) where g <= k group by 1, 2)",
 }
 
 
@@ -222,13 +222,13 @@ QUERIES |= {
 }
 _RUNS = f"select {_CASE} as bin_id, pos // {BL} as block_id, pos from ({SERIES})"
 ORACLES |= {
-    "index_equal_depth_edges": "select row_number() over (order by q) - 1 as edge, round(q, 9) as at from (select distinct unnest(quantile_cont(value, [0, 0.125, 0.25, 0.375, 0.5, 0.625, 0.75, 0.875, 1])) as q from events)",
+    "index_equal_depth_edges": "select (row_number() over (order by q) - 1)::int as edge, round(q, 9) as at from (select distinct unnest(quantile_cont(value, [0, 0.125, 0.25, 0.375, 0.5, 0.625, 0.75, 0.875, 1])) as q from events)",
     "index_equal_width_counts": "select least(floor((o_totalprice - lo) / ((hi - lo) / 16)), 15)::int as bin_id, count(*) as n from orders, (select min(o_totalprice) as lo, max(o_totalprice) as hi from orders) group by 1",
     "index_digits_counts": "select round(l_tax, 2) as lo, count(*) as n from lineitem group by 1",
     "index_multilevel_probe": "select (select count(*) from (select b // 8 as g, count(*) as c from (select unnest(range(2, 44)) as b) group by 1) where c = 8) + (select sum(c) from (select b // 8 as g, count(*) as c from (select unnest(range(2, 44)) as b) group by 1) where c < 8)::bigint as vectors_two_levels, 42::bigint as vectors_low, count(*) as hits, count(*) as hits_low from lineitem where l_quantity between 3 and 44",
     "index_edge_candidates": "select count(*) filter (value >= 15 and value < 20 or value >= 80 and value <= 100) as edge_hits, count(*) filter (value >= 10 and value < 160) as outer_hits, count(*) filter (value >= 20 and value < 80) as inner_hits, count(*) filter (value between 15 and 100) as exact_hits from events",
-    "index_runs": f"select bin_id, count(*) as runs, sum(n)::bigint as ones from (select bin_id, block_id, pos - rn as g, count(*) as n from (select *, row_number() over (partition by bin_id, block_id order by pos) as rn from ({_RUNS})) group by 1, 2, 3) group by 1",
-    "index_rle_size": f"select bin_id, count(*) * 4 as run_bytes from (select bin_id, block_id, pos - rn as g from (select *, row_number() over (partition by bin_id, block_id order by pos) as rn from ({_RUNS})) group by 1, 2, 3) group by 1",
+    "index_runs": f"select bin_id::bigint as bin_id, count(*) as runs, sum(n)::bigint as ones from (select bin_id, block_id, pos - rn as g, count(*) as n from (select *, row_number() over (partition by bin_id, block_id order by pos) as rn from ({_RUNS})) group by 1, 2, 3) group by 1",
+    "index_rle_size": f"select bin_id::bigint as bin_id, count(*) * 4 as run_bytes from (select bin_id, block_id, pos - rn as g from (select *, row_number() over (partition by bin_id, block_id order by pos) as rn from ({_RUNS})) group by 1, 2, 3) group by 1",
     "index_dense_size": f"select 'value' as variable, 0::bigint as level, count(*) as vectors, sum(n)::bigint as ones, count(*) * 4096 as stored_bytes, sum(n)::bigint * 7 as plain_bits, sum(n)::bigint * 8 as data_bytes from (select {_CASE}, pos // {BL}, count(*) as n from ({SERIES}) group by 1, 2)",
     "index_dim_bits": "select pos from (select unnest(range(60000)) as pos) where pos % 25 between 3 and 5 or pos % 25 = 20",
     "index_coord_ids": "select min(pos) as lo, max(pos) as hi from (select pos, pos - row_number() over (order by pos) as g from (select o_orderkey as pos from orders where o_orderdate < '1996-02-01')) group by g",

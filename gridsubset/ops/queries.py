@@ -323,13 +323,13 @@ def agg_approx_percentile(t, spark):
 # Windows
 
 
-@query("select o_orderkey, row_number() over w as rn, rank() over (partition by o_custkey order by o_orderdate) as rk, dense_rank() over (partition by o_custkey order by o_orderdate) as dr, round(percent_rank() over (partition by o_custkey order by o_orderdate), 9) as pr from orders window w as (partition by o_custkey order by o_orderdate, o_orderkey)")
+@query("select o_orderkey, (row_number() over w)::int as rn, (rank() over (partition by o_custkey order by o_orderdate))::int as rk, (dense_rank() over (partition by o_custkey order by o_orderdate))::int as dr, round(percent_rank() over (partition by o_custkey order by o_orderdate), 9) as pr from orders window w as (partition by o_custkey order by o_orderdate, o_orderkey)")
 def win_rank(t, spark):
     w = W.partitionBy("o_custkey").orderBy("o_orderdate")
     return t("orders").select("o_orderkey", F.row_number().over(w.orderBy("o_orderdate", "o_orderkey")).alias("rn"), F.rank().over(w).alias("rk"), F.dense_rank().over(w).alias("dr"), F.round(F.percent_rank().over(w), 9).alias("pr"))
 
 
-@query("select p_partkey, ntile(4) over (partition by p_brand order by p_retailprice, p_partkey) as q from part")
+@query("select p_partkey, (ntile(4) over (partition by p_brand order by p_retailprice, p_partkey))::int as q from part")
 def win_ntile(t, spark):
     return t("part").select("p_partkey", F.ntile(4).over(W.partitionBy("p_brand").orderBy("p_retailprice", "p_partkey")).alias("q"))
 
@@ -377,7 +377,7 @@ def win_range_time(t, spark):
 # Order, top k, sets, subqueries
 
 
-@query("select p_partkey, p_size, row_number() over (order by p_size desc, p_retailprice, p_partkey) as r from part order by r limit 50")
+@query("select p_partkey, p_size, (row_number() over (order by p_size desc, p_retailprice, p_partkey))::int as r from part order by r limit 50")
 def sort_multi(t, spark):
     top = t("part").orderBy(F.desc("p_size"), "p_retailprice", "p_partkey").limit(50)
     return top.select("p_partkey", "p_size", F.row_number().over(W.orderBy(F.desc("p_size"), "p_retailprice", "p_partkey")).alias("r"))  # 50 rows
