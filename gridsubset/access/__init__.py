@@ -3,13 +3,13 @@
 from __future__ import annotations
 
 from dataclasses import dataclass
-from functools import reduce
 
 from pyspark.sql import Column, DataFrame
 from pyspark.sql import functions as F
 
 from gridsubset import cost
 from gridsubset.index.codec import positions, run_rows, test_bit
+from gridsubset.index.dims import any_of
 from gridsubset.model.grid import bit
 from gridsubset.segment import islands
 
@@ -61,7 +61,7 @@ def ranges(found: list[tuple[int, int, int]]) -> Column:
     """Pushable: the blocks, and position ranges."""
     if not found:
         return F.lit(False)
-    return F.col("block_id").isin(sorted({b for b, _, _ in found})) & reduce(lambda a, b: a | b, [F.col("pos").between(lo, hi) for _, lo, hi in found])
+    return F.col("block_id").isin(sorted({b for b, _, _ in found})) & any_of([F.col("pos").between(lo, hi) for _, lo, hi in found])
 
 
 def segments_gap(st, rb: DataFrame, gap: int) -> DataFrame:

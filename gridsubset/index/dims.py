@@ -2,19 +2,25 @@
 
 from __future__ import annotations
 
-from functools import reduce
-
 from pyspark.sql import Column, DataFrame, SparkSession
 from pyspark.sql import Window as W
 from pyspark.sql import functions as F
 
 from gridsubset.model.grid import Grid
 
-MOST_RANGES = 512
+MOST_RANGES = 128
+
+
+def any_of(conditions: list[Column]) -> Column:
+    """Disjunction as a balanced tree, so that hundreds of terms stay shallow."""
+    if len(conditions) == 1:
+        return conditions[0]
+    mid = len(conditions) // 2
+    return any_of(conditions[:mid]) | any_of(conditions[mid:])
 
 
 def _within(id_: Column, ranges: list[tuple[int, int]]) -> Column:
-    return reduce(lambda a, b: a | b, [(id_ >= lo) & (id_ <= hi) for lo, hi in ranges])
+    return any_of([(id_ >= lo) & (id_ <= hi) for lo, hi in ranges])
 
 
 def block_span(grid: Grid, axis: str, lo: int, hi: int) -> tuple[int, int]:

@@ -53,7 +53,8 @@ def cube(spark: SparkSession, sf_dir: str, block_len: int = BLOCK) -> Grid:
     pos = (month.cast("long") * 50 + F.col("p_size") - 1) * nations + F.col("s_nationkey")
     price, qty = F.sum(F.col("l_extendedprice").cast("decimal(18,2)")), F.sum(F.col("l_quantity").cast("decimal(18,2)"))
     full = rows.groupBy(pos.alias("pos")).agg(price.alias("p"), qty.alias("q"), F.count("*").alias("n"))
-    full = full.select("pos", F.round(F.col("p").cast("double") / F.col("n"), 4).alias("avg_price"), F.col("q").cast("double").alias("sum_qty"), F.col("n").cast("double").alias("n"))
+    mean = F.expr("cast(p * 10000 as bigint) div n") / F.lit(10000.0)  # four places by whole numbers, so that every engine agrees
+    full = full.select("pos", mean.alias("avg_price"), F.col("q").cast("double").alias("sum_qty"), F.col("n").cast("double").alias("n"))
     every = spark.range(months * 50 * nations).withColumnRenamed("id", "pos")
     cells = every.join(full, "pos", "left")
     start = spark.range(months).select("id", F.expr(f"make_timestamp_ntz({first} + id div 12, 1 + id % 12, 1, 0, 0, 0)").alias("coord"))
@@ -120,6 +121,6 @@ select e.pos, (e.pos // 1250)::int as month, ((e.pos // 25) % 50)::int as size,
 (select unnest(range(((max(year(l_shipdate) * 12 + month(l_shipdate)) - min(year(l_shipdate)) * 12) * 1250)::bigint)) as pos, min(year(l_shipdate)) as y0 from lineitem) e
 left join (
   select (((year(l_shipdate) - (select min(year(l_shipdate)) from lineitem)) * 12 + month(l_shipdate) - 1) * 50 + p_size - 1) * 25 + s_nationkey as pos,
-    round(sum(l_extendedprice::decimal(18,2))::double / count(*), 4) as avg_price, sum(l_quantity::decimal(18,2))::double as sum_qty, count(*)::double as n
+    ((sum(l_extendedprice::decimal(18,2)) * 10000)::bigint // count(*)) / 10000.0::double as avg_price, sum(l_quantity::decimal(18,2))::double as sum_qty, count(*)::double as n
   from lineitem join supplier on l_suppkey = s_suppkey join part on l_partkey = p_partkey group by 1) f on e.pos = f.pos
 """
