@@ -16,7 +16,7 @@ from __future__ import annotations
 from pyspark.sql import Column, DataFrame, SparkSession
 from pyspark.sql import functions as F
 
-from gridsubset.tables import table
+from gridsubset.tables import bounded, cut, table
 
 #: The base patterns in the order in which kinds are listed, with the test of a match.
 ASSIGN = r"""([pP][aA][sS][sS][wW][oO][rR][dD]|[pP][aA][sS][sS][wW][dD]|[sS][eE][cC][rR][eE][tT]|[tT][oO][kK][eE][nN]|[aA][pP][iI]_?[kK][eE][yY])["']?\x20*[:=]\x20*["']?([A-Za-z0-9+/_.=-]+)"""
@@ -79,8 +79,8 @@ def _said(parts: Column) -> Column:
 
 def scan(docs: DataFrame) -> DataFrame:
     """One row per document: doc_id, base and all: array<struct<from, kind, upto, name>> in order."""
-    rows = found(docs)
-    j = rows.join(linked(rows), F.struct(F.col("doc_id"), F.col("h")).eqNullSafe(F.col("of")), "left")
+    rows = cut(found(docs))  # spans only: the texts are matched once
+    j = rows.join(bounded(linked(rows)), F.struct(F.col("doc_id"), F.col("h")).eqNullSafe(F.col("of")), "left")
     base = F.filter("parts", lambda x: x["kind"] < len(BASE))
     every = F.when(F.col("extra").isNull(), base).otherwise(F.sort_array(F.concat(base, F.col("extra"))))
     return j.select("doc_id", "h", base.alias("base"), every.alias("every"))
@@ -95,6 +95,7 @@ def op8_linked_secrets(spark: SparkSession, sf_dir: str) -> DataFrame:
 def redact(docs: DataFrame, mask: str = "[SECRET]") -> DataFrame:
     """The documents, their columns in place, with every reported span replaced; overlapping spans merge."""
     spans = scan(docs).where(F.size("every") > 0).select(F.struct("doc_id", "h").alias("__of"), F.transform("every", lambda x: F.struct(x["from"].alias("a"), x["upto"].alias("b"))).alias("__spans")).dropDuplicates(["__of"])
+    spans = bounded(spans)
     j = docs.withColumn("__h", F.xxhash64(F.coalesce("text", F.lit("")))).join(spans, F.struct("doc_id", "__h").eqNullSafe(F.col("__of")), "left")
     first = F.struct(F.lit(0).alias("at"), F.lit("").alias("out"))
 
