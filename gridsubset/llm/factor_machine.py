@@ -132,8 +132,7 @@ def train(docs: DataFrame, labels: DataFrame) -> tuple[np.ndarray, np.ndarray, f
     w, v, b = learn(x, y)
     if 0 < y.mean() < 1:
         # The score CUT goes to the middle between the labels where they are parted best.
-        cols, row = x.rows(np.arange(len(y)))
-        z = predict(w, v, 0.0, cols, row, len(y))[0]
+        z = np.concatenate([predict(w, v, 0.0, *x.rows(i), len(i))[0] for i in np.split(np.arange(len(y)), range(BATCH, len(y), BATCH))])
         b = float(np.log(CUT / (1 - CUT))) + best_cut(-z, 1 - y)
     return w.astype(np.float32), v.astype(np.float32), b
 
