@@ -31,14 +31,14 @@ from gridsubset.llm.blocks import LAST, Exchange, Texts, pack, runs, squash, squ
 from gridsubset.llm.components import components
 from gridsubset.llm.grams import U, mix, sets_of, shingle_sets
 from gridsubset.session import ship
-from gridsubset.tables import cut, table
+from gridsubset.tables import bounded, cut, table
 
 WORDS, SHARE = 5, 80
 FANOUT, LEAF = 8, 16
 #: Groups of a point by the size of its set; counts of finer groups add up to those of coarser ones.
 SIZES, RESOLUTION = (400, 3000, 20_000), (64, 256, 1024, 4096)
 GROUPS = RESOLUTION[0]
-SAMPLE_DOCS, TILE, TILE_TOKENS = 4000, 2000, 1_500_000
+SAMPLE_DOCS, TILE, TILE_TOKENS = 4000, 1000, 1_000_000
 DOCS_PER_RANGE = 10_000
 FEW = 16
 
@@ -431,7 +431,7 @@ def op4_count_vector_join(spark: SparkSession, sf_dir: str) -> DataFrame:
 def keep_one(docs: DataFrame) -> DataFrame:
     """The rows whose id is the smallest of their component, columns unchanged; rows without doc_id stay."""
     gone = join(docs).where("component_id <> doc_id").select("doc_id").distinct()
-    return docs.join(gone, "doc_id", "left_anti").select(*[F.col(f"`{c}`") for c in docs.columns])
+    return docs.join(bounded(gone), "doc_id", "left_anti").select(*[F.col(f"`{c}`") for c in docs.columns])
 
 
 ORACLE = r"""
