@@ -24,7 +24,7 @@ from pyspark.sql import Column, DataFrame, SparkSession
 from pyspark.sql import functions as F
 
 from gridsubset.llm.words import ascii_lower, words
-from gridsubset.tables import cut, table
+from gridsubset.tables import bounded, cut, table
 
 #: Masks over SPAN words, 1 where a word is read.
 MASKS = ("111101101111", "110111111011", "101111011110")
@@ -105,7 +105,7 @@ def op10_spaced_seeds(spark: SparkSession, sf_dir: str) -> DataFrame:
 
 def clean(docs: DataFrame, items: DataFrame) -> DataFrame:
     """The documents without any verified overlap, their columns unchanged; rows without doc_id stay."""
-    return docs.join(contaminated(docs, items).select("doc_id").distinct(), "doc_id", "left_anti").select(*[F.col(f"`{c}`") for c in docs.columns])
+    return docs.join(bounded(contaminated(docs, items).select("doc_id").distinct()), "doc_id", "left_anti").select(*[F.col(f"`{c}`") for c in docs.columns])
 
 
 _PUNCT = r"[\x21-\x2F\x3A-\x40\x5B-\x60\x7B-\x7E]+"
