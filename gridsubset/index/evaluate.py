@@ -3,6 +3,7 @@
 from __future__ import annotations
 
 import math
+from dataclasses import replace
 from functools import reduce
 
 from pyspark.sql import Column, DataFrame
@@ -90,10 +91,9 @@ def bits_of(st, node: Node) -> DataFrame:
 
 
 def evaluate(st, node: Node, parallelism: int | None = None) -> DataFrame:
-    """block_id, bm, n_ones of the blocks with hits. ``parallelism`` fixes the number of tasks that combine bits."""
-    rb = bits_of(st, merged(positive(node, st.grid)))
-    if parallelism:
-        rb = rb.repartition(parallelism, "block_id")
+    """block_id, bm, n_ones of the blocks with hits. ``parallelism`` fixes the number of tasks that load and combine the index's parts."""
+    own = replace(st, index=st.index.coalesce(parallelism)) if parallelism else st
+    rb = bits_of(own, merged(positive(node, st.grid)))
     return rb.withColumn("n_ones", F.bitmap_count("bm")).where("n_ones > 0")
 
 

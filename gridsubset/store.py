@@ -40,7 +40,9 @@ def store(grid: Grid, bins: dict[str, Bins], path: str) -> Stored:
     cells = grid.cells.withColumn("part", F.floor(F.col("block_id") / SUPER).cast("int"))
     cells.repartitionByRange(parts, "pos").sortWithinPartitions("pos").write.mode("overwrite").partitionBy("part").parquet(f"{path}/cells")
     held = spark.read.parquet(f"{path}/cells").drop("part")
-    build(Grid(grid.name, held, grid.axes, grid.variables, grid.coords, grid.block_len), bins).write.mode("overwrite").partitionBy("variable", "level").parquet(f"{path}/index")
+    # An index file holds a range of blocks, so tasks that combine vectors share no block.
+    made = build(Grid(grid.name, held, grid.axes, grid.variables, grid.coords, grid.block_len), bins)
+    made.repartitionByRange(max(8, parts), "block_id").sortWithinPartitions("variable", "level", "bin_id", "block_id").write.mode("overwrite").partitionBy("variable", "level").parquet(f"{path}/index")
     index = spark.read.parquet(f"{path}/index")
     return Stored(spark, Grid(grid.name, held, grid.axes, grid.variables, grid.coords, grid.block_len), bins, held, index, path)
 
