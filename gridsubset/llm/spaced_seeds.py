@@ -1,17 +1,16 @@
 """Benchmark decontamination by spaced seeds.
 
-Texts are read as words of lower-cased (A-Z) text without ASCII punctuation. Fixed masks of span ``SPAN`` read only the
+Texts are read as words of lower-cased (A-Z) text without ASCII punctuation. Fixed masks read only the
 positions marked 1, so a hash of what they read survives substitutions at the positions they skip.
 Every placement of every mask in the benchmark is joined with every placement in the documents;
-a hit fixes the document, the item and the shift between them. Each distinct shift is verified: around a
-hit, ``REACH`` words to either side (within both texts) are compared place by place, and the
-overlap counts when at least ``SHARE`` per cent of at least ``LEAST`` compared words agree. Items shorter than a
-mask are matched by a seed of their whole word sequence.
+a hit fixes the document, the item and the shift between them. Each distinct shift is verified once over all
+words that the two texts share at it: the stretch of at least ``LEAST`` words (or the whole of a shorter item) with
+the most agreeing words, each disagreeing one counted ``SHARE`` / (100 - ``SHARE``) times against them, must agree in ``SHARE`` per cent.
+
+Items shorter than a mask are matched by a seed of their whole word sequence.
 
 The benchmark side is broadcast only while its seed count is at most ``MOST_SEEDS``; otherwise the
 join shuffles by hash, where a frequent passage costs one row per hit and no pairs of documents.
-Before the verification, hits of one (document, item, shift) collapse to at most one per
-``SPAN`` words.
 
 Defined cases: null text reads as empty and matches nothing; items without words are ignored;
 repeated documents rows each get a row in ``op10``; an empty table on either side gives no
@@ -26,7 +25,7 @@ from pyspark.sql import functions as F
 from gridsubset.llm.words import ascii_lower, words
 from gridsubset.tables import bounded, cut, table
 
-#: Masks over SPAN words, 1 where a word is read.
+#: Masks over SPAN words, 1 where a word is read. REACH is of ORACLE's rule, which sees fixed windows only.
 MASKS = ("111101101111", "110111111011", "101111011110")
 SPAN, REACH, SHARE, LEAST = 12, 10, 75, 10
 MOST_SEEDS = 200_000
@@ -37,21 +36,16 @@ def tokens(text: Column) -> Column:
     return words(F.regexp_replace(ascii_lower(F.coalesce(text, F.lit(""))), r"[\x21-\x2F\x3A-\x40\x5B-\x60\x7B-\x7E]+", " "))
 
 
-def _seeds(w: str, i: Column) -> list[Column]:
+def _seeds(w: str, i: Column, masks: tuple[str, ...]) -> list[Column]:
     """A hash per mask of the words it reads from place i on (0-based); null where it does not fit."""
-    return [F.xxhash64(F.lit(m), *[F.get(w, i + j) for j, c in enumerate(mask) if c == "1"]) for m, mask in enumerate(MASKS)]
+    return [F.when(i + len(m) <= F.size(w), F.xxhash64(F.lit(m), *[F.get(w, i + j) for j, c in enumerate(m) if c == "1"])) for m in masks]
 
 
-def seeds(rows: DataFrame, key: str, hashes: str = "w") -> DataFrame:
+def seeds(rows: DataFrame, masks: tuple[str, ...], key: str, hashes: str = "w") -> DataFrame:
     """key, hashes, at, seed: every placement of every mask over the array column."""
-    placed = rows.where(F.size(hashes) >= SPAN).select(key, hashes, F.explode(F.sequence(F.lit(0), F.size(hashes) - SPAN)).alias("at"))
-    return placed.select(key, hashes, "at", F.explode(F.array(*_seeds(hashes, F.col("at")))).alias("seed"))
-
-
-def _around(w: str, at: Column) -> list[Column]:
-    """The words REACH to either side of a placement, and where they begin."""
-    begin = F.greatest(at - REACH, F.lit(0))
-    return [F.slice(w, begin + 1, SPAN + 2 * REACH).alias("near"), begin.alias("begin"), F.size(w).alias("size")]
+    least = min(map(len, masks))
+    placed = rows.where(F.size(hashes) >= least).select(key, hashes, F.explode(F.sequence(F.lit(0), F.size(hashes) - least)).alias("at"))
+    return placed.select(key, hashes, "at", F.explode(F.array(*_seeds(hashes, F.col("at"), masks))).alias("seed")).where("seed is not null")
 
 
 def contaminated(docs: DataFrame, items: DataFrame) -> DataFrame:
@@ -59,31 +53,46 @@ def contaminated(docs: DataFrame, items: DataFrame) -> DataFrame:
     hashed = F.transform(tokens(F.col("text")), lambda x: F.xxhash64(x))
     d = docs.where(F.col("doc_id").isNotNull()).select("doc_id", hashed.alias("w"))
     b = cut(items.where(F.col("item_id").isNotNull()).select("item_id", hashed.alias("v")).where(F.size("v") > 0))
-    s = cut(seeds(b, "item_id", "v").select("item_id", F.col("at").alias("at2"), "seed"))
+    s = seeds(b.where(F.size("v") >= SPAN), MASKS, "item_id", "v")
+    s = cut(s.select("item_id", F.size("v").alias("n"), F.col("at").alias("at2"), "seed"))
+    shift = (F.col("at") - F.col("at2")).alias("shift")
     if s.count() <= MOST_SEEDS:
-        # The words around a hit leave the scan with it, so no other word is shuffled.
-        hits = seeds(d, "doc_id").join(F.broadcast(s), "seed").select("doc_id", "item_id", "at", "at2", *_around("w", F.col("at")))
+        # The words that a document shares with the item leave the scan with the hit, so no other word is shuffled.
+        hits = seeds(d, MASKS, "doc_id").join(F.broadcast(s), "seed").select("doc_id", "item_id", shift, "n", "w")
     else:
-        keys = seeds(d, "doc_id").select("doc_id", "at", "seed").join(s, "seed").select("doc_id", "item_id", "at", "at2").distinct()
-        hits = keys.join(d, "doc_id").select("doc_id", "item_id", "at", "at2", *_around("w", F.col("at")))
-    part = [F.col("doc_id"), F.col("item_id"), (F.col("at") - F.col("at2")).alias("shift"), F.floor(F.col("at2") / SPAN).alias("part")]
-    hits = hits.groupBy(*part).agg(F.min_by(F.struct("at2", "near", "begin", "size"), "at2").alias("h")).select("doc_id", "item_id", "shift", "h.*")
-    return best(verified(hits, b).unionByName(short_items(d, b.where(F.size("v") < SPAN))))
+        keys = seeds(d, MASKS, "doc_id").select("doc_id", "at", "seed").join(s, "seed").select("doc_id", "item_id", shift, "n").distinct()
+        hits = keys.join(d, "doc_id")
+    near = F.slice("w", F.greatest("shift", F.lit(0)) + 1, F.col("n") - F.greatest(-F.col("shift"), F.lit(0)))
+    return best(verified(hits.select("doc_id", "item_id", "shift", near.alias("near")).distinct(), b).unionByName(short_items(d, b.where(F.size("v") < SPAN))))
 
 
 def verified(hits: DataFrame, b: DataFrame) -> DataFrame:
-    """Hits whose surroundings agree with the item's, place by place, in enough words."""
-    seen = hits.join(b, "item_id")
-    lo = F.greatest(F.lit(0), F.col("at2") - REACH, -F.col("shift"))
-    hi = F.least(F.size("v"), F.col("at2") + SPAN + REACH, F.col("size") - F.col("shift"))
-    agrees = lambda i: F.get("v", i) == F.get("near", i + F.col("shift") - F.col("begin"))
-    same = F.aggregate(F.sequence(lo, hi - 1), F.lit(0), lambda a, i: a + F.when(agrees(i), 1).otherwise(0))
-    out = seen.select("doc_id", "item_id", "shift", "at2", same.alias("n_same"), (hi - lo).alias("n_compared"))
-    return out.where((F.col("n_compared") >= LEAST) & (100 * F.col("n_same") >= SHARE * F.col("n_compared")))
+    """The best-agreeing stretch of each shift, where it agrees in enough words."""
+    begin = F.greatest(-F.col("shift"), F.lit(0))
+    gain = F.zip_with("near", F.slice("v", begin + 1, F.size("near")), lambda x, y: F.when(x == y, 100 - SHARE).otherwise(-SHARE))
+    seen = hits.join(b, "item_id").select("doc_id", "item_id", "shift", begin.alias("begin"), gain.alias("gain"), F.least(F.lit(LEAST), F.size("v")).alias("least"))
+    names = ("upto", "sum", "before", "low", "low_at", "score", "n", "at")
+    zero = F.struct(*[F.lit(v).alias(c) for c, v in zip(names, (0, 0, 0, 2**31 - 1, 0, -1, 0, 0), strict=True)])
+
+    def grown(a: Column, x: Column) -> Column:
+        """One word more: ``low`` is the least sum before any stretch that is long enough by now, from ``low_at`` on."""
+        upto, total = a["upto"] + 1, a["sum"] + x
+        start = upto - F.col("least")
+        before = a["before"] + F.when(start > 0, F.get("gain", start - 1)).otherwise(0)
+        lower = (start >= 0) & (before < a["low"])
+        low, low_at = F.when(lower, before).otherwise(a["low"]), F.when(lower, start).otherwise(a["low_at"])
+        score, n = total - low, upto - low_at
+        better = (start >= 0) & ((score > a["score"]) | ((score == a["score"]) & (n > a["n"])))
+        held = [F.when(better, x).otherwise(a[c]).alias(c) for c, x in (("score", score), ("n", n), ("at", low_at))]
+        return F.struct(upto.alias("upto"), total.alias("sum"), before.alias("before"), low.alias("low"), low_at.alias("low_at"), *held)
+
+    out = seen.select("doc_id", "item_id", "shift", "begin", F.aggregate("gain", zero, grown).alias("x")).where("x.score >= 0")
+    same = ((F.col("x.score") + SHARE * F.col("x.n")) / 100).cast("int")
+    return out.select("doc_id", "item_id", "shift", (F.col("begin") + F.col("x.at")).alias("at2"), same.alias("n_same"), F.col("x.n").alias("n_compared"))
 
 
 def short_items(d: DataFrame, short: DataFrame) -> DataFrame:
-    """Items shorter than a mask: their whole word sequence is the seed, one scan per length (fewer than SPAN)."""
+    """Items of fewer than SPAN words: their whole word sequence is the seed, one scan per length."""
     whole = cut(short.select("item_id", F.size("v").alias("n"), F.xxhash64("v").alias("seed")))
     out = whole.select(F.lit(0).cast("long").alias("doc_id"), "item_id", *[F.lit(0).alias(c) for c in ("shift", "at2", "n_same", "n_compared")]).where("false")
     for (n,) in whole.select("n").distinct().collect():
