@@ -7,7 +7,9 @@ a hit fixes the document, the item and the shift between them. Each distinct shi
 words that the two texts share at it: the stretch of at least ``LEAST`` words (or the whole of a shorter item) with
 the most agreeing words, each disagreeing one counted ``SHARE`` / (100 - ``SHARE``) times against them, must agree in ``SHARE`` per cent.
 
-Items shorter than a mask are matched by a seed of their whole word sequence.
+Tolerance: the masks of an item of ``SPAN`` words or more hit any ``SPAN`` words in a row of which at most
+three were replaced; those of an item of ``MIDDLE`` to ``SPAN`` - 1 words hit it with any two replaced (tests try every
+placement). Items under ``MIDDLE`` words are matched by a seed of their whole word sequence, as three quarters of so few prove nothing.
 
 The benchmark side is broadcast only while its seed count is at most ``MOST_SEEDS``; otherwise the
 join shuffles by hash, where a frequent passage costs one row per hit and no pairs of documents.
@@ -25,7 +27,11 @@ from pyspark.sql import functions as F
 from gridsubset.llm.words import ascii_lower, words
 from gridsubset.tables import bounded, cut, table
 
-#: Masks over SPAN words, 1 where a word is read. REACH is of ORACLE's rule, which sees fixed windows only.
+#: Masks of items of SPAN words or more and of MIDDLE to SPAN - 1 words, 1 where a word is read.
+LONG_MASKS = ("111011", "110100011", "10010111", "11000100011")
+MIDDLE_MASKS = ("11011", "1100011", "10100101")
+MIDDLE = 8
+#: The masks and reach of ORACLE's rule, which sees fixed windows only.
 MASKS = ("111101101111", "110111111011", "101111011110")
 SPAN, REACH, SHARE, LEAST = 12, 10, 75, 10
 MOST_SEEDS = 200_000
@@ -53,17 +59,19 @@ def contaminated(docs: DataFrame, items: DataFrame) -> DataFrame:
     hashed = F.transform(tokens(F.col("text")), lambda x: F.xxhash64(x))
     d = docs.where(F.col("doc_id").isNotNull()).select("doc_id", hashed.alias("w"))
     b = cut(items.where(F.col("item_id").isNotNull()).select("item_id", hashed.alias("v")).where(F.size("v") > 0))
-    s = seeds(b.where(F.size("v") >= SPAN), MASKS, "item_id", "v")
+    middle = F.size("v").between(MIDDLE, SPAN - 1)
+    masks = LONG_MASKS + (() if b.where(middle).isEmpty() else MIDDLE_MASKS)
+    s = seeds(b.where(F.size("v") >= SPAN), LONG_MASKS, "item_id", "v").unionByName(seeds(b.where(middle), MIDDLE_MASKS, "item_id", "v"))
     s = cut(s.select("item_id", F.size("v").alias("n"), F.col("at").alias("at2"), "seed"))
     shift = (F.col("at") - F.col("at2")).alias("shift")
     if s.count() <= MOST_SEEDS:
         # The words that a document shares with the item leave the scan with the hit, so no other word is shuffled.
-        hits = seeds(d, MASKS, "doc_id").join(F.broadcast(s), "seed").select("doc_id", "item_id", shift, "n", "w")
+        hits = seeds(d, masks, "doc_id").join(F.broadcast(s), "seed").select("doc_id", "item_id", shift, "n", "w")
     else:
-        keys = seeds(d, MASKS, "doc_id").select("doc_id", "at", "seed").join(s, "seed").select("doc_id", "item_id", shift, "n").distinct()
+        keys = seeds(d, masks, "doc_id").select("doc_id", "at", "seed").join(s, "seed").select("doc_id", "item_id", shift, "n").distinct()
         hits = keys.join(d, "doc_id")
     near = F.slice("w", F.greatest("shift", F.lit(0)) + 1, F.col("n") - F.greatest(-F.col("shift"), F.lit(0)))
-    return best(verified(hits.select("doc_id", "item_id", "shift", near.alias("near")).distinct(), b).unionByName(short_items(d, b.where(F.size("v") < SPAN))))
+    return best(verified(hits.select("doc_id", "item_id", "shift", near.alias("near")).distinct(), b).unionByName(short_items(d, b.where(F.size("v") < MIDDLE))))
 
 
 def verified(hits: DataFrame, b: DataFrame) -> DataFrame:
@@ -92,7 +100,7 @@ def verified(hits: DataFrame, b: DataFrame) -> DataFrame:
 
 
 def short_items(d: DataFrame, short: DataFrame) -> DataFrame:
-    """Items of fewer than SPAN words: their whole word sequence is the seed, one scan per length."""
+    """Items of fewer than MIDDLE words: their whole word sequence is the seed, one scan per length."""
     whole = cut(short.select("item_id", F.size("v").alias("n"), F.xxhash64("v").alias("seed")))
     out = whole.select(F.lit(0).cast("long").alias("doc_id"), "item_id", *[F.lit(0).alias(c) for c in ("shift", "at2", "n_same", "n_compared")]).where("false")
     for (n,) in whole.select("n").distinct().collect():

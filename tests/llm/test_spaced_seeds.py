@@ -1,6 +1,7 @@
 """Spaced seeds: what the masks guarantee, and passages that fixed windows lose."""
 
 import random
+from itertools import combinations
 
 import pytest
 
@@ -43,3 +44,32 @@ def test_stretch_equals_brute_force(spark):
             want[i] = ((score + 75 * n) // 100, n)
     got = {i: (r.n_same, r.n_compared) for (i, _), r in _found(spark, docs, [(0, item)]).items()}
     assert got and got.items() <= want.items()
+
+
+@pytest.mark.parametrize("masks,size,replaced", [(s.LONG_MASKS, s.SPAN, 3), *[(s.MIDDLE_MASKS, n, 2) for n in range(s.MIDDLE, s.SPAN)]])
+def test_masks_hit_every_placement_of_substitutions(masks, size, replaced):
+    read = [{at + j for j, c in enumerate(m) if c == "1"} for m in masks for at in range(size - len(m) + 1)]
+    assert all(any(not r & set(gone) for r in read) for gone in combinations(range(size), replaced))
+
+
+def test_regular_and_random_substitutions_are_found(spark):
+    rng = random.Random(10)
+    items = [(n, _words(rng, n)) for n in (8, 9, 11, 20, 40, 59)]
+    docs, want = [], set()
+
+    def put(n, w, least):
+        same = sum(a == b for a, b in zip(w, dict(items)[n], strict=True))
+        docs.append((len(docs), _words(rng, 30) + w + _words(rng, 30)))
+        if 100 * same >= least * n:
+            want.add((len(docs) - 1, n))
+
+    for n, item in items[3:]:
+        for every in (4, 5, 6):
+            for phase in range(every):
+                put(n, [x if i % every != phase else "other" for i, x in enumerate(item)], 0)
+    for n, item in items[:3]:
+        for gone in combinations(range(n), 2):
+            put(n, [x if i not in gone else "other" for i, x in enumerate(item)], 0)
+    for _ in range(200):
+        put(20, [x if rng.random() > 0.15 else "other" for x in items[3][1]], 75)
+    assert _found(spark, docs, items).keys() >= want
