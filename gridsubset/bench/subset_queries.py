@@ -195,7 +195,7 @@ def index_encoding_sizes(spark: SparkSession, sf: str) -> DataFrame:
 
 def index_dim_bits(spark: SparkSession, sf: str) -> DataFrame:
     st = opened(spark, sf, "cube")
-    return codec.positions(dim_bits(spark, st.grid, "nation", [(3, 5), (20, 20)]), BL).where("pos < 60000").select("pos")
+    return codec.positions(dim_bits(spark, st.grid, "nation", [(3, 5), (20, 20)]), BL).select("pos")
 
 
 def index_coord_ids(spark: SparkSession, sf: str) -> DataFrame:

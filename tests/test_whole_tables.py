@@ -1,0 +1,16 @@
+"""Queries whose registered SQL reads a part of the rows, against SQL over all of them."""
+
+import pytest
+from oracle import differs
+
+from gridsubset import registry
+
+MONTHS = "(select (max(year(l_shipdate) * 12 + month(l_shipdate)) - min(year(l_shipdate)) * 12)::bigint from lineitem)"
+WHOLE = {
+    "index_dim_bits": f"select pos from (select unnest(range({MONTHS} * 50 * 25)) as pos) where pos % 25 between 3 and 5 or pos % 25 = 20",
+}
+
+
+@pytest.mark.parametrize("name", sorted(WHOLE))
+def test_whole_tables(spark, sf, name):
+    assert differs(registry.queries()[name](spark, sf), WHOLE[name], sf) == ""
