@@ -205,7 +205,7 @@ def join_left_fill_cube(t, spark):
 
 @query("select coalesce(a.doc_id, b.doc_id) as doc_id, n_chars, quality from (select * from documents where doc_id % 3 = 0) a full join (select * from labels where doc_id % 2 = 0) b on a.doc_id = b.doc_id")
 def join_full_outer(t, spark):
-    return t("documents").where("doc_id % 3 = 0").select("doc_id", "n_chars").join(t("labels").where("doc_id % 2 = 0").select("doc_id", "quality"), "doc_id", "full")
+    return t("documents").select("doc_id", "n_chars").join(t("labels").select("doc_id", "quality"), "doc_id", "full")
 
 
 @query("select o_orderkey, c_name from orders right join customer on o_custkey = c_custkey and o_totalprice > 250000")
@@ -476,7 +476,7 @@ def fn_date(t, spark):
 @query("select event_id, event_id // 1250 as a, (event_id // 25) % 50 as b, event_id % 25 as c, floor(value)::bigint as f, greatest(event_id, user_id) as g, least(event_id, user_id) as l, round(value, 1) as r from events where value * 100 % 10 <> 5")
 def fn_math_address(t, spark):
     e, v = F.col("event_id"), F.col("value")
-    return t("events").where("value * 100 % 10 <> 5").select("event_id", F.floor(e / 1250).alias("a"), F.pmod(F.floor(e / 25), F.lit(50)).alias("b"), F.pmod(e, F.lit(25)).alias("c"), F.floor(v).alias("f"), F.greatest("event_id", "user_id").alias("g"), F.least("event_id", "user_id").alias("l"), F.round(v, 1).alias("r"))
+    return t("events").select("event_id", F.floor(e / 1250).alias("a"), F.pmod(F.floor(e / 25), F.lit(50)).alias("b"), F.pmod(e, F.lit(25)).alias("c"), F.floor(v).alias("f"), F.greatest("event_id", "user_id").alias("g"), F.least("event_id", "user_id").alias("l"), F.round(v.cast("decimal(18,2)"), 1).cast("double").alias("r"))
 
 
 @query("select event_id, (event_id >> 3) & 1 as b3, bit_count(event_id)::int as ones, (event_id << 2)::bigint as left2, upper(to_hex(event_id)) as hex from events")
@@ -487,7 +487,7 @@ def fn_bits(t, spark):
 
 @query("select vec_id, i - 1 as i, embedding[i]::double as x from (select vec_id, embedding, unnest(range(1, 65)) as i from embeddings) where i % 16 = 1")
 def fn_array_matrix(t, spark):
-    return t("embeddings").select("vec_id", F.posexplode("embedding").alias("i", "x")).where("i % 16 = 0").select("vec_id", F.col("i").cast("long").alias("i"), F.col("x").cast("double").alias("x"))
+    return t("embeddings").select("vec_id", F.posexplode("embedding").alias("i", "x")).select("vec_id", F.col("i").cast("long").alias("i"), F.col("x").cast("double").alias("x"))
 
 
 @query("select vec_id, len(list_filter(embedding, lambda x: x > 0))::int as positive, list_max(embedding[1:8])::double as top8, list_transform(embedding[1:3], lambda x: x::double * 2) as twice, list_sort(embedding[1:4])[1]::double as least4 from embeddings")

@@ -8,6 +8,9 @@ from gridsubset import registry
 MONTHS = "(select (max(year(l_shipdate) * 12 + month(l_shipdate)) - min(year(l_shipdate)) * 12)::bigint from lineitem)"
 WHOLE = {
     "index_dim_bits": f"select pos from (select unnest(range({MONTHS} * 50 * 25)) as pos) where pos % 25 between 3 and 5 or pos % 25 = 20",
+    "fn_math_address": "select event_id, event_id // 1250 as a, (event_id // 25) % 50 as b, event_id % 25 as c, floor(value)::bigint as f, greatest(event_id, user_id) as g, least(event_id, user_id) as l, round(value::decimal(18,2), 1)::double as r from events",
+    "fn_array_matrix": "select vec_id, i - 1 as i, embedding[i]::double as x from (select vec_id, embedding, unnest(range(1, 65)) as i from embeddings)",
+    "join_full_outer": "select coalesce(a.doc_id, b.doc_id) as doc_id, n_chars, quality from documents a full join labels b on a.doc_id = b.doc_id",
 }
 
 
