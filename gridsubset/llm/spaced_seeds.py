@@ -9,18 +9,21 @@ the most agreeing words, each disagreeing one counted ``SHARE`` / (100 - ``SHARE
 
 Tolerance: the masks of an item of ``SPAN`` words or more hit any ``SPAN`` words in a row of which at most
 three were replaced; those of an item of ``MIDDLE`` to ``SPAN`` - 1 words hit it with any two replaced (tests try every
-placement). Items under ``MIDDLE`` words are matched by a seed of their whole word sequence, as three quarters of so few prove nothing.
+placement). An item under ``MIDDLE`` words has one mask that reads all of its words, as three quarters of so few prove nothing.
 
 The benchmark side is broadcast only while its seed count is at most ``MOST_SEEDS``; otherwise the
 join shuffles by hash, where a frequent passage costs one row per hit and no pairs of documents.
 
-Defined cases: null text reads as empty and matches nothing; items without words are ignored;
-repeated documents rows each get a row in ``op10``; an empty table on either side gives no
+Defined cases: null text reads as empty and matches nothing; items without words are ignored. A document is a distinct
+(doc_id, text), an item a distinct (item_id, text): rows that repeat both count once, rows that share only an id are
+compared each for itself, and null ids are ids like any other. An empty table on either side gives no
 contaminated rows; columns besides doc_id, text and item_id, text are ignored.
 """
 
 from __future__ import annotations
 
+from functools import reduce
+
 from pyspark.sql import Column, DataFrame, SparkSession
 from pyspark.sql import functions as F
 
@@ -31,9 +34,7 @@ from gridsubset.tables import bounded, cut, table
 LONG_MASKS = ("111011", "110100011", "10010111", "11000100011")
 MIDDLE_MASKS = ("11011", "1100011", "10100101")
 MIDDLE = 8
-#: The masks and reach of ORACLE's rule, which sees fixed windows only.
-MASKS = ("111101101111", "110111111011", "101111011110")
-SPAN, REACH, SHARE, LEAST = 12, 10, 75, 10
+SPAN, SHARE, LEAST = 12, 75, 10
 MOST_SEEDS = 200_000
 
 
@@ -54,31 +55,50 @@ def seeds(rows: DataFrame, masks: tuple[str, ...], key: str, hashes: str = "w")
     return placed.select(key, hashes, "at", F.explode(F.array(*_seeds(hashes, F.col("at"), masks))).alias("seed")).where("seed is not null")
 
 
-def contaminated(docs: DataFrame, items: DataFrame) -> DataFrame:
-    """doc_id, item_id, shift, n_same, n_compared: the best verified overlap of each document and item."""
+def keyed(row_id: str, name: str) -> Column:
+    """What identifies a text among others: its id and a hash of it, as rows may share an id."""
+    return F.struct(F.col(row_id).alias("id"), F.xxhash64("text").alias("body")).alias(name)
+
+
+def masks_of(n: int) -> tuple[str, ...]:
+    """The masks of an item of ``n`` words."""
+    return LONG_MASKS if n >= SPAN else MIDDLE_MASKS if n >= MIDDLE else ("1" * n,)
+
+
+def overlaps(docs: DataFrame, items: DataFrame) -> DataFrame:
+    """doc, item, shift, at2, n_same, n_compared: the verified stretch of each shift."""
     hashed = F.transform(tokens(F.col("text")), lambda x: F.xxhash64(x))
-    d = docs.where(F.col("doc_id").isNotNull()).select("doc_id", hashed.alias("w"))
-    b = cut(items.where(F.col("item_id").isNotNull()).select("item_id", hashed.alias("v")).where(F.size("v") > 0))
-    middle = F.size("v").between(MIDDLE, SPAN - 1)
-    masks = LONG_MASKS + (() if b.where(middle).isEmpty() else MIDDLE_MASKS)
-    s = seeds(b.where(F.size("v") >= SPAN), LONG_MASKS, "item_id", "v").unionByName(seeds(b.where(middle), MIDDLE_MASKS, "item_id", "v"))
-    s = cut(s.select("item_id", F.size("v").alias("n"), F.col("at").alias("at2"), "seed"))
+    d = docs.select(keyed("doc_id", "doc"), hashed.alias("w"))
+    b = cut(items.select(keyed("item_id", "item"), hashed.alias("v")).where(F.size("v") > 0).distinct())
+    kind = F.when(F.size("v") >= SPAN, SPAN).when(F.size("v") >= MIDDLE, MIDDLE).otherwise(F.size("v"))
+    kinds = sorted(r.kind for r in b.select(kind.alias("kind")).distinct().collect()) or [SPAN]  # at most MIDDLE + 1 kinds
+    s = reduce(DataFrame.unionByName, [seeds(b.where(kind == k), masks_of(k), "item", "v") for k in kinds])
+    s = cut(s.select("item", F.size("v").alias("n"), F.col("at").alias("at2"), "seed"))
+    masks = tuple(m for k in kinds for m in masks_of(k))
     shift = (F.col("at") - F.col("at2")).alias("shift")
     if s.count() <= MOST_SEEDS:
         # The words that a document shares with the item leave the scan with the hit, so no other word is shuffled.
-        hits = seeds(d, masks, "doc_id").join(F.broadcast(s), "seed").select("doc_id", "item_id", shift, "n", "w")
+        hits = seeds(d, masks, "doc").join(F.broadcast(s), "seed").select("doc", "item", shift, "n", "w")
     else:
-        keys = seeds(d, masks, "doc_id").select("doc_id", "at", "seed").join(s, "seed").select("doc_id", "item_id", shift, "n").distinct()
-        hits = keys.join(d, "doc_id")
+        keys = seeds(d, masks, "doc").select("doc", "at", "seed").join(s, "seed").select("doc", "item", shift, "n").distinct()
+        hits = keys.join(d.distinct(), "doc")
     near = F.slice("w", F.greatest("shift", F.lit(0)) + 1, F.col("n") - F.greatest(-F.col("shift"), F.lit(0)))
-    return best(verified(hits.select("doc_id", "item_id", "shift", near.alias("near")).distinct(), b).unionByName(short_items(d, b.where(F.size("v") < MIDDLE))))
+    return verified(hits.select("doc", "item", "shift", near.alias("near")).distinct(), b)
+
+
+def contaminated(docs: DataFrame, items: DataFrame) -> DataFrame:
+    """doc_id, item_id, shift, n_same, n_compared: the best verified overlap of each document and item."""
+    rank = F.struct("n_same", -F.col("n_compared"), -F.col("shift"), -F.col("at2"))
+    x = F.max_by(F.struct("shift", "n_same", "n_compared"), rank).alias("x")
+    one = overlaps(docs, items).groupBy("doc", "item").agg(x)
+    return one.select(F.col("doc.id").alias("doc_id"), F.col("item.id").alias("item_id"), *[F.col(f"x.{c}").cast("long").alias(c) for c in ("shift", "n_same", "n_compared")])
 
 
 def verified(hits: DataFrame, b: DataFrame) -> DataFrame:
     """The best-agreeing stretch of each shift, where it agrees in enough words."""
     begin = F.greatest(-F.col("shift"), F.lit(0))
     gain = F.zip_with("near", F.slice("v", begin + 1, F.size("near")), lambda x, y: F.when(x == y, 100 - SHARE).otherwise(-SHARE))
-    seen = hits.join(b, "item_id").select("doc_id", "item_id", "shift", begin.alias("begin"), gain.alias("gain"), F.least(F.lit(LEAST), F.size("v")).alias("least"))
+    seen = hits.join(b, "item").select("doc", "item", "shift", begin.alias("begin"), gain.alias("gain"), F.least(F.lit(LEAST), F.size("v")).alias("least"))
     names = ("upto", "sum", "before", "low", "low_at", "score", "n", "at")
     zero = F.struct(*[F.lit(v).alias(c) for c, v in zip(names, (0, 0, 0, 2**31 - 1, 0, -1, 0, 0), strict=True)])
 
@@ -94,26 +114,9 @@ def verified(hits: DataFrame, b: DataFrame) -> DataFrame:
         held = [F.when(better, x).otherwise(a[c]).alias(c) for c, x in (("score", score), ("n", n), ("at", low_at))]
         return F.struct(upto.alias("upto"), total.alias("sum"), before.alias("before"), low.alias("low"), low_at.alias("low_at"), *held)
 
-    out = seen.select("doc_id", "item_id", "shift", "begin", F.aggregate("gain", zero, grown).alias("x")).where("x.score >= 0")
+    out = seen.select("doc", "item", "shift", "begin", F.aggregate("gain", zero, grown).alias("x")).where("x.score >= 0")
     same = ((F.col("x.score") + SHARE * F.col("x.n")) / 100).cast("int")
-    return out.select("doc_id", "item_id", "shift", (F.col("begin") + F.col("x.at")).alias("at2"), same.alias("n_same"), F.col("x.n").alias("n_compared"))
-
-
-def short_items(d: DataFrame, short: DataFrame) -> DataFrame:
-    """Items of fewer than MIDDLE words: their whole word sequence is the seed, one scan per length."""
-    whole = cut(short.select("item_id", F.size("v").alias("n"), F.xxhash64("v").alias("seed")))
-    out = whole.select(F.lit(0).cast("long").alias("doc_id"), "item_id", *[F.lit(0).alias(c) for c in ("shift", "at2", "n_same", "n_compared")]).where("false")
-    for (n,) in whole.select("n").distinct().collect():
-        at = d.where(F.size("w") >= n).select("doc_id", "w", F.explode(F.sequence(F.lit(0), F.size("w") - n)).alias("shift"))
-        at = at.select("doc_id", "shift", F.xxhash64(F.slice("w", F.col("shift") + 1, n)).alias("seed"))
-        out = out.unionByName(at.join(whole.where(F.col("n") == n), "seed").select("doc_id", "item_id", "shift", F.lit(0).alias("at2"), F.col("n").alias("n_same"), F.col("n").alias("n_compared")))
-    return out
-
-
-def best(found: DataFrame) -> DataFrame:
-    rank = F.struct("n_same", -F.col("n_compared"), -F.col("shift"), -F.col("at2"))
-    x = F.max_by(F.struct("shift", "n_same", "n_compared"), rank).alias("x")
-    return found.groupBy("doc_id", "item_id").agg(x).select("doc_id", "item_id", *[F.col(f"x.{c}").cast("long").alias(c) for c in ("shift", "n_same", "n_compared")])
+    return out.select("doc", "item", "shift", (F.col("begin") + F.col("x.at")).alias("at2"), same.alias("n_same"), F.col("x.n").alias("n_compared"))
 
 
 def op10_spaced_seeds(spark: SparkSession, sf_dir: str) -> DataFrame:
@@ -121,23 +124,37 @@ def op10_spaced_seeds(spark: SparkSession, sf_dir: str) -> DataFrame:
 
 
 def clean(docs: DataFrame, items: DataFrame) -> DataFrame:
-    """The documents without any verified overlap, their columns unchanged; rows without doc_id stay."""
-    return docs.join(bounded(contaminated(docs, items).select("doc_id").distinct()), "doc_id", "left_anti").select(*[F.col(f"`{c}`") for c in docs.columns])
+    """The documents without any verified overlap, their columns unchanged; of rows that share a doc_id only those go whose text overlaps."""
+    own, spare = [F.col(f"`{c}`") for c in docs.columns], "_" + "".join(docs.columns)
+    return docs.select(*own, keyed("doc_id", spare)).join(bounded(overlaps(docs, items).select(F.col("doc").alias(spare)).distinct()), spare, "left_anti").select(*own)
 
 
 _PUNCT = r"[\x21-\x2F\x3A-\x40\x5B-\x60\x7B-\x7E]+"
 _TOK = rf"regexp_extract_all(regexp_replace(translate(coalesce(text, ''), 'ABCDEFGHIJKLMNOPQRSTUVWXYZ', 'abcdefghijklmnopqrstuvwxyz'), '{_PUNCT}', ' ', 'g'), '[^\x20\x09-\x0D]+')"
-_READ = lambda w, at: ", ".join("{'m': %d, 's': %s}" % (m, " || ' ' || ".join(f"{w}[{at} + {j + 1}]" for j, c in enumerate(mask) if c == "1")) for m, mask in enumerate(MASKS))
+_SIZES = (SPAN, MIDDLE, *range(1, MIDDLE))
+
+
+def _placed(rows: str, w: str, masks: tuple[str, ...], where: str = "true") -> str:
+    """SQL: r, pos, x for every placement of the masks over the words ``w`` of ``rows``; x is the words read, not a hash of them."""
+    read = lambda m: f"'{m} ' || " + " || ' ' || ".join(f"{w}[pos + {j + 1}]" for j, c in enumerate(m) if c == "1")
+    return " union all ".join(f"select r, pos, {read(m)} as x from (select r, {w}, unnest(range(len({w}) - {len(m) - 1})) as pos from {rows} where len({w}) >= {len(m)} and {where})" for m in masks)
+
+
+_ITEM_SEEDS = " union all ".join(_placed("b", "v", masks_of(k), f"len(v) >= {k}" if k == SPAN else f"len(v) between {k} and {SPAN - 1}" if k == MIDDLE else f"len(v) = {k}") for k in _SIZES)
+_DOC_SEEDS = _placed("d", "w", tuple(m for k in _SIZES for m in masks_of(k)))
+#: Every shift with a hit is verified by trying all its stretches.
 ORACLE = rf"""
-with d as (select doc_id, {_TOK} as w from documents where doc_id is not null),
-b as (select item_id, {_TOK} as v from benchmark where item_id is not null),
-ds as (select doc_id, pos, unnest([{_READ("w", "pos")}]) as x from (select doc_id, w, unnest(range(len(w) - {SPAN - 1})) as pos from d where len(w) >= {SPAN})),
-bs as (select item_id, pos, unnest([{_READ("v", "pos")}]) as x from (select item_id, v, unnest(range(len(v) - {SPAN - 1})) as pos from b where len(v) >= {SPAN})),
-hits as (select doc_id, item_id, ds.pos - bs.pos as shift, min(bs.pos) as at2 from ds join bs on ds.x = bs.x group by doc_id, item_id, ds.pos - bs.pos, bs.pos // {SPAN}),
-win as (select hits.*, v, w, greatest(0, at2 - {REACH}, -shift) as lo, least(len(v), at2 + {SPAN + REACH}, len(w) - shift) as hi from hits join d using (doc_id) join b using (item_id)),
-seen as (select doc_id, item_id, shift, at2, hi - lo as n_compared, len(list_filter(range(lo, hi), lambda i: v[i + 1] = w[i + shift + 1])) as n_same from win),
-good as (select * from seen where n_compared >= {LEAST} and 100 * n_same >= {SHARE} * n_compared
-  union all select doc_id, item_id, pos, 0, len(v), len(v) from (select doc_id, w, item_id, v, unnest(range(len(w) - len(v) + 1)) as pos from d, b where len(v) between 1 and {SPAN - 1} and len(w) >= len(v)) where w[pos + 1:pos + len(v)] = v)
-select doc_id, item_id, shift::bigint as shift, n_same::bigint as n_same, n_compared::bigint as n_compared
-from (select *, row_number() over (partition by doc_id, item_id order by n_same desc, n_compared, shift, at2) as r from good) where r = 1
+with d as materialized (select row_number() over () as r, doc_id, {_TOK} as w from (select distinct doc_id, text from documents)),
+b as materialized (select row_number() over () as r, item_id, {_TOK} as v from (select distinct item_id, text from benchmark)),
+bs as materialized ({_ITEM_SEEDS}),
+ds as ({_DOC_SEEDS}),
+hits as materialized (select distinct ds.r as dr, bs.r as br, ds.pos - bs.pos as shift from ds join bs on ds.x = bs.x),
+word as (select dr, br, shift, i, case when v[i + 1] = w[i + shift + 1] then {100 - SHARE} else -{SHARE} end as gain
+  from (select hits.*, v, w, unnest(range(greatest(0, -shift), least(len(v), len(w) - shift))) as i from hits join d on d.r = dr join b on b.r = br)),
+upto as materialized (select dr, br, shift, i, sum(gain) over (partition by dr, br, shift order by i) as s, gain from word),
+tried as (select e.dr, e.br, e.shift, a.i as at2, e.i as last, e.i - a.i + 1 as n, e.s - a.s + a.gain as score from upto a join upto e on a.dr = e.dr and a.br = e.br and a.shift = e.shift and a.i <= e.i),
+good as (select tried.*, (score + {SHARE} * n) // 100 as n_same from tried join b on b.r = br where score >= 0 and n >= least({LEAST}, len(v))),
+one as (select * from (select *, row_number() over (partition by dr, br, shift order by score desc, n desc, last) as k from good) where k = 1),
+top as (select * from (select *, row_number() over (partition by dr, br order by n_same desc, n, shift, at2) as j from one) where j = 1)
+select doc_id, item_id, shift::bigint as shift, n_same::bigint as n_same, n::bigint as n_compared from top join d on d.r = dr join b on b.r = br
 """

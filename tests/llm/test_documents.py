@@ -251,14 +251,14 @@ def test_spaced_seeds_tolerate_substitutions(spark):
     docs = [(1, " ".join(fill(50) + item + fill(50))), (2, " ".join(fill(9) + swapped + fill(9))), (3, " ".join(fill(200))), (4, " ".join(item[:6])), (5, None), (6, "Short, item: HERE!"), (6, "short item here"), (None, " ".join(item)), (8, ", ".join(item).upper())]
     items = spark.createDataFrame([(0, " ".join(item), 1), (1, "short item here", 2), (2, None, 3), (3, "", 4), (None, "x y", 5)], "item_id long, text string, w int")
     df = frame(spark, docs)
-    got = sorted((r.doc_id, r.item_id) for r in spaced_seeds.contaminated(df, items).collect())
-    assert got == [(1, 0), (2, 0), (6, 1), (8, 0)]
+    got = sorted(((r.doc_id, r.item_id) for r in spaced_seeds.contaminated(df, items).collect()), key=str)
+    assert got == [(1, 0), (2, 0), (6, 1), (6, 1), (8, 0), (None, 0)]
     kept = spaced_seeds.clean(df, items)
-    assert kept.columns == df.columns and sorted(r.doc_id for r in kept.collect() if r.doc_id is not None) == [3, 4, 5] and kept.where("doc_id is null").count() == 1
+    assert kept.columns == df.columns and sorted(((r.doc_id, r.text) for r in kept.collect()), key=str) == sorted(((i, t) for i, t in docs if i in (3, 4, 5)), key=str)
     held = spaced_seeds.MOST_SEEDS
     spaced_seeds.MOST_SEEDS = 0
     try:
-        assert sorted((r.doc_id, r.item_id) for r in spaced_seeds.contaminated(df, items).collect()) == got
+        assert sorted(((r.doc_id, r.item_id) for r in spaced_seeds.contaminated(df, items).collect()), key=str) == got
     finally:
         spaced_seeds.MOST_SEEDS = held
 

@@ -73,3 +73,46 @@ def test_regular_and_random_substitutions_are_found(spark):
     for _ in range(200):
         put(20, [x if rng.random() > 0.15 else "other" for x in items[3][1]], 75)
     assert _found(spark, docs, items).keys() >= want
+
+
+def test_copies_of_a_long_item_equal_brute_force_over_all_shifts(spark):
+    """Copies of 12 to 40 words from every place, with none to five words replaced, against trying every shift and every mask."""
+    rng = random.Random(12)
+    item, docs, reads = _words(rng, 40), [], [[j for j, c in enumerate(m) if c == "1"] for m in s.LONG_MASKS]
+    for n in range(12, 41, 2):
+        for at in range(0, 41 - n, 3):
+            w = item[at : at + n]
+            for i in rng.sample(range(n), rng.randrange(6)):
+                w[i] = "other"
+            docs.append((len(docs), _words(rng, rng.randrange(20)) + w + _words(rng, rng.randrange(20))))
+    want, easy = {}, set()
+    for i, w in docs:
+        best = None
+        for shift in range(-len(item), len(w)):
+            lo, hi = max(0, -shift), min(len(item), len(w) - shift)
+            same = [w[k + shift] == item[k] for k in range(lo, hi)]
+            if not any(all(same[a + j] for j in r) for r in reads for a in range(len(same) - max(r))):
+                continue
+            each = [(sum(25 if x else -75 for x in same[a:b]), b - a) for a in range(len(same)) for b in range(a + 10, len(same) + 1)]
+            if each and max(each)[0] >= 0:
+                score, n = max(each)
+                best = max(best or (0, 0), ((score + 75 * n) // 100, -n))
+            if sum(same) >= 12 and 100 * sum(same) >= 75 * len(same):
+                easy.add(i)
+        if best:
+            want[i] = (best[0], -best[1])
+    got = {i: (r.n_same, r.n_compared) for (i, _), r in _found(spark, docs, [(0, item)]).items()}
+    assert got == want and easy <= want.keys()
+
+
+@pytest.mark.parametrize("most", [s.MOST_SEEDS, 0])
+def test_rows_that_share_an_id_are_judged_by_their_own_text(spark, monkeypatch, most):
+    monkeypatch.setattr(s, "MOST_SEEDS", most)
+    rng = random.Random(13)
+    one, two, plain = _words(rng, 30), _words(rng, 9), _words(rng, 50)
+    rows = [(1, one), (1, plain), (1, one[:15] + plain), (1, one), (None, two), (None, plain), (None, None)]
+    docs = spark.createDataFrame([(i, w and " ".join(w)) for i, w in rows], "doc_id long, text string")
+    items = spark.createDataFrame([(5, " ".join(one)), (5, " ".join(two)), (None, "never seen")], "item_id long, text string")
+    got = sorted((r.doc_id or 0, r.n_same) for r in s.contaminated(docs, items).collect())
+    assert got == [(0, 9), (1, 15), (1, 30)]
+    assert sorted((r.doc_id or 0, r.text or "") for r in s.clean(docs, items).collect()) == sorted([(1, " ".join(plain)), (0, " ".join(plain)), (0, "")])
