@@ -1,11 +1,14 @@
 """Quality rules with thresholds that follow each language and source.
 
-Every document gets integer measures. Four of them, as whole thousandths, are summarised per
-(language, source) by a counter histogram: a quantile sketch of at most ``BINS`` counters whose
-merge is addition, so partial sketches combine before the shuffle and finer groups roll up into
-coarser ones without another pass. A document is rejected when a measure lies above the upper
-fence of its group, ``q3 + REACH * (q3 - q1)`` but at least the measure's slack. A group of fewer
-than ``LEAST`` documents uses the sketch of its language, and this one that of the whole corpus.
+Every document gets four measures, each a share in millionths. They and the sizes that they are shares of are
+summarised per (language, source) by quantile sketches: counters of values whose leading ``BITS`` binary
+digits are kept, so that every quantile is right to one part in ``2 ** (BITS - 1)``. Sketches merge by addition;
+partial ones combine before the shuffle and finer groups roll up into coarser ones without another pass, and none holds
+more than ``2 ** BITS * 64`` counters, whatever the data.
+
+A document is rejected when a measure lies above its group's fence: the quantile at the measure's ``level``, plus
+``REACH`` times its distance from the median, plus what ``slack`` occurrences are in a text of the group's median size.
+No fence has a fixed value or floor. A group of fewer than ``LEAST`` documents uses the sketch of its language, and this one that of the whole corpus.
 
 Defined cases: null text reads as empty (rejected by the base rule); null language or source is a
 group of its own; repeated rows each get a row; an empty table gives no rows; columns besides
@@ -14,16 +17,34 @@ doc_id, text, lang and source are ignored. Repeated word triples are found by 64
 
 from __future__ import annotations
 
-from pyspark.sql import DataFrame, SparkSession
+from typing import NamedTuple
+
+from pyspark.sql import Column, DataFrame, SparkSession
 from pyspark.sql import Window as W
 from pyspark.sql import functions as F
 
 from gridsubset.llm.words import words
 from gridsubset.tables import cut, table
 
-BINS, REACH, LEAST = 4000, 3, 100
-#: The smallest fence of each measure, in thousandths.
-SLACK = {"symbols": 50, "dup_lines": 300, "repeats": 250, "capitals": 300}
+UNIT, BITS, REACH, LEAST = 1_000_000, 7, 3, 100
+
+
+class Measure(NamedTuple):
+    """``count`` as a share of ``size``; ``level`` (thousandths) is the quantile up to which values count as the group's habit."""
+
+    count: str
+    size: str
+    level: int
+    slack: int
+
+
+#: Symbols mark whole junk texts, which may be a tenth of a group, so the habit is read further down than for the others.
+MEASURES = {
+    "symbols": Measure("n_symbols", "word_chars", 800, 3), "dup_lines": Measure("n_dup_lines", "n_lines", 950, 1),
+    "repeats": Measure("n_repeat_words", "n_words", 950, 3), "capitals": Measure("n_capitals", "word_chars", 950, 3),
+}
+SIZES = tuple(sorted({m.size for m in MEASURES.values()}))
+LEVELS = {name: m.level for name, m in MEASURES.items()} | dict.fromkeys(SIZES, 500)
 MOST_GROUPS = 100_000
 SYMBOLS = "#*$%&|<>"
 SPACES = " \t\n\x0b\x0c\r"
@@ -56,21 +77,20 @@ def base_measures(docs: DataFrame) -> DataFrame:
     return step.select(*same, F.coalesce(F.aggregate(fresh, F.lit(0).cast("long"), lambda a, x: a + x), F.lit(0)).cast("long").alias("n_repeat_words"))
 
 
-def _thousandths(part: str, whole: str):
-    return F.least(F.floor(F.col(part) * 1000 / F.greatest(F.col(whole), F.lit(1))), F.lit(BINS - 1)).cast("long")
-
-
 def measured(base: DataFrame) -> DataFrame:
     failed = (F.col("n_words") < 50) | (100 * F.col("n_repeat_words") > 50 * F.col("n_words"))
-    return base.withColumns({
-        "base_failed": failed, "symbols": _thousandths("n_symbols", "word_chars"), "dup_lines": _thousandths("n_dup_lines", "n_lines"),
-        "repeats": _thousandths("n_repeat_words", "n_words"), "capitals": _thousandths("n_capitals", "word_chars"),
-    })
+    share = lambda m: F.floor(F.col(m.count) * UNIT / F.greatest(F.col(m.size), F.lit(1))).cast("long")
+    return base.withColumns({"base_failed": failed} | {name: share(m) for name, m in MEASURES.items()})
+
+
+def bin_of(value: str) -> Column:
+    """The largest value that shares its size and leading ``BITS`` binary digits with a whole number from 0 on."""
+    return F.expr(f"{value} | (shiftleft(1L, greatest(length(bin({value})) - {BITS}, 0)) - 1)")
 
 
 def sketch(rows: DataFrame) -> DataFrame:
     """Counters of documents that pass the base rule: lang, source, measure, bin, n. Merges by addition."""
-    pairs = F.explode(F.array(*[F.struct(F.lit(m).alias("measure"), F.col(m).alias("bin")) for m in SLACK])).alias("x")
+    pairs = F.explode(F.array(*[F.struct(F.lit(c).alias("measure"), bin_of(c).alias("bin")) for c in LEVELS])).alias("x")
     return rows.where("not base_failed").select("lang", "source", pairs).groupBy("lang", "source", "x.measure", "x.bin").agg(F.count("*").alias("n"))
 
 
@@ -79,17 +99,18 @@ def fences(counters: DataFrame, by: list[str]) -> DataFrame:
     rolled = counters.groupBy(*by, "measure", "bin").agg(F.sum("n").alias("n"))
     group = W.partitionBy(*by, "measure")
     ranked = rolled.withColumns({"upto": F.sum("n").over(group.orderBy("bin")), "total": F.sum("n").over(group)})
-    at = lambda q: F.min(F.when(F.col("upto") * 4 >= F.col("total") * q, F.col("bin")))
-    per = ranked.groupBy(*by, "measure").agg(at(1).alias("q1"), at(3).alias("q3"), F.max("total").alias("total"))
-    slack = F.create_map(*[F.lit(v) for kv in SLACK.items() for v in kv])[F.col("measure")]
-    per = per.withColumn("fence", F.greatest(F.col("q3") + REACH * (F.col("q3") - F.col("q1")), slack))
-    wide = [F.max(F.when(F.col("measure") == m, F.col("fence"))).alias(f"f_{m}") for m in SLACK]
+    level = F.create_map(*[F.lit(v) for kv in LEVELS.items() for v in kv])[F.col("measure")]
+    at = lambda q: F.min(F.when(F.col("upto") * 1000 >= F.col("total") * q, F.col("bin")))
+    per = ranked.groupBy(*by, "measure").agg(at(level).alias("high"), at(500).alias("mid"), F.max("total").alias("total"))
+    of = lambda c, name: F.max(F.when(F.col("measure") == name, F.col(c)))
+    slack = lambda m: F.floor(F.lit(m.slack * UNIT) / F.greatest(of("mid", m.size), F.lit(1)))
+    wide = [(of("high", name) + REACH * (of("high", name) - of("mid", name)) + slack(m)).cast("long").alias(f"f_{name}") for name, m in MEASURES.items()]
     return per.groupBy(*by).agg(*wide, F.max("total").alias("total"))
 
 
 def thresholds(counters: DataFrame) -> DataFrame:
     """lang, source and the fences that hold there."""
-    f = [f"f_{m}" for m in SLACK]
+    f = [f"f_{m}" for m in MEASURES]
     rename = lambda df, p: df.select(*[F.col(c).alias(f"{p}_{c}") for c in df.columns])
     fine, mid, top = fences(counters, ["lang", "source"]), rename(fences(counters, ["lang"]), "l"), rename(fences(counters.withColumn("all", F.lit(1)), ["all"]), "a")
     j = fine.join(mid, F.col("lang").eqNullSafe(F.col("l_lang"))).join(top, F.col("a_all") == 1)
@@ -106,7 +127,7 @@ def judge(docs: DataFrame) -> DataFrame:
     right = F.broadcast(held) if small else held
     j = rows.join(right, F.struct("lang", "source").eqNullSafe(F.col("own")), "left")
     over = F.lit(False)
-    for m in SLACK:
+    for m in MEASURES:
         over = over | F.coalesce(F.col(m) > F.col(f"f_{m}"), F.lit(False))
     return j.select("doc_id", "n_words", "word_chars", "n_symbols", "n_dup_lines", "n_repeat_words", "base_failed", (~F.col("base_failed") & ~over).alias("kept"))
 
@@ -115,18 +136,24 @@ def op3_adaptive_quality(spark: SparkSession, sf_dir: str) -> DataFrame:
     return judge(table(spark, sf_dir, "documents"))
 
 
-_PAIRS = " union all ".join(f"select lang, source, '{m}' as measure, {m} as bin from m where not base_failed" for m in SLACK)
-_FENCE = "greatest(q3 + {r} * (q3 - q1), case measure {s} end)".format(r=REACH, s=" ".join(f"when '{m}' then {v}" for m, v in SLACK.items()))
+_PAIRS = " union all ".join(f"select lang, source, '{c}' as measure, {c} | ((1::bigint << greatest(length(bin({c})) - {BITS}, 0)) - 1) as bin from m where not base_failed" for c in LEVELS)
+_LEVEL = "case measure " + " ".join(f"when '{c}' then {v}" for c, v in LEVELS.items()) + " end"
+_OF = lambda c, name: f"max(case when measure = '{name}' then {c} end)"
+_WIDE = " union all ".join(
+    f"select {{by}}, '{n}' as measure, {_OF('high', n)} + {REACH} * ({_OF('high', n)} - {_OF('mid', n)}) + {m.slack * UNIT} // greatest({_OF('mid', m.size)}, 1) as fence, max(total) as total from p group by {{by}}"
+    for n, m in MEASURES.items()
+)
 
 
 def _level(by: str) -> str:
     over = f"over (partition by {by}, measure order by bin)"
-    return f"""(select {by}, measure, {_FENCE} as fence, total from (
-      select {by}, measure, min(case when upto * 4 >= total then bin end) as q1, min(case when upto * 4 >= total * 3 then bin end) as q3, max(total) as total
+    return f"""(with p as (
+      select {by}, measure, min(case when upto * 1000 >= total * {_LEVEL} then bin end) as high, min(case when upto * 2 >= total then bin end) as mid, max(total) as total
       from (select {by}, measure, bin, sum(n) {over} as upto, sum(n) over (partition by {by}, measure) as total
-            from (select {by}, measure, bin, count(*) as n from pairs group by {by}, measure, bin)) group by {by}, measure))"""
+            from (select {by}, measure, bin, count(*) as n from pairs group by {by}, measure, bin)) group by {by}, measure) {_WIDE.format(by=by)})"""
 
 
+_SHARES = ", ".join(f"{m.count} * {UNIT} // greatest({m.size}, 1) as {n}" for n, m in MEASURES.items())
 ORACLE = rf"""
 with t as (select row_number() over () as rid, doc_id, lang, source, coalesce(text, '') as text from documents),
 w as (select rid, unnest(regexp_extract_all(text, '[^\x20\x09-\x0D]+')) as word, generate_subscripts(regexp_extract_all(text, '[^\x20\x09-\x0D]+'), 1) as i from t),
@@ -141,16 +168,14 @@ b as (select t.rid, doc_id, lang, source,
    len(list_filter(string_split(text, chr(10)), lambda x: regexp_matches(x, '[^\x20\x09-\x0D]')))::bigint as n_lines,
    len(list_distinct(list_filter(string_split(text, chr(10)), lambda x: regexp_matches(x, '[^\x20\x09-\x0D]'))))::bigint as n_fresh,
    coalesce(cover.n, 0)::bigint as n_repeat_words from t left join cover on t.rid = cover.rid),
-m as (select *, n_lines - n_fresh as n_dup_lines, n_words < 50 or 100 * n_repeat_words > 50 * n_words as base_failed,
-   least(n_symbols * 1000 // greatest(word_chars, 1), {BINS - 1}) as symbols, least((n_lines - n_fresh) * 1000 // greatest(n_lines, 1), {BINS - 1}) as dup_lines,
-   least(n_repeat_words * 1000 // greatest(n_words, 1), {BINS - 1}) as repeats, least(n_capitals * 1000 // greatest(word_chars, 1), {BINS - 1}) as capitals from b),
-pairs as ({_PAIRS}),
+m as (select *, n_words < 50 or 100 * n_repeat_words > 50 * n_words as base_failed, {_SHARES} from (select *, n_lines - n_fresh as n_dup_lines from b)),
+pairs as (select *, 1 as whole from ({_PAIRS})),
 f as {_level("lang, source")},
 l as {_level("lang")},
-a as {_level("'all'")},
+a as {_level("whole")},
 th as (select f.lang, f.source, f.measure, case when f.total >= {LEAST} then f.fence when l.total >= {LEAST} then l.fence else a.fence end as fence
        from f join l on f.lang is not distinct from l.lang and f.measure = l.measure join a on a.measure = f.measure),
-x as (select rid, bool_or(v > fence) as out from (select rid, lang, source, unnest([{", ".join(f"'{m}'" for m in SLACK)}]) as measure, unnest([{", ".join(SLACK)}]) as v from m) q
+x as (select rid, bool_or(v > fence) as out from (select rid, lang, source, unnest([{", ".join(f"'{m}'" for m in MEASURES)}]) as measure, unnest([{", ".join(MEASURES)}]) as v from m) q
       join th on q.lang is not distinct from th.lang and q.source is not distinct from th.source and q.measure = th.measure group by rid)
 select doc_id, n_words, word_chars, n_symbols, n_dup_lines, n_repeat_words, base_failed, not base_failed and not coalesce(x.out, false) as kept
 from m left join x on m.rid = x.rid

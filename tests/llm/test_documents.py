@@ -289,6 +289,43 @@ def test_quality_rules_follow_their_group(spark):
     assert all(got[i] for i, _ in plain[5:]) and not got[1000] and not got[1001]
 
 
+def _shares(source, first, symbols, rng):
+    """120 documents of 100 words, each with the given numbers of symbols."""
+    return [(first + i, " ".join(f"w{rng.randrange(10**6)}" for _ in range(100)) + " " + "#" * n, "en", source) for i, n in enumerate(symbols)]
+
+
+def test_equal_measures_get_the_verdict_of_their_group(spark):
+    """Twenty symbols are usual in one source and odd in another, and the fences come from the sketches alone."""
+    rng = random.Random(6)
+    code = _shares("code", 0, [10 + i % 15 for i in range(119)] + [20], rng)
+    news = _shares("news", 1000, [0] * 119 + [20], rng)
+    few = _shares("few", 2000, [20, 400], rng)  # too few for thresholds of their own
+    df = spark.createDataFrame(code + news + few, "doc_id long, text string, lang string, source string")
+    got = {r.doc_id: r for r in quality_rules.judge(df).collect()}
+    assert got[119].n_symbols == got[1119].n_symbols == got[2000].n_symbols == 20
+    assert got[119].kept and not got[1119].kept and got[2000].kept and not got[2001].kept
+    assert all(got[i].kept for i in range(120)) and all(got[i].kept for i in range(1000, 1119))
+
+
+def test_fences_move_with_the_data(spark):
+    """Multiplying a group's shares moves its fence likewise; sketches of parts add up to that of the whole."""
+    rows = lambda factor: spark.createDataFrame([("en", "s", False, *[factor * 50 * (i % 40)] * 4, 1000, 1000, 1000) for i in range(200)], "lang string, source string, base_failed boolean, " + ", ".join(f"{c} long" for c in quality_rules.LEVELS))
+    one, ten = (quality_rules.thresholds(quality_rules.sketch(rows(f))).first() for f in (1, 10))
+    for m, rule in quality_rules.MEASURES.items():
+        slack = rule.slack * 1000
+        assert abs((ten[f"f_{m}"] - slack) / (one[f"f_{m}"] - slack) - 10) < 0.7
+    parts = quality_rules.sketch(rows(1)).unionByName(quality_rules.sketch(rows(10)))
+    whole = quality_rules.sketch(rows(1).unionByName(rows(10)))
+    assert sorted(quality_rules.thresholds(parts.groupBy("lang", "source", "measure", "bin").sum("n").withColumnRenamed("sum(n)", "n")).collect()) == sorted(quality_rules.thresholds(whole).collect())
+
+
+def test_sketch_quantiles_are_right_to_a_64th(spark):
+    rng = random.Random(3)
+    values = [int(10 ** rng.uniform(0, 9)) for _ in range(300)] + [0, 1, 63, 64, 127, 128, 2**40]
+    df = spark.createDataFrame([(v,) for v in values], "v long").select("v", quality_rules.bin_of("v").alias("b"))
+    assert all(r.v <= r.b <= r.v + r.v // 64 for r in df.collect())
+
+
 def test_snapshots_collapse(spark):
     c = [(1, 0, "user", "hi"), (1, 1, "bot", "yo"), (2, 0, "user", "hi"), (3, 0, "user", "hi"), (3, 1, "bot", "yo"), (3, 2, "user", "ok"), (4, 0, "user", "ho"), (5, 0, "user", "ho"), (5, 0, "user", "ho"), (None, 0, "user", "x"), (6, None, None, None), (7, 1, "user", "yo"), (7, 0, "user", "hi")]
     df = spark.createDataFrame([(*r, 1, "h") for r in c], "conv_id long, turn long, role string, text string, depth int, h1 string")
