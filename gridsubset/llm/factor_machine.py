@@ -98,6 +98,16 @@ def predict(w: np.ndarray, v: np.ndarray, b: float, cols: np.ndarray, row: np.nd
     return b + np.bincount(row, w[cols] * x, n) + pairs, sums, x
 
 
+def gradients(w: np.ndarray, v: np.ndarray, b: float, cols: np.ndarray, row: np.ndarray, y: np.ndarray) -> tuple[np.ndarray, np.ndarray, np.ndarray, float]:
+    """(features met, slopes of their weights, of their vectors, of the intercept) of the mean logistic loss."""
+    z, sums, scale = predict(w, v, b, cols, row, len(y))
+    g = (sigmoid(z) - y) / len(y)
+    used, at = np.unique(cols, return_inverse=True)
+    own = g[row] * scale
+    gv = np.stack([np.bincount(at, own * (sums[row, f] - v[cols, f] * scale), len(used)) for f in range(RANK)], axis=1)
+    return used, np.bincount(at, own, len(used)), gv, float(g.sum())
+
+
 def learn(x: Sparse, y: np.ndarray, epochs: int = EPOCHS, seed: int = 3) -> tuple[np.ndarray, np.ndarray, float]:
     rng = np.random.default_rng(seed)
     w, v = np.zeros(SIZE), rng.normal(0, 0.02, (SIZE, RANK))
@@ -107,19 +117,14 @@ def learn(x: Sparse, y: np.ndarray, epochs: int = EPOCHS, seed: int = 3) -> tupl
     for _ in range(max(epochs, LEAST_STEPS * BATCH // max(len(y), 1))):
         order = rng.permutation(len(y))
         for i in np.split(order, range(BATCH, len(order), BATCH)):
-            cols, row = x.rows(i)
-            z, sums, scale = predict(w, v, b, cols, row, len(i))
-            g = (sigmoid(z) - y[i]) / len(i)
-            used, at = np.unique(cols, return_inverse=True)
-            own = g[row] * scale
-            gw = np.bincount(at, own, len(used)) + 1e-6 * w[used]
-            gv = np.stack([np.bincount(at, own * (sums[row, f] - v[cols, f] * scale), len(used)) for f in range(RANK)], axis=1) + 1e-5 * v[used]
+            used, gw, gv, gb = gradients(w, v, b, *x.rows(i), y[i])
+            gw, gv = gw + 1e-6 * w[used], gv + 1e-5 * v[used]
             seen[used] += gw**2
             seen_v[used] += gv**2
             w[used] -= RATE * gw / np.sqrt(seen[used])
             v[used] -= RATE * gv / np.sqrt(seen_v[used])
-            seen_b += g.sum() ** 2
-            b -= RATE * g.sum() / np.sqrt(seen_b)
+            seen_b += gb**2
+            b -= RATE * gb / np.sqrt(seen_b)
     return w, v, b
 
 

@@ -8,8 +8,11 @@ from dataclasses import dataclass
 import numpy as np
 import pyarrow as pa
 from pyspark.sql import Column, DataFrame
+from pyspark.sql import Window as W
 from pyspark.sql import functions as F
 
+from gridsubset.tables import cut
+
 FOLDS = 5
 
 
@@ -36,6 +39,10 @@ class Sparse:
         return self.cols[at], np.repeat(np.arange(len(i)), n)
 
 
+#: Bytes of features that the driver takes at most; rows beyond them, in the order of a hash of doc_id, are not learned from.
+MOST_BYTES = 64 << 20
+
+
 def sample(docs: DataFrame, chosen: DataFrame, features: Callable[[pa.Array], Sparse]) -> tuple[Sparse, np.ndarray]:
     """Features and labels of the rows in ``chosen`` (doc_id, y; a bounded table), gathered on the driver."""
 
@@ -47,7 +54,10 @@ def sample(docs: DataFrame, chosen: DataFrame, features: Callable[[pa.Array], Sp
                 body = [x.cols[a:z].astype(np.uint32).tobytes() for a, z in zip(x.start, x.start[1:], strict=False)]
                 yield pa.RecordBatch.from_arrays([part.column("doc_id"), part.column("y"), pa.array(body, pa.binary())], ["doc_id", "y", "x"])
 
-    rows = docs.join(F.broadcast(chosen), "doc_id").select("doc_id", "y", "text").mapInArrow(emit, "doc_id long, y int, x binary").toArrow().sort_by([("doc_id", "ascending"), ("y", "ascending")])
+    rows = cut(docs.join(F.broadcast(chosen), "doc_id").select("doc_id", "y", "text").mapInArrow(emit, "doc_id long, y int, x binary"))
+    order = W.orderBy(F.xxhash64("doc_id", "y"), "doc_id", "y", "x")  # as few rows as were chosen
+    upto = F.sum(F.octet_length("x")).over(order).alias("upto")
+    rows = rows.select("*", upto).where(F.col("upto") <= MOST_BYTES).drop("upto").toArrow().sort_by([("doc_id", "ascending"), ("y", "ascending")])
     cols = [np.frombuffer(v, np.uint32) for v in rows.column("x").to_pylist()]
     start = np.concatenate([[0], np.cumsum([len(c) for c in cols])]).astype(np.int64)
     return Sparse(np.concatenate([*cols, np.zeros(0, np.uint32)]).astype(np.int64), start), rows.column("y").to_numpy()

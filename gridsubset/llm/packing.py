@@ -124,7 +124,8 @@ def pack_pieces(found: DataFrame, n: int, length: int = LENGTH) -> DataFrame:
         seq = (t.column("g").to_numpy().astype(np.int64) << 32) | number
         return t.drop_columns(["g"]).append_column("sequence_id", pa.array(seq)).append_column("offset", pa.array(offset))
 
-    dealt = found.withColumn("g", F.pmod(F.xxhash64("doc_id", "piece", "ids_crc32"), F.lit(groups)).cast("int"))
+    # Equal rows are told apart by their place, so that many of them spread; the pieces were written, so places stay the same.
+    dealt = found.withColumn("g", F.pmod(F.xxhash64("doc_id", "piece", "ids_crc32", F.monotonically_increasing_id()), F.lit(groups)).cast("int"))
     return dealt.groupBy("g").applyInArrow(one, f"{PIECES}, sequence_id long, offset long")
 
 

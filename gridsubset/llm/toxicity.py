@@ -3,8 +3,9 @@
 A linear classifier over distinct hashed words and word beginnings is trained by numpy from confirmed toxic texts and unlabelled ones. The risk on
 negatives is estimated as the unlabelled risk less the class prior times the positives' risk of being called negative;
 where a batch's estimate falls below zero, the step goes against it, so it cannot overfit below zero. The prior is the share of
-toxic rows among labels that may be learned. Training data are at most ``MOST_TOXIC`` toxic and ``MOST_OTHER``
-unlabelled rows, the smallest by a hash of doc_id, none of them held out; every text is scored.
+toxic rows among labels that may be learned; beyond that share, no label 0 is used. The unlabelled set is a sample of all documents that are not held out, toxic ones among them,
+whatever their labels. The score of 0.5 lies where the F1 that the prior, held-back positives and the unlabelled texts imply is best.
+Training data are at most ``MOST_TOXIC`` toxic and ``MOST_UNLABELLED`` unlabelled rows, the smallest by a hash of doc_id, none of them held out; every text is scored.
 
 Defined cases: null or empty text scores the intercept; without any toxic row to learn from all scores are 0; repeated rows each get a
 row; a null doc_id is held out by the crc32 of the empty string; an empty table gives no rows; columns besides doc_id and text are ignored.
@@ -21,12 +22,14 @@ from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
 from gridsubset.llm.grams import PUNCTUATED, U, bytes_of, word_hashes, word_heads
-from gridsubset.llm.labelled import Sparse, best_cut, first_by_hash, held_out, sample, sigmoid
+from gridsubset.llm.labelled import Sparse, first_by_hash, held_out, sample, sigmoid
 from gridsubset.session import ship
 from gridsubset.tables import cut, table
 
 BUCKETS = 1 << 18
-MOST_TOXIC, MOST_OTHER = 4000, 20_000
+MOST_TOXIC, MOST_UNLABELLED = 4000, 20_000
+#: One of this many positives is held back from learning to place the cut, where there are enough.
+BACK, LEAST_BACK = 5, 3
 EPOCHS, BATCH, RATE, STEPS = 20, 1024, 0.1, 400
 HEAD = 6
 
@@ -41,6 +44,17 @@ def features(column: pa.Array) -> Sparse:
     return Sparse(key % BUCKETS, np.searchsorted(key // BUCKETS, np.arange(len(column) + 1)))
 
 
+def risk(toxic: np.ndarray, other: np.ndarray, prior: float) -> tuple[float, np.ndarray]:
+    """(estimated risk on negatives, gradient by the logits of toxic then unlabelled rows) from their scores.
+
+    The gradient is that of the whole risk, or against the risk on negatives where its estimate is below zero.
+    """
+    negative = -np.log1p(-other + 1e-12).mean() + prior * np.log1p(-toxic + 1e-12).mean()
+    if negative >= 0:
+        return negative, np.concatenate([np.full(len(toxic), -prior / len(toxic)), other / len(other)])
+    return negative, np.concatenate([prior * toxic / len(toxic), -other / len(other)])
+
+
 def learn(x: Sparse, y: np.ndarray, prior: float, epochs: int = EPOCHS, batch: int = BATCH, seed: int = 1) -> tuple[np.ndarray, float]:
     """(weights, intercept) from rows with y 1 (toxic) or 0 (unlabelled), by proximal Adagrad on the non-negative risk."""
     toxic, other = np.flatnonzero(y == 1), np.flatnonzero(y == 0)
@@ -52,12 +66,7 @@ def learn(x: Sparse, y: np.ndarray, prior: float, epochs: int = EPOCHS, batch: i
         p, u = rng.choice(toxic, min(len(toxic), batch // 2)), rng.choice(other, min(len(other), batch))
         cols, row = x.rows(np.concatenate([p, u]))
         s = sigmoid(b + np.bincount(row, w[cols], len(p) + len(u)))
-        sp, su = s[: len(p)], s[len(p) :]
-        negative = -np.log1p(-su + 1e-12).mean() + prior * np.log1p(-sp + 1e-12).mean()
-        if negative >= 0:
-            g = np.concatenate([prior * (sp - 1) / len(p) - prior * sp / len(p), su / len(u)])
-        else:
-            g = np.concatenate([prior * sp / len(p), -su / len(u)])
+        _, g = risk(s[: len(p)], s[len(p) :], prior)
         step = np.bincount(cols, g[row], BUCKETS)
         k = np.flatnonzero(step)
         seen[k] += step[k] ** 2
@@ -69,28 +78,38 @@ def learn(x: Sparse, y: np.ndarray, prior: float, epochs: int = EPOCHS, batch: i
     return w, b
 
 
+def implied_cut(toxic: np.ndarray, other: np.ndarray, prior: float) -> float:
+    """The logit at which the F1 implied by positives, unlabelled rows and prior is best: precision is prior * recall / share of unlabelled rows above."""
+    z = np.unique(np.concatenate([toxic, other]))
+    above = lambda v: 1 - np.searchsorted(np.sort(v), z) / len(v)
+    recall = above(toxic)
+    k = int((2 * prior * recall / (prior + above(other))).argmax())
+    return float((z[k] + z[max(k - 1, 0)]) / 2)
+
+
 def train(docs: DataFrame, labels: DataFrame) -> tuple[np.ndarray, float]:
-    """Weights and intercept; the intercept puts 0.5 where known labels of the sample are parted best."""
+    """Weights and intercept, learned from confirmed positives and unlabelled documents."""
     mine = cut(labels.where(F.col("doc_id").isNotNull() & ~held_out()).select(F.col("doc_id").cast("long").alias("doc_id"), "toxic"))
     total, toxic = mine.agg(F.count("toxic"), F.sum(F.col("toxic").cast("long"))).first()
     if not toxic:
         return np.zeros(BUCKETS), -30.0
     prior = min(max(toxic / total, 1e-3), 0.9)
-    known = mine.groupBy("doc_id").agg(F.max("toxic").alias("toxic"))
-    positive = first_by_hash(known.where("toxic = 1"), MOST_TOXIC, 1).select("doc_id", F.lit(1).alias("y"))
-    # Unlabelled for the risk: rows not known as toxic. The label 0 only counts when the cut is chosen.
-    clean = first_by_hash(known.where("toxic = 0"), MOST_OTHER // 2, 2).select("doc_id", F.lit(0).alias("y"))
-    rest = docs.where(F.col("doc_id").isNotNull() & ~held_out()).select(F.col("doc_id").cast("long").alias("doc_id")).distinct()
-    rest = first_by_hash(rest, MOST_OTHER // 2, 3).select("doc_id", F.lit(-1).alias("y"))
-    chosen = positive.unionAll(clean).unionAll(rest).groupBy("doc_id").agg(F.max("y").alias("y"))
-    x, y = sample(docs, chosen, features)
-    w, b = learn(x, np.maximum(y, 0), prior)
-    if (y == 0).any() and (y == 1).any():
-        i = np.flatnonzero(y >= 0)
-        cols, row = x.rows(i)
-        z = np.bincount(row, w[cols], len(i))
-        b = -best_cut(z, y[i])
-    return w, b
+    positive = first_by_hash(mine.where("toxic = 1").select("doc_id").distinct(), MOST_TOXIC, 1).select("doc_id", F.lit(1).alias("y"))
+    every = docs.where(F.col("doc_id").isNotNull() & ~held_out()).select(F.col("doc_id").cast("long").alias("doc_id")).distinct()
+    unlabelled = first_by_hash(every, MOST_UNLABELLED, 3).select("doc_id", F.lit(0).alias("y"))
+    x, y = sample(docs, positive.unionAll(unlabelled), features)
+    if not (y == 1).any() or not (y == 0).any():
+        return np.zeros(BUCKETS), -30.0
+    back = np.flatnonzero(y == 1)[::BACK]
+    if len(back) < LEAST_BACK:
+        back = np.flatnonzero(y == 1)
+        w, _ = learn(x, y, prior)
+    else:
+        rest = y.copy()
+        rest[back] = -1
+        w, _ = learn(x, rest, prior)
+    logits = lambda i: (lambda c, r: np.bincount(r, w[c], len(i)))(*x.rows(i))
+    return w, -implied_cut(logits(back), logits(np.flatnonzero(y == 0)), prior)
 
 
 def _score(model, batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
