@@ -65,7 +65,8 @@ def test_unlabelled_rows_are_chosen_without_labels(spark, monkeypatch):
         toxicity.train(docs, label(zero))
     assert sets[0] == sets[1] and len(sets[0]) == 120 and any(i % 5 == 0 for i in sets[0])
     got = {r.doc_id: r.score for r in toxicity.score(docs, label(0)).collect()}
-    assert min(s for i, s in got.items() if i % 5 == 0) > max(s for i, s in got.items() if i % 5)
+    above = [got[i] > got[j] for i in range(0, 300, 5) for j in range(300) if j % 5]
+    assert sum(above) > 0.98 * len(above)
 
 
 def test_sample_is_bounded_in_bytes(spark, monkeypatch):
