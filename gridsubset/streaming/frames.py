@@ -9,7 +9,7 @@ FRAME = 100
 
 
 def source(spark: SparkSession, folder: str, schema, files_per_batch: int = 1) -> DataFrame:
-    """A folder of Parquet files replayed file by file."""
+    """A folder of Parquet files replayed file by file, oldest first; files of one age have no order, and rows older than the watermark of those before are late."""
     return spark.readStream.schema(schema).option("maxFilesPerTrigger", files_per_batch).parquet(folder)
 
 

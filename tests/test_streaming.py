@@ -14,7 +14,9 @@ from gridsubset.streaming import frames, ingest, online
 def replay(spark, sf, tmp_path_factory):
     folder = str(tmp_path_factory.mktemp("events") / "in")
     e = spark.read.parquet(f"{sf}/events.parquet")
-    e.repartitionByRange(5, "event_id").sortWithinPartitions("event_id").write.parquet(folder)
+    e.repartitionByRange(5, "ts").sortWithinPartitions("ts").write.parquet(folder)
+    for i, name in enumerate(sorted(f for f in os.listdir(folder) if f.startswith("part-"))):
+        os.utime(os.path.join(folder, name), (1_700_000_000 + 100 * i,) * 2)  # replayed in order of age: in order of time, so no row is late
     return folder, e
 
 
@@ -83,8 +85,9 @@ def test_sliding_sessions_and_joined_streams(spark, replay):
     _into(frames.sessions(src()), "sessions")  # a session is given once the watermark has passed its end
     batch = e.groupBy("user_id", F.session_window(F.col("ts").cast("timestamp"), "2 hours").alias("w")).agg(F.count("*").alias("n"))
     want = batch.select("user_id", F.col("w.start").alias("start"), F.col("w.end").alias("until"), "n")
+    ended = want.where(F.col("until") <= F.lit(e.agg(F.max(F.col("ts").cast("timestamp")) - F.expr("interval 1 hour")).first()[0]))
     given = spark.table("sessions")
-    assert given.exceptAll(want).count() == 0 and given.count() > 0.5 * want.count()
+    assert given.exceptAll(ended).count() == 0 and given.count() == ended.count() > 0.9 * want.count()
     kind = lambda df, k: df.where(F.col("event_type") == k)
     _into(frames.interval_join(kind(src(), "click"), kind(src(), "purchase"), late="30 days"), "pairs")
     a, b = kind(e, "click").selectExpr("event_id a", "user_id u", "ts ta"), kind(e, "purchase").selectExpr("event_id b", "user_id u", "ts tb")
