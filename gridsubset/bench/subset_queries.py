@@ -271,7 +271,7 @@ def _route(how):
     return q
 
 
-_SEGS = lambda st, rb: access.segments(st, access.islands(codec.positions(rb, BL)))
+_SEGS = lambda st, rb: access.segments(st, access.segments_of(st, rb))
 ROUTES = {
     "access_points": access.points, "access_segments": _SEGS, "access_segments_gap": lambda st, rb: access.segments_gap(st, rb, 5),
     "access_filter_blocks": access.filter_blocks, "access_filter_all": access.filter_all, "access_rarer_bit": access.rarer_bit,

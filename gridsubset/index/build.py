@@ -49,6 +49,13 @@ def block_catalog(grid: Grid, var: str) -> DataFrame:
     return ids.groupBy("block_id").agg(*bounds, F.count("*").alias("n"), F.min(var).alias("vmin"), F.max(var).alias("vmax"))
 
 
+def bounds(grid: Grid) -> DataFrame:
+    """block_id, least and most id per axis and value per variable: the catalog of all variables."""
+    ids = grid.with_ids(grid.cells)
+    per = [f(c).alias(f"{c}_{n}") for c in (*[a.name for a in grid.axes], *grid.variables) for f, n in ((F.min, "lo"), (F.max, "hi"))]
+    return ids.groupBy("block_id").agg(*per)
+
+
 def size_report(index: DataFrame, cells: int, bins: int, value_bytes: int = 8) -> DataFrame:
     """variable, level, vectors, set bits, stored bytes, bits of uncompressed vectors and bytes of the data."""
     agg = index.groupBy("variable", "level").agg(F.count("*").alias("vectors"), F.sum("n_ones").alias("ones"), F.sum(F.length("bm")).alias("stored_bytes"))

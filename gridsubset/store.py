@@ -1,4 +1,5 @@
-"""Stored grids: cells in position order by super-blocks, a block index beside them, descriptions, and a session-wide shelf."""
+"""Stored grids: cells in position order by super-blocks, the same as one array row per block for reads at positions, a block index and the
+bounds of every block beside them, and a session-wide shelf."""
 
 from __future__ import annotations
 
@@ -10,7 +11,7 @@ from pyspark.sql import functions as F
 
 from gridsubset.index import binning
 from gridsubset.index.binning import Bins
-from gridsubset.index.build import build
+from gridsubset.index.build import bounds, build
 from gridsubset.model.grid import Grid
 from gridsubset.model.testgrids import BUILDERS
 from gridsubset.tables import checkpoint_dir
@@ -26,6 +27,13 @@ class Stored:
     cells: DataFrame
     index: DataFrame
     path: str
+    #: block_id, cells: all cells of a block in position order, so that offsets are positions; None where the grid has gaps.
+    slabs: DataFrame | None = None
+    #: block_id and the least and most axis ids and values of a block.
+    bounds: DataFrame | None = None
+
+    def slabs_near(self, lo: int, hi: int) -> DataFrame:
+        return self.slabs.where(F.col("block_id").between(lo, hi))
 
     def near(self, lo: int, hi: int) -> DataFrame:
         """Cells of the blocks lo..hi: whole super-block directories are left out, and row groups by their block bounds."""
@@ -42,9 +50,17 @@ def store(grid: Grid, bins: dict[str, Bins], path: str) -> Stored:
     held = spark.read.parquet(f"{path}/cells").drop("part")
     # An index file holds a range of blocks, so tasks that combine vectors share no block.
     made = build(Grid(grid.name, held, grid.axes, grid.variables, grid.coords, grid.block_len), bins)
+    made = made.withColumn("bm", F.substring("bm", 1, -(-grid.block_len // 8)))  # a native vector is as long as the longest block's
     made.repartitionByRange(max(8, parts), "block_id").sortWithinPartitions("variable", "level", "bin_id", "block_id").write.mode("overwrite").partitionBy("variable", "level").parquet(f"{path}/index")
     index = spark.read.parquet(f"{path}/index")
-    return Stored(spark, Grid(grid.name, held, grid.axes, grid.variables, grid.coords, grid.block_len), bins, held, index, path)
+    own = Grid(grid.name, held, grid.axes, grid.variables, grid.coords, grid.block_len)
+    bounds(own).repartitionByRange(max(1, parts // 64), "block_id").write.mode("overwrite").parquet(f"{path}/bounds")
+    slabs = None
+    if held.count() == grid.size:
+        cells = F.sort_array(F.collect_list(F.struct("pos", *grid.variables))).alias("cells")  # at most a block's cells
+        held.groupBy("block_id").agg(cells).repartitionByRange(parts, "block_id").sortWithinPartitions("block_id").write.mode("overwrite").parquet(f"{path}/slabs")
+        slabs = spark.read.parquet(f"{path}/slabs")
+    return Stored(spark, own, bins, held, index, path, slabs, spark.read.parquet(f"{path}/bounds"))
 
 
 def default_bins(grid: Grid) -> dict[str, Bins]:
