@@ -9,8 +9,10 @@ from pyspark.sql import functions as F
 from gridsubset import cost, transfer
 from gridsubset import segment as sg
 from gridsubset.bench.subset_queries import BL, LONG, MID, SHORT
+from gridsubset.bench.workload import log_sql, request_log
 from gridsubset.index.codec import positions, run_rows
 from gridsubset.index.evaluate import evaluate
+from gridsubset.model.address import ranked_values
 from gridsubset.model.testgrids import CUBE_SQL
 from gridsubset.query.ast import Value
 from gridsubset.store import opened
@@ -102,19 +104,17 @@ ORACLES |= {
 def sweep(spark: SparkSession, sf: str) -> DataFrame:
     """grid, pct, hits, segments, n, blocks of value thresholds at percentages of the rows, for three orders of the same values.
 
-    All thresholds are counted in one pass: runs begin where a hit follows a miss.
+    All thresholds are counted in one pass without a row per threshold: runs begin where a hit follows a miss.
     """
-    out = None
+    qs = ranked_values(opened(spark, sf, "rows_mid").cells, "l_extendedprice", SWEEP, 100)
+    v, prev, out = F.col("v"), F.col("prev"), None
+    hit = [F.count(F.when(v <= q, 1)).alias(f"h{p}") for p, q in zip(SWEEP, qs, strict=True)]
+    run = [F.count(F.when((v <= q) & (prev.isNull() | (prev > q)), 1)).alias(f"s{p}") for p, q in zip(SWEEP, qs, strict=True)]
     for name in ORDERED:
         st = opened(spark, sf, name)
-        qs = st.cells.agg(F.percentile("l_extendedprice", F.array(*[F.lit(p / 100) for p in SWEEP])).alias("q")).first()[0]
-        prev = F.lag("l_extendedprice").over(W.partitionBy("block_id").orderBy("pos"))
-        cells = st.cells.select("block_id", "pos", F.col("l_extendedprice").alias("v"), prev.alias("prev"))
-        at = F.explode(F.array(*[F.struct(F.lit(p).alias("pct"), F.lit(float(q)).alias("q")) for p, q in zip(SWEEP, qs, strict=True)])).alias("t")
-        rows = cells.select("block_id", "v", "prev", at).where("v <= t.q")
-        per = rows.groupBy("t.pct", "block_id").agg(F.count("*").alias("h"), F.count(F.when(F.col("prev").isNull() | (F.col("prev") > F.col("t.q")), 1)).alias("s"))
-        one = per.groupBy("pct").agg(F.sum("h").alias("hits"), F.sum("s").alias("segments"), F.count("*").alias("touched"))
-        one = one.select(F.lit(name).alias("grid"), F.col("pct").cast("long").alias("pct"), "hits", "segments", "touched", F.lit(st.grid.size).alias("n"), F.lit(st.grid.blocks).alias("blocks"))
+        cells = st.cells.select("block_id", F.col("l_extendedprice").alias("v"), F.lag("l_extendedprice").over(W.partitionBy("block_id").orderBy("pos")).alias("prev"))
+        one = cells.agg(*hit, *run).select(F.explode(F.array(*[F.struct(F.lit(p).cast("long").alias("pct"), F.col(f"h{p}").alias("hits"), F.col(f"s{p}").alias("segments")) for p in SWEEP])).alias("x"))
+        one = one.select(F.lit(name).alias("grid"), "x.*", F.lit(st.grid.size).alias("n"), F.lit(st.grid.blocks).alias("blocks"))
         out = one if out is None else out.unionByName(one)
     return out
 
@@ -139,7 +139,7 @@ QUERIES |= {
     "sweep_crossover": lambda s, d: sweep_costs(s, d).groupBy("platform", "grid").agg(F.min(F.when(F.col("cost_filter") < F.col("cost_segments"), F.col("pct"))).alias("crossover_pct")),
 }
 _SW = " union all ".join(
-    f"select '{n}' as grid, pct, count(*) as hits, count(*) filter (prev is null or prev > q) as segments, any_value(total) as n, any_value(ceil(total / {BL})::bigint) as blocks from (select l_extendedprice as v, lag(l_extendedprice) over (partition by pos // {BL} order by pos) as prev from {q}), (select unnest([{', '.join(map(str, SWEEP))}])::bigint as pct, unnest(quantile_cont(l_extendedprice, [{', '.join(str(p / 100) for p in SWEEP)}])) as q, count(*) as total from lineitem) where v <= q group by pct"
+    f"select '{n}' as grid, pct, count(*) as hits, count(*) filter (prev is null or prev > q) as segments, any_value(total) as n, any_value(ceil(total / {BL})::bigint) as blocks from (select l_extendedprice as v, lag(l_extendedprice) over (partition by pos // {BL} order by pos) as prev from {q}), (select pct, min(l_extendedprice) filter (upto * 100 >= pct * total) as q, any_value(total) as total from (select l_extendedprice, sum(count(*)) over (order by l_extendedprice) as upto, sum(count(*)) over () as total from lineitem group by 1), (select unnest([{', '.join(map(str, SWEEP))}])::bigint as pct) group by 1) where v <= q group by pct"
     for n, q in ORDERED.items()
 )
 _SC = " union all ".join(f"select '{n}' as platform, grid, pct, round({_FILTER('blocks', 'least(hits, n - hits)', p)}, 6) as cost_filter, round({_SEGMENT('segments', 'hits', p)}, 6) as cost_segments, round({_POINT('hits', p)}, 6) as cost_points from ({_SW})" for n, p in PLATFORMS.items())
@@ -150,27 +150,25 @@ ORACLES |= {
     "sweep_crossover": f"select platform, grid, min(case when cost_filter < cost_segments then pct end) as crossover_pct from ({_SC}) group by 1, 2",
 }
 
-# Training on a planted log: seconds follow from known parameters with a fixed disturbance of up to 2 %.
+# Training on the log of the mixed requests: counts come from the index, seconds from known unit times with a fixed disturbance of up to 2 %.
 
 
-def planted(spark: SparkSession, sf: str) -> DataFrame:
-    """query_id, hits, n, segments, blocks, fs, seconds of both methods, made from order keys below 2400."""
-    o = table(spark, sf, "orders").where("o_orderkey < 2400").select(F.col("o_orderkey").alias("query_id"))
-    n = F.lit(1_000_000).cast("long")
-    hits = ((F.col("query_id") * 7919) % 1_000_000).cast("long")
-    rows = o.select("query_id", n.alias("n"), hits.alias("hits")).withColumn("segments", F.floor(F.col("hits") / (20 + F.col("hits") / 5000 + F.col("query_id") % 7)).cast("long"))
-    rows = rows.withColumns({"blocks": (F.lit(200) + F.col("query_id") % 50).cast("long"), "fs": cost.rarer(F.col("hits"), F.col("n"))})
+def modelled(spark: SparkSession, sf: str) -> DataFrame:
+    """The log with seconds of both methods by known unit times, so that a fit can be held against them."""
     noise = 1 + 0.02 * F.sin(F.col("query_id").cast("double"))
-    return rows.withColumns({"direct_s": (F.col("segments") * 5 + F.col("hits") * 0.01) * noise, "filter_s": (F.col("blocks") * 105 + F.col("fs") * 0.002) * noise})
+    return request_log(spark, sf).withColumns({"direct_s": (F.col("segments") * 5 + F.col("hits") * 0.01) * noise, "filter_s": (F.col("blocks") * 105 + F.col("fs") * 0.002) * noise})
+
+
+TRAINING = "query_id div 6 % 6 = 0"  # every sixth request of each class
 
 
 def train_fit_filter(spark: SparkSession, sf: str) -> DataFrame:
-    log = planted(spark, sf).where("query_id % 6 = 0").select(F.col("blocks").cast("double").alias("blocks"), F.col("fs").cast("double").alias("fs"), F.col("filter_s").alias("seconds"))
+    log = modelled(spark, sf).where(TRAINING).select(F.col("blocks").cast("double").alias("blocks"), F.col("fs").cast("double").alias("fs"), F.col("filter_s").alias("seconds"))
     return cost.fit_filter(log).select(F.round("per_block", 4).alias("per_block"), F.round("per_element", 6).alias("per_element"), "n_obs")
 
 
 def _fitted(spark: SparkSession, sf: str) -> DataFrame:
-    return cost.fit_direct(planted(spark, sf).where("query_id % 6 = 0").withColumn("seconds", F.col("direct_s")))
+    return cost.fit_direct(modelled(spark, sf).where(TRAINING).withColumn("seconds", F.col("direct_s")))
 
 
 def train_fit_buckets(spark: SparkSession, sf: str) -> DataFrame:
@@ -184,7 +182,7 @@ def train_borrowed(spark: SparkSession, sf: str) -> DataFrame:
 
 def train_online_trace(spark: SparkSession, sf: str) -> DataFrame:
     """Versions of the running mean of seconds per segment of the first 40 queries, one observation after the other."""
-    seen = planted(spark, sf).where("query_id between 1 and 40").orderBy("query_id").select("query_id", (F.col("filter_s") / F.col("blocks")).alias("x")).collect()  # a trace of 40 rows
+    seen = modelled(spark, sf).where("query_id between 1 and 40").orderBy("query_id").select("query_id", (F.col("filter_s") / F.col("blocks")).alias("x")).collect()  # a trace of 40 rows
     online = cost.Online()
     for r in seen:
         online.update(0, r.x)
@@ -193,7 +191,7 @@ def train_online_trace(spark: SparkSession, sf: str) -> DataFrame:
 
 def _validated(spark: SparkSession, sf: str) -> DataFrame:
     f = train_fit_filter(spark, sf).select(F.col("per_block").alias("fb"), F.col("per_element").alias("fe"))
-    p = planted(spark, sf).where("query_id % 6 <> 0").withColumn("pct_bucket", cost.bucket(F.col("hits"), F.col("n")))
+    p = modelled(spark, sf).where(f"not ({TRAINING})").withColumn("pct_bucket", cost.bucket(F.col("hits"), F.col("n")))
     j = p.join(F.broadcast(train_fit_buckets(spark, sf)), "pct_bucket").join(F.broadcast(f))
     est_f, est_d = F.col("blocks") * F.col("fb") + F.col("fs") * F.col("fe"), F.col("segments") * F.col("per_segment") + F.col("hits") * F.col("per_element")
     choice = F.when(est_f < est_d, "filter").otherwise("segments")
@@ -207,17 +205,15 @@ def validate_regret(spark: SparkSession, sf: str) -> DataFrame:
 
 
 QUERIES |= {"train_fit_filter": train_fit_filter, "train_fit_buckets": train_fit_buckets, "train_borrowed": train_borrowed, "train_online_trace": train_online_trace, "validate_regret": validate_regret}
-_PL = """select *, (segments * 5 + hits * 0.01::double) * noise as direct_s, (blocks * 105 + fs * 0.002::double) * noise as filter_s from (
-  select query_id, n, hits, floor(hits / (20 + hits / 5000 + query_id % 7))::bigint as segments, 200 + query_id % 50 as blocks, least(hits, n - hits) as fs, 1 + 0.02::double * sin(query_id) as noise
-  from (select o_orderkey as query_id, 1000000::bigint as n, (o_orderkey * 7919) % 1000000 as hits from orders where o_orderkey < 2400))"""
-_FF = f"select round((bt * ff - ft * bf) / (bb * ff - bf * bf), 4) as per_block, round((ft * bb - bt * bf) / (bb * ff - bf * bf), 6) as per_element, n_obs from (select sum(b * b) as bb, sum(b * f) as bf, sum(f * f) as ff, sum(b * filter_s) as bt, sum(f * filter_s) as ft, count(*) as n_obs from (select blocks::double as b, fs::double as f, filter_s from ({_PL}) where query_id % 6 = 0))"
-_FB = f"select pct_bucket, round((st * hh - ht * sh) / (ss * hh - sh * sh), 3) as per_segment, round((ht * ss - st * sh) / (ss * hh - sh * sh), 5) as per_element, n_obs from (select pct_bucket, sum(s * s) as ss, sum(s * h) as sh, sum(h * h) as hh, sum(s * t) as st, sum(h * t) as ht, count(*) as n_obs from (select least(9, floor(hits * 10 / n))::int as pct_bucket, segments::double as s, hits::double as h, direct_s as t from ({_PL}) where query_id % 6 = 0) group by 1)"
+_PL = f"""select *, (segments * 5 + hits * 0.01::double) * noise as direct_s, (blocks * 105 + fs * 0.002::double) * noise as filter_s from (select *, 1 + 0.02::double * sin(query_id) as noise from ({log_sql("rows_mid", BL)}))"""
+_FF = f"select round((bt * ff - ft * bf) / (bb * ff - bf * bf), 4) as per_block, round((ft * bb - bt * bf) / (bb * ff - bf * bf), 6) as per_element, n_obs from (select sum(b * b) as bb, sum(b * f) as bf, sum(f * f) as ff, sum(b * filter_s) as bt, sum(f * filter_s) as ft, count(*) as n_obs from (select blocks::double as b, fs::double as f, filter_s from ({_PL}) where query_id // 6 % 6 = 0))"
+_FB = f"select pct_bucket, round((st * hh - ht * sh) / (ss * hh - sh * sh), 3) as per_segment, round((ht * ss - st * sh) / (ss * hh - sh * sh), 5) as per_element, n_obs from (select pct_bucket, sum(s * s) as ss, sum(s * h) as sh, sum(h * h) as hh, sum(s * t) as st, sum(h * t) as ht, count(*) as n_obs from (select least(9, floor(hits * 10 / n))::int as pct_bucket, segments::double as s, hits::double as h, direct_s as t from ({_PL}) where query_id // 6 % 6 = 0) group by 1)"
 ORACLES |= {
     "train_fit_filter": _FF,
     "train_fit_buckets": _FB,
     "train_borrowed": "select w as pct_bucket, arg_min(b, abs(w - b) * 10 + b) as from_bucket from (select unnest(range(10))::int as w), (select unnest([2, 5, 6])::int as b) group by 1",
     "train_online_trace": f"select row_number() over (order by query_id) as version, row_number() over (order by query_id) as n_obs, round(avg(x) over (order by query_id), 6) as mean from (select query_id, filter_s / blocks as x from ({_PL}) where query_id between 1 and 40)",
-    "validate_regret": f"select count(*) as queries, round(avg((choice = best)::int), 4) as accuracy, round(max(case when choice = 'filter' then filter_s else direct_s end / least(filter_s, direct_s) - 1), 4) as max_regret from (select *, case when blocks * fb + fs * fe < segments * per_segment + hits * pe then 'filter' else 'segments' end as choice, case when filter_s < direct_s then 'filter' else 'segments' end as best from (select *, least(9, floor(hits * 10 / n))::int as pct_bucket from ({_PL}) where query_id % 6 <> 0) join (select pct_bucket, per_segment, per_element as pe from ({_FB})) using (pct_bucket), (select per_block as fb, per_element as fe from ({_FF})))",
+    "validate_regret": f"select count(*) as queries, round(avg((choice = best)::int), 4) as accuracy, round(max(case when choice = 'filter' then filter_s else direct_s end / least(filter_s, direct_s) - 1), 4) as max_regret from (select *, case when blocks * fb + fs * fe < segments * per_segment + hits * pe then 'filter' else 'segments' end as choice, case when filter_s < direct_s then 'filter' else 'segments' end as best from (select *, least(9, floor(hits * 10 / n))::int as pct_bucket from ({_PL}) where query_id // 6 % 6 <> 0) join (select pct_bucket, per_segment, per_element as pe from ({_FB})) using (pct_bucket), (select per_block as fb, per_element as fe from ({_FF})))",
 }
 
 # Streams and links.
@@ -307,34 +303,17 @@ def pct_class(pct):
 _CLASS = "case " + " ".join(f"when pct < {u} then '{n}'" for u, n in CLASSES) + " end"
 
 
-def workload(spark: SparkSession, sf: str, grid: str, var: str, n_queries: int = 60) -> DataFrame:
-    """query_id, hits, n of value ranges of growing width: query i asks for values up to a quantile spread over all classes."""
-    st = opened(spark, sf, grid)
-    qs = spark.range(1, n_queries + 1).select(F.col("id").alias("query_id"), (F.col("id") * F.col("id") / float((n_queries + 1) ** 2)).alias("q"))
-    edges = st.cells.agg(F.percentile(var, F.array(*[F.lit(i * i / (n_queries + 1) ** 2) for i in range(1, n_queries + 1)])).alias("e"))
-    at = qs.join(F.broadcast(edges)).select("query_id", F.get("e", F.col("query_id").cast("int") - 1).alias("hi"))
-    ends = sorted((r.hi, r.query_id) for r in at.collect())  # one row per query of the workload
-    first = F.lit(len(ends))
-    for i in range(len(ends) - 1, -1, -1):
-        first = F.when(F.col(var) <= F.lit(ends[i][0]), F.lit(i)).otherwise(first)
-    hist = st.cells.where(F.col(var).isNotNull()).groupBy(first.alias("i")).agg(F.count("*").alias("c"))
-    order = spark.createDataFrame([(i, q) for i, (_, q) in enumerate(ends)], "i int, query_id long")
-    upto = F.sum("c").over(W.orderBy("i"))  # a row per query
-    full = order.join(hist, "i", "left").withColumn("c", F.coalesce("c", F.lit(0)))
-    return full.select("query_id", upto.alias("hits"), F.lit(st.grid.size).alias("n"))
-
-
 def _classed(w: DataFrame) -> DataFrame:
     return w.withColumn("class", pct_class(F.col("hits") * 100 / F.col("n")))
 
 
-def wl_counts(grid: str, var: str):
-    return lambda s, d: _classed(workload(s, d, grid, var)).groupBy("class").agg(F.count("*").alias("queries"), F.sum("hits").cast("long").alias("hits"))
+def wl_counts(grid: str):
+    return lambda s, d: _classed(request_log(s, d, grid)).groupBy("class").agg(F.count("*").alias("queries"), F.sum("hits").cast("long").alias("hits"))
 
 
 def wl_whole_vs_subset(spark: SparkSession, sf: str) -> DataFrame:
     """Bytes and modelled seconds of whole-file transfer and of subsetting per class and link, 2 streams, and the speed-up."""
-    w = _classed(workload(spark, sf, "rows_long", "l_extendedprice"))
+    w = _classed(request_log(spark, sf))
     j = w.join(F.broadcast(transfer.links(spark)))  # three links
     k = F.lit(2.0)
     scale = F.lit(1000.0)  # bytes of a file a thousand times as large; 5 s of query processing
@@ -344,23 +323,19 @@ def wl_whole_vs_subset(spark: SparkSession, sf: str) -> DataFrame:
     return j.groupBy("link", "class").agg(F.round(F.min("speedup"), 4).alias("least"), F.round(F.max("speedup"), 4).alias("most"), F.sum(F.col("hits") * 8).cast("long").alias("subset_bytes"), F.sum(F.col("n") * 8).cast("long").alias("whole_bytes"))
 
 
-def _wl_sql(src: str, var: str, n: int = 60) -> str:
-    qs = ", ".join(str(i * i / (n + 1) ** 2) for i in range(1, n + 1))
-    return f"select query_id, count(*) filter (v <= hi) as hits, any_value(total) as n from (select {var} as v from {src}), (select unnest(range(1, {n + 1})) as query_id, unnest(quantile_cont({var}, [{qs}])) as hi, count(*) as total from {src}) group by 1"
-
-
-_W1 = f"select *, {_CLASS} as class from (select *, hits * 100 / n as pct from ({_wl_sql('lineitem', 'l_extendedprice')}))"
-_MX = "(select e::double as x from (select unnest(embedding) as e from embeddings))"
+_CLASSED = lambda grid: f"select *, {_CLASS} as class from (select *, hits * 100 / n as pct from ({log_sql(grid, BL)}))"
 _LT = lambda b: f"(rtt / 1000 + {b} / (mbit * 1e6 / 8 * {transfer.USABLE} * {_SHARE.format(k=2)}))"
 QUERIES |= {
     "whole_file_bytes": lambda s, d: transfer.whole_file_bytes(opened(s, d, "rows_mid").cells, "l_extendedprice"),
-    "wl_class_counts": wl_counts("rows_long", "l_extendedprice"), "wl_class_counts_matrix": wl_counts("matrix", "embedding"), "wl_whole_vs_subset_bytes": wl_whole_vs_subset,
+    "wl_class_counts": wl_counts("rows_mid"), "wl_class_counts_matrix": wl_counts("matrix"), "wl_whole_vs_subset_bytes": wl_whole_vs_subset,
+    "wl_request_counters": lambda s, d: request_log(s, d), "wl_request_counters_long": lambda s, d: request_log(s, d, "rows_long"), "wl_request_counters_matrix": lambda s, d: request_log(s, d, "matrix"),
 }
 ORACLES |= {
     "whole_file_bytes": "select 'l_extendedprice' as variable, count(*) * 8 as bytes from lineitem",
-    "wl_class_counts": f"select class, count(*) as queries, sum(hits)::bigint as hits from ({_W1}) group by 1",
-    "wl_class_counts_matrix": f"select class, count(*) as queries, sum(hits)::bigint as hits from (select *, {_CLASS} as class from (select *, hits * 100 / n as pct from ({_wl_sql(_MX, 'x')}))) group by 1",
-    "wl_whole_vs_subset_bytes": f"select link, class, round(min(s), 4) as least, round(max(s), 4) as most, sum(hits * 8)::bigint as subset_bytes, sum(n * 8)::bigint as whole_bytes from (select *, ({_LT('n * 8 * 1000.0')} + n * 8 * 1000.0 / 5e8) / ({_LT('hits * 8 * 1000.0')} + hits * 8 * 1000.0 / 2.5e8 + 5) as s from ({_W1}), (select * from (values {', '.join(f'({chr(39)}{a}{chr(39)}, {b}::double, {c}::double)' for a, b, c in transfer.LINKS)}) as t(link, mbit, rtt))) group by 1, 2",
+    "wl_class_counts": f"select class, count(*) as queries, sum(hits)::bigint as hits from ({_CLASSED('rows_mid')}) group by 1",
+    "wl_class_counts_matrix": f"select class, count(*) as queries, sum(hits)::bigint as hits from ({_CLASSED('matrix')}) group by 1",
+    "wl_request_counters": log_sql("rows_mid", BL), "wl_request_counters_long": log_sql("rows_long", BL), "wl_request_counters_matrix": log_sql("matrix", BL),
+    "wl_whole_vs_subset_bytes": f"select link, class, round(min(s), 4) as least, round(max(s), 4) as most, sum(hits * 8)::bigint as subset_bytes, sum(n * 8)::bigint as whole_bytes from (select *, ({_LT('n * 8 * 1000.0')} + n * 8 * 1000.0 / 5e8) / ({_LT('hits * 8 * 1000.0')} + hits * 8 * 1000.0 / 2.5e8 + 5) as s from ({_CLASSED('rows_mid')}), (select * from (values {', '.join(f'({chr(39)}{a}{chr(39)}, {b}::double, {c}::double)' for a, b, c in transfer.LINKS)}) as t(link, mbit, rtt))) group by 1, 2",
 }
 
 
@@ -375,9 +350,9 @@ def region_difference(spark: SparkSession, sf: str) -> DataFrame:
 def frame_subset(spark: SparkSession, sf: str) -> DataFrame:
     """Frames of 100 events whose largest value exceeds the 99 % quantile."""
     e = opened(spark, sf, "series").cells
-    cut = e.agg(F.percentile("value", F.lit(0.99)).alias("cut"))
+    at = ranked_values(e, "value", [99], 100)[0]
     frames = e.groupBy(F.floor(F.col("pos") / 100).alias("frame")).agg(F.count("*").alias("n"), F.max("value").alias("peak"))
-    return frames.join(F.broadcast(cut)).where("peak > cut").select("frame", "n", "peak")
+    return frames.where(F.col("peak") > at).select("frame", "n", "peak")
 
 
 # Worked examples on literal data.
@@ -420,7 +395,7 @@ _SETQ = f"(select unnest([{', '.join(map(str, _SET))}])::bigint as pos)"
 _EIGHT = f"(select v, i - 1 as i from (select unnest([{', '.join(map(str, _VALUES))}]) as v, unnest(range(1, 9)) as i))"
 ORACLES |= {
     "region_difference": f"select a.size, a.nation, first, second, second - first as difference from (select size, nation, sum(avg_price::decimal(18,4))::double / count(*) as first from ({CUBE_SQL}) where month < 12 and avg_price is not null group by 1, 2) a join (select size, nation, sum(avg_price::decimal(18,4))::double / count(*) as second from ({CUBE_SQL}) where month between 12 and 23 and avg_price is not null group by 1, 2) b on a.size = b.size and a.nation = b.nation",
-    "frame_subset": "select event_id // 100 as frame, count(*) as n, max(value) as peak from events group by 1 having max(value) > (select quantile_cont(value, 0.99) from events)",
+    "frame_subset": "select event_id // 100 as frame, count(*) as n, max(value) as peak from events group by 1 having max(value) > (select min(value) filter (upto * 100 >= 99 * total) from (select value, sum(count(*)) over (order by value) as upto, sum(count(*)) over () as total from events group by 1))",
     "fixture_bitmap_levels": f"select 0 as level, v - 1 as bin_id, i::int as bit from {_EIGHT} union all select 1, (v - 1) // 2, i::int from {_EIGHT}",
     "fixture_segments": f"select min(pos) as start, count(*) as len from (select pos, pos - row_number() over (order by pos) as g from {_SETQ}) group by g",
     "fixture_split": f"select (pos >= 16)::int as stream_id, count(*) as hits from {_SETQ} group by 1",

@@ -13,7 +13,7 @@ from pyspark.sql import functions as F
 
 from gridsubset import access, cost, descriptors, service, transfer
 from gridsubset.bench import measures
-from gridsubset.bench.model_queries import _PL, _POINT, planted
+from gridsubset.bench.model_queries import _PL, _POINT, TRAINING, modelled
 from gridsubset.bench.subset_queries import BL, MID, SERIES, _series_low
 from gridsubset.index import codec
 from gridsubset.index.evaluate import evaluate
@@ -173,11 +173,11 @@ ORACLES |= {
 }
 
 
-# Measures over a planted log of five methods.
+# Measures over the log of the mixed requests, five methods: counts come from the index; seconds are modelled, and what they give is named so.
 
 
 def log(spark: SparkSession, sf: str) -> DataFrame:
-    p = planted(spark, sf).where("query_id % 6 <> 0 and hits > 0")
+    p = modelled(spark, sf).where(f"not ({TRAINING})")
     est = F.when(F.col("blocks") * 105 + F.col("fs") * 0.002 < F.col("segments") * 5 + F.col("hits") * 0.01, "filter").otherwise("segments")
     p = p.withColumn("choice", est)
     read = {"segments": F.col("direct_s"), "filter": F.col("filter_s"), "points": cost.point_cost(F.col("hits")), "whole": F.col("blocks") * 105.0, "hybrid": F.when(est == "filter", F.col("filter_s")).otherwise(F.col("direct_s"))}
@@ -192,7 +192,7 @@ def _rounded(df: DataFrame, places: int = 4) -> DataFrame:
 
 _LOG = f"""select query_id, hits, n, segments, blocks, choice, query_id % 4 + 1 as streams, method, case method when 'segments' then direct_s when 'filter' then filter_s when 'points' then {_POINT('hits')} when 'whole' then blocks * 105.0::double else case when choice = 'filter' then filter_s else direct_s end end as read_s,
   case when method = 'whole' then n else hits end * 8 / 2.5e7 * 100 as send_s, case when method = 'whole' then 0.0 else 0.5 end::double as index_s
-  from (select *, case when blocks * 105 + fs * 0.002::double < segments * 5 + hits * 0.01::double then 'filter' else 'segments' end as choice from ({_PL}) where query_id % 6 <> 0 and hits > 0), (select unnest(['segments', 'filter', 'points', 'whole', 'hybrid']) as method)"""
+  from (select *, case when blocks * 105 + fs * 0.002::double < segments * 5 + hits * 0.01::double then 'filter' else 'segments' end as choice from ({_PL}) where query_id // 6 % 6 <> 0), (select unnest(['segments', 'filter', 'points', 'whole', 'hybrid']) as method)"""
 _CL = "case when hits * 100 / n < 1 then '<1' when hits * 100 / n < 10 then '1-10' when hits * 100 / n < 25 then '10-25' when hits * 100 / n < 50 then '25-50' when hits * 100 / n < 75 then '50-75' else '>75' end"
 _CH = f"(select h.*, best_s, best from (select * from ({_LOG}) where method = 'hybrid') h join (select query_id, min(read_s) as best_s, arg_min(method, read_s) as best from ({_LOG}) where method in ('segments', 'filter') group by 1) using (query_id))"
 _T = "index_s + read_s + send_s"

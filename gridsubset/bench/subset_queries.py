@@ -86,7 +86,7 @@ def subset_sql_text(spark: SparkSession, sf: str) -> DataFrame:
 
 
 def subset_request_uri(spark: SparkSession, sf: str) -> DataFrame:
-    uri = "grid://server:2811/data/rows_mid?kind=retrieve&sql=SELECT+pos%2C+l_tax+FROM+rows_mid+WHERE+l_tax+%3E%3D+0.07+AND+l_quantity+%3C+5&dest=/out"
+    uri = "grid://server/data/rows_mid?kind=retrieve&sql=SELECT+pos%2C+l_tax+FROM+rows_mid+WHERE+l_tax+%3E%3D+0.07+AND+l_quantity+%3C+5&dest=/out"
     return service.retrieve(uri, lambda path: opened(spark, sf, path.rsplit("/", 1)[-1]))
 
 
@@ -230,7 +230,7 @@ ORACLES |= {
     "index_runs": f"select bin_id::bigint as bin_id, count(*) as runs, sum(n)::bigint as ones from (select bin_id, block_id, pos - rn as g, count(*) as n from (select *, row_number() over (partition by bin_id, block_id order by pos) as rn from ({_RUNS})) group by 1, 2, 3) group by 1",
     "index_rle_size": f"select bin_id::bigint as bin_id, count(*) * 4 as run_bytes from (select bin_id, block_id, pos - rn as g from (select *, row_number() over (partition by bin_id, block_id order by pos) as rn from ({_RUNS})) group by 1, 2, 3) group by 1",
     "index_dense_size": f"select 'value' as variable, 0::bigint as level, count(*) as vectors, sum(n)::bigint as ones, count(*) * 4096 as stored_bytes, sum(n)::bigint * 7 as plain_bits, sum(n)::bigint * 8 as data_bytes from (select {_CASE}, pos // {BL}, count(*) as n from ({SERIES}) group by 1, 2)",
-    "index_dim_bits": "select pos from (select unnest(range(60000)) as pos) where pos % 25 between 3 and 5 or pos % 25 = 20",
+    "index_dim_bits": f"select pos from ({CUBE_SQL}) where nation between 3 and 5 or nation = 20",
     "index_coord_ids": "select min(pos) as lo, max(pos) as hi from (select pos, pos - row_number() over (order by pos) as g from (select o_orderkey as pos from orders where o_orderdate < '1996-02-01')) group by g",
     "index_block_catalog": f"select pos // {BL} as block_id, min(month) as month_lo, max(month) as month_hi, min(size) as size_lo, max(size) as size_hi, min(nation) as nation_lo, max(nation) as nation_hi, count(*) as n, min(avg_price) as vmin, max(avg_price) as vmax from (select pos, month, size, nation, avg_price from ({CUBE_SQL})) group by 1",
     "index_block_touched": f"select pos // {BL} as block_id, count(*) as n_ones from {LONG} where l_extendedprice <= 5000 group by 1",

@@ -32,3 +32,17 @@ def prefix_sums(df: DataFrame, key: str, value: str, group: int = 4096, name: st
     outer = sums.select("__g", F.coalesce(F.sum("__s").over(W.orderBy("__g").rowsBetween(W.unboundedPreceding, -1)), F.lit(0)).alias("__b"))
     inner = W.partitionBy("__g").orderBy(key).rowsBetween(W.unboundedPreceding, -1)
     return g.join(outer, "__g").withColumn(name, F.col("__b") + F.coalesce(F.sum(value).over(inner), F.lit(0))).drop("__g", "__b")
+
+
+def ranked_values(df: DataFrame, column: str, parts: list[int], whole: int) -> list[float]:
+    """For every p of ``parts`` the least value that at least p / whole of the non-null rows do not exceed, exactly.
+
+    Equal values are counted first; the counts are summed by ranges of values, so no task holds all of them. One value per part comes back.
+    """
+    counts = cut(df.where(F.col(column).isNotNull() & ~F.isnan(column)).groupBy(F.col(column).cast("double").alias("v")).agg(F.count("*").alias("c")))
+    lo, hi, n = counts.agg(F.min("v"), F.max("v"), F.sum("c")).first()
+    if n is None:
+        return []
+    upto = prefix_sums(counts, "v", "c", max((hi - lo) / 1024, 1e-9)).withColumn("upto", F.col("before") + F.col("c"))
+    first = [F.min(F.when(F.col("upto") * whole >= F.lit(p).cast("long") * F.lit(n), F.col("v"))).alias(f"q{i}") for i, p in enumerate(parts)]
+    return [float(v) for at in range(0, len(first), 256) for v in upto.agg(*first[at : at + 256]).first()]
