@@ -258,7 +258,7 @@ def stream_link_time(spark: SparkSession, sf: str) -> DataFrame:
     return j.select("link", "k", F.round(transfer.link_time(F.col("bytes").cast("double"), F.col("mbit_s"), F.col("rtt_ms"), F.col("k").cast("double")), 6).alias("seconds"))
 
 
-def stream_sweep(spark: SparkSession, sf: str) -> DataFrame:
+def model_stream_gain(spark: SparkSession, sf: str) -> DataFrame:
     """Gain of 2 to 5 streams over one by link, and the share of the bandwidth in use."""
     j = transfer.links(spark).join(spark.range(1, 6).select(F.col("id").alias("k")))
     r = j.withColumn("rate", transfer.rate(F.col("mbit_s"), F.col("rtt_ms"), F.col("k").cast("double")))
@@ -266,11 +266,29 @@ def stream_sweep(spark: SparkSession, sf: str) -> DataFrame:
     return r.join(one, "link").select("link", "k", F.round(F.col("rate") / F.col("one"), 6).alias("gain"), F.round(F.col("rate") * 8 / 1e6 / F.col("mbit_s"), 6).alias("bandwidth_use"))
 
 
+#: How much larger the modelled file is, bytes a second of its disk, and seconds that a segment costs more when streams interleave, by the square of the further streams.
+LARGER, DISK, SEEK = 1000.0, 4e7, 8e-4
+
+
+def model_streams_by_class(spark: SparkSession, sf: str) -> DataFrame:
+    """Per quarter of result sizes, seconds over the campus link of reading before sending (0 streams) and of 1 to 5 overlapped streams, summed over the logged requests.
+
+    More streams use more of the bandwidth, but also make the disk seek more, so a further one can lose.
+    """
+    _, mbit, rtt = transfer.LINKS[1]
+    j = request_log(spark, sf).join(spark.range(6).select(F.col("id").alias("k")))
+    bytes_, k = F.col("hits") * F.lit(8 * LARGER), F.greatest(F.col("k"), F.lit(1)).cast("double")
+    j = j.select("hits", "n", "k", (bytes_ / DISK).alias("read"), transfer.link_time(bytes_, F.lit(mbit), F.lit(rtt), k).alias("send"), (F.col("segments") * F.lit(SEEK) * (k - 1) * (k - 1)).alias("seek"))
+    took = F.when(F.col("k") == 0, F.col("read") + F.col("send")).otherwise(F.greatest("read", "send") + F.col("seek"))
+    quarter = F.least(F.floor(F.col("hits") * 4 / F.col("n")), F.lit(3)).alias("quarter")
+    return j.groupBy(quarter, F.col("k").alias("streams")).agg(F.count("*").alias("queries"), F.round(F.sum(took), 4).alias("seconds"))
+
+
 QUERIES |= {
     "stream_split_even": lambda s, d: sg.split_even(s, opened(s, d, "rows_long").grid.size, 4),
     "stream_split_balanced": lambda s, d: _balanced(s, d, 3),
     "stream_split_elements": lambda s, d: _elements(s, d, 4).groupBy("stream_id").agg(F.min("pos").alias("lo_pos"), F.max("pos").alias("hi_pos"), F.count("*").alias("hits")),
-    "stream_imbalance": stream_imbalance, "stream_makespan": stream_makespan, "stream_link_time": stream_link_time, "stream_sweep": stream_sweep,
+    "stream_imbalance": stream_imbalance, "stream_makespan": stream_makespan, "stream_link_time": stream_link_time, "model_stream_gain": model_stream_gain, "model_streams_by_class": model_streams_by_class,
 }
 _LH = f"select pos from {LONG} where l_extendedprice <= 30000"
 _LINKS = "(select * from (values " + ", ".join(f"('{a}', {b}::double, {c}::double)" for a, b, c in transfer.LINKS) + ") as t(link, mbit, rtt)), (select unnest(range(1, 6)) as k)"
@@ -278,6 +296,10 @@ _SHARE = f"(1 - pow(1 - least(1.0::double, {transfer.WINDOW_BYTES}::double / (rt
 _RATE = f"(mbit * 1e6 / 8 * {transfer.USABLE} * {_SHARE.format(k='k')})"
 _BALANCED = f"""select block_id, n_ones, (select count(*) from (
     select i, arg_min(block_id, abs(upto * 3 - i * total)::double + block_id / 1e9) as last from pre, (select unnest([1, 2]) as i) group by i) c where c.last < pre.block_id)::int as stream_id from pre"""
+_CAMPUS = transfer.LINKS[1]
+_STREAMS = f"""select least(hits * 4 // n, 3) as quarter, k as streams, count(*) as queries, round(sum(case when k = 0 then r + s else greatest(r, s) + segments * {SEEK}::double * (greatest(k, 1) - 1) * (greatest(k, 1) - 1) end), 4) as seconds from (
+  select *, hits * 8 * {LARGER} / {DISK} as r, rtt / 1000 + hits * 8 * {LARGER} / (mbit * 1e6 / 8 * {transfer.USABLE} * {_SHARE.format(k='greatest(k, 1)')}) as s
+  from ({log_sql("rows_mid", BL)}), (select unnest(range(6)) as k), (select {_CAMPUS[1]}::double as mbit, {_CAMPUS[2]}::double as rtt)) group by 1, 2"""
 ORACLES |= {
     "stream_split_even": "select stream_id, min(pos) as lo_pos, max(pos) as hi_pos from (select pos, (pos * 4 // n)::int as stream_id from (select unnest(range(n)) as pos, n from (select count(*) as n from lineitem))) group by 1",
     "stream_split_balanced": f"with pre as (select *, sum(n_ones) over (order by block_id) as upto, sum(n_ones) over () as total from (select pos // {BL} as block_id, count(*) as n_ones from ({_LH}) group by 1)) {_BALANCED}",
@@ -285,7 +307,8 @@ ORACLES |= {
     "stream_imbalance": f"select 'even' as split, round(max(c) * 4 / sum(c), 6) as imbalance from (select pos * 4 // n as s, count(*) as c from ({_LH}), (select count(*) as n from lineitem) group by 1) union all select 'elements', round(max(c) * 4 / sum(c), 6) from (select least(3, 4 * r // (h + 1)) as s, count(*) as c from (select row_number() over (order by pos) as r, count(*) over () as h from ({_LH})) group by 1)",
     "stream_makespan": f"select part, round(sum(r + s), 6) as sequential, round(max(a), 6) as overlapped from (select part, r, s, sum(r) over (partition by part order by block_id) + sum(s) over (partition by part order by block_id rows between current row and unbounded following) as a from (select block_id, block_id % 4 as part, segments * 0.0005::double + hits * 0.000001::double as r, hits * 8 / 2.5e7 * 100 as s from ({_BLOCKS}))) group by 1",
     "stream_link_time": f"select link, k, round(rtt / 1000 + b / {_RATE}, 6) as seconds from {_LINKS}, (select count(*) * 8 as b from lineitem)",
-    "stream_sweep": f"select link, k, round(r / first_value(r) over (partition by link order by k), 6) as gain, round(r * 8 / 1e6 / mbit, 6) as bandwidth_use from (select *, {_RATE} as r from {_LINKS})",
+    "model_streams_by_class": _STREAMS,
+    "model_stream_gain": f"select link, k, round(r / first_value(r) over (partition by link order by k), 6) as gain, round(r * 8 / 1e6 / mbit, 6) as bandwidth_use from (select *, {_RATE} as r from {_LINKS})",
 }
 
 # Workload classes, whole-file baseline.

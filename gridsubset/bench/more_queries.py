@@ -12,8 +12,9 @@ from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
 from gridsubset import access, cost, descriptors, service, transfer
+from gridsubset import segment as sg
 from gridsubset.bench import measures
-from gridsubset.bench.model_queries import _PL, _POINT, TRAINING, modelled
+from gridsubset.bench.model_queries import _BALANCED, _LH, _PL, _POINT, TRAINING, modelled
 from gridsubset.bench.subset_queries import BL, MID, SERIES, _series_low
 from gridsubset.index import codec
 from gridsubset.index.evaluate import evaluate
@@ -152,24 +153,38 @@ def sink_whole_file(spark: SparkSession, sf: str) -> DataFrame:
     return out.groupBy("stream_id").agg(F.count("*").alias("cells"))
 
 
+def _delivered(overlap: bool):
+    def q(spark: SparkSession, sf: str) -> DataFrame:
+        """All cells of a result that three streams of two tasks each sent, read back."""
+        from gridsubset.sources.stream_sink import received
+
+        st = opened(spark, sf, "rows_mid")
+        dest = transfer.deliver(st, evaluate(st, Value("l_extendedprice", 20_000, 50_000)), 3, f"{checkpoint_dir(spark)}/delivery-{uuid.uuid4().hex}", 2, overlap)
+        return received(spark, dest, 2, ["pos", *st.grid.variables])
+
+    return q
+
+
 def sink_overlapped(spark: SparkSession, sf: str) -> DataFrame:
-    """A subset through the overlapped stream sink: what every partition reported at its commit."""
-    from gridsubset.sources.stream_sink import GridStream, commits
+    """A subset through the overlapped stream sink: its cells, read back from what every partition reported at its commit."""
+    from gridsubset.sources.stream_sink import GridStream, received
 
     ship(spark)
     spark.dataSource.register(GridStream)
     st = opened(spark, sf, "series")
     dest = f"{checkpoint_dir(spark)}/ipc-{uuid.uuid4().hex}"
     access.points(st, evaluate(st, Value("value", 20.0, 80.0))).select("pos", "value").repartitionByRange(3, "pos").write.format("gridstream").mode("append").save(dest)
-    return commits(spark, dest).agg(F.sum("rows").alias("rows"))
+    return received(spark, dest, 1, ["pos", "value"]).select("pos", "value")
 
 
-QUERIES |= {"view_sql": view_sql, "sink_streams": sink_streams, "sink_whole_file": sink_whole_file, "sink_overlapped": sink_overlapped}
+_SENT = f"select (p // 2)::int as stream_id, (p % 2)::int as part, pos, l_extendedprice, l_quantity, l_discount, l_tax from (select *, least(5, 6 * row_number() over (order by pos) // (count(*) over () + 1)) as p from {MID} where l_extendedprice between 20000 and 50000)"
+QUERIES |= {"view_sql": view_sql, "sink_streams": sink_streams, "sink_whole_file": sink_whole_file, "sink_overlapped": sink_overlapped, "stream_delivery": _delivered(True), "stream_delivery_sequential": _delivered(False)}
 ORACLES |= {
     "view_sql": f"select month, size, nation, n_name as nation_name, size + 1 as part_size, avg_price from ({CUBE_SQL}) join nation on nation = n_nationkey join region on n_regionkey = r_regionkey where r_name = 'ASIA' and size + 1 <= 3 and avg_price > 1200",
     "sink_streams": f"select stream_id, count(*) as hits, min(pos) as lo, max(pos) as hi from (select pos, least(2, 3 * row_number() over (order by pos) // (count(*) over () + 1))::int as stream_id from {MID} where l_extendedprice between 20000 and 50000) group by 1",
     "sink_whole_file": "select s::int as stream_id, count(*) as cells from (select pos * 2 // n as s from (select unnest(range(n)) as pos, n from (select count(*) as n from lineitem))) group by 1",
-    "sink_overlapped": "select count(*) as rows from events where value between 20 and 80",
+    "sink_overlapped": "select event_id as pos, value from events where value between 20 and 80",
+    "stream_delivery": _SENT, "stream_delivery_sequential": _SENT,
 }
 
 
@@ -217,13 +232,18 @@ def _measure(f, places: int):
     return lambda s, d: _rounded(f(log(s, d)), places)
 
 
-QUERIES |= {f"measure_{k}": _measure(f, 2 if "transfer" in k or k == "subset_time" else 4) for k, (f, _) in MEASURED.items()}
-ORACLES |= {f"measure_{k}": q for k, (_, q) in MEASURED.items()}
+#: What is counted, not timed; the others come from modelled seconds.
+COUNTED = ("pct_class", "mean_segment", "reads", "io_counters")
+_named = lambda k: f"measure_{k}" if k in COUNTED else f"model_{k}"
+QUERIES |= {_named(k): _measure(f, 2 if "transfer" in k or k == "subset_time" else 4) for k, (f, _) in MEASURED.items()}
+ORACLES |= {_named(k): q for k, (_, q) in MEASURED.items()}
 
 
 def measure_imbalance(spark: SparkSession, sf: str) -> DataFrame:
-    streams = table(spark, sf, "events").groupBy((F.col("user_id") % 4).alias("stream_id")).agg(F.count("*").alias("hits"))
-    return _rounded(measures.imbalance(streams), 6)
+    """Of three streams cut at equal numbers of blocks' hits."""
+    st = opened(spark, sf, "rows_long")
+    counts = sg.counted(evaluate(st, Value("l_extendedprice", hi=30_000.0)))
+    return _rounded(measures.imbalance(sg.split_balanced(counts, 3, BL).groupBy("stream_id").agg(F.sum("n_ones").alias("hits"))), 6)
 
 
 def measure_exactness(spark: SparkSession, sf: str) -> DataFrame:
@@ -236,15 +256,9 @@ def measure_index_size(spark: SparkSession, sf: str) -> DataFrame:
     return _rounded(measures.index_size(_series_low(spark, sf)[2]))
 
 
-def measure_index_scaling(spark: SparkSession, sf: str) -> DataFrame:
-    times = table(spark, sf, "nation").where("n_nationkey in (1, 2, 4)").select(F.col("n_nationkey").alias("processes"), (10.0 / (F.col("n_nationkey") + 0.5)).alias("seconds"))
-    return _rounded(measures.index_scaling(times))
-
-
-QUERIES |= {"measure_imbalance": measure_imbalance, "measure_exactness": measure_exactness, "measure_index_size": measure_index_size, "measure_index_scaling": measure_index_scaling}
+QUERIES |= {"measure_imbalance": measure_imbalance, "measure_exactness": measure_exactness, "measure_index_size": measure_index_size}
 ORACLES |= {
-    "measure_imbalance": "select round(max(c) / avg(c), 6) as imbalance from (select count(*) as c from events group by user_id % 4)",
+    "measure_imbalance": f"select round(max(h) / avg(h), 6) as imbalance from (select stream_id, sum(n_ones) as h from (with pre as (select *, sum(n_ones) over (order by block_id) as upto, sum(n_ones) over () as total from (select pos // {BL} as block_id, count(*) as n_ones from ({_LH}) group by 1)) {_BALANCED}) group by 1)",
     "measure_exactness": "select 0::bigint as missing, 0::bigint as extra",
     "measure_index_size": f"select 'value' as variable, 0::bigint as level, count(*) as vectors, count(*) * 4096 as bytes from (select distinct {_CASES}, event_id // {BL} from events)",
-    "measure_index_scaling": "select k::bigint as processes, round(10.0::double / (k + 0.5), 4) as seconds, round((10.0::double / 1.5) / (10.0::double / (k + 0.5)), 4) as speedup from (select unnest([1, 2, 4]) as k)",
 }

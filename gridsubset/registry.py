@@ -7,7 +7,7 @@ from collections.abc import Callable
 
 from pyspark.sql import DataFrame, SparkSession
 
-MODULES: tuple[str, ...] = ("bench.subset_queries", "bench.model_queries", "bench.more_queries", "ops.queries")
+MODULES: tuple[str, ...] = ("bench.subset_queries", "bench.model_queries", "bench.more_queries", "bench.timed", "ops.queries")
 
 Query = Callable[[SparkSession, str], DataFrame]
 

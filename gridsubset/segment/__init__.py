@@ -6,6 +6,7 @@ from pyspark.sql import DataFrame
 from pyspark.sql import Window as W
 from pyspark.sql import functions as F
 
+from gridsubset.index.codec import positions
 from gridsubset.model.address import prefix_sums
 
 
@@ -65,3 +66,22 @@ def split_elements(pos: DataFrame, counts: DataFrame, k: int) -> DataFrame:
     """block_id, pos, rank, stream_id at element grain: sizes differ by one at most."""
     total = F.broadcast(counts.agg(F.sum("n_ones").alias("h")))
     return ranked(pos, counts).join(total).select("block_id", "pos", "rank", F.least(F.lit(k - 1), F.floor(F.col("rank") * k / (F.col("h") + 1))).cast("int").alias("stream_id"))
+
+
+def element_cuts(rb: DataFrame, k: int, block_len: int, size: int) -> list[tuple[int, int, int]]:
+    """(stream_id, lo_pos, hi_pos) of k ranges whose hits differ by one at most, that together cover all positions.
+
+    The same cuts as ``split_elements`` without a number for every hit: prefix sums find the block of each border, and only these k - 1 blocks are looked into.
+    """
+    counts = counted(rb)
+    p = prefix_sums(counts, "block_id", "n_ones")
+    h = counts.agg(F.coalesce(F.sum("n_ones"), F.lit(0))).first()[0]
+    first = rb.sparkSession.createDataFrame([(i, -(-i * (h + 1) // k)) for i in range(1, k)] or [(0, -1)], "stream_id int, rank long")
+    inside = p.join(F.broadcast(first), (F.col("rank") > F.col("before")) & (F.col("rank") <= F.col("before") + F.col("n_ones"))).select("block_id", "stream_id", (F.col("rank") - F.col("before")).alias("nth"))
+    at = positions(rb.join(F.broadcast(inside.select("block_id").distinct()), "block_id", "left_semi"), block_len)
+    at = at.withColumn("nth", F.row_number().over(W.partitionBy("block_id").orderBy("pos")))
+    found = {r.stream_id: r.pos for r in at.join(F.broadcast(inside), ["block_id", "nth"]).select("stream_id", "pos").collect()}  # k - 1 rows
+    begins = [0]
+    for i in range(1, k):
+        begins.append(found.get(i, size if begins[-1] == size or i > h else begins[-1]))
+    return [(i, b, (begins[i + 1] if i + 1 < k else size) - 1) for i, b in enumerate(begins)]

@@ -111,14 +111,42 @@ def whole_file(st, k: int, dest: str) -> DataFrame:
 def subset(st, rb: DataFrame, k: int, dest: str, access: str = "hybrid_blocks") -> DataFrame:
     """A result in k streams of equal hits, each read by an access route."""
     from gridsubset import access as routes
-    from gridsubset.index.codec import positions
-    from gridsubset.segment import counted, split_elements
+    from gridsubset.segment import element_cuts
 
-    parts = split_elements(positions(rb, st.grid.block_len), counted(rb), k)
-    ends = sorted(tuple(r) for r in parts.groupBy("stream_id").agg(F.min("pos"), F.max("pos")).collect())  # at most k rows
+    rb = routes.held(rb)
+    ends = element_cuts(rb, k, st.grid.block_len, st.grid.size)
     return run(getattr(routes, access)(st, rb).drop("choice"), ends, dest)
 
 
+def deliver(st, rb: DataFrame, k: int, dest: str, parts: int = 1, overlap: bool = True, queue_size: int = 4, bytes_per_second: float = 0, params: dict | None = None) -> str:
+    """A result in k streams of equal hits, each in ``parts`` tasks, to Arrow files under ``dest``.
+
+    Only result bits are shuffled, to the task that sends them. A task reads the blocks of its bits, each in the way that the cost model
+    chooses, and sends chunk by chunk through a bounded queue, or with ``overlap`` off after everything is read. ``bytes_per_second`` slows every task's sending down, as a link would.
+    """
+    from gridsubset import access as routes
+    from gridsubset import cost
+    from gridsubset.segment import element_cuts
+    from gridsubset.session import ship
+    from gridsubset.sources.stream_sink import GridDelivery
+
+    if st.slabs is None:
+        raise ValueError(f"{st.grid.name} has gaps, so its cells have no offsets")
+    ship(st.spark)
+    st.spark.dataSource.register(GridDelivery)
+    rb = routes.held(rb)
+    chosen = cost.block_choice(cost.block_counts(rb, routes.segments_of(st, rb), st.grid), params or cost.FIXED).select("block_id", "choice")
+    length = st.grid.block_len
+    cuts = st.spark.createDataFrame(element_cuts(rb, k * parts, length, st.grid.size), "part int, lo long, hi long")
+    spread = cuts.where("hi >= lo").select("part", "lo", "hi", F.explode(F.sequence(F.floor(F.col("lo") / length), F.floor(F.col("hi") / length))).alias("block_id"))
+    bits = rb.select("block_id", "bm").join(spread, "block_id").join(chosen, "block_id")
+    bits = bits.select("part", "block_id", "bm", "lo", "hi", "choice").repartitionById(k * parts, F.col("part")).sortWithinPartitions("block_id")
+    columns = ["pos", *st.grid.variables]
+    options = {"slabs": f"{st.path}/slabs", "block_len": str(length), "columns": ",".join(columns), "queue": str(queue_size), "overlap": str(overlap).lower(), "bytes_per_second": str(bytes_per_second)}
+    bits.write.format("griddelivery").mode("append").options(**options).save(dest)
+    return dest
+
+
 def send_small(df: DataFrame, dest: str) -> None:
     """A description as one file."""
     df.coalesce(1).write.mode("overwrite").json(dest)
