@@ -56,17 +56,19 @@ def segments_of(st, rb: DataFrame) -> DataFrame:
     return run_rows(rb, st.grid.block_len)
 
 
-def segments(st, segs: DataFrame, blocks: int | None = None) -> DataFrame:
-    """One read per segment (block_id, start, len): slabs are cut out of the blocks at their offsets; ``blocks`` bounds the number of blocks, where known.
+def segments(st, segs: DataFrame, known: Extent | None = None) -> DataFrame:
+    """One read per segment (block_id, start, len): slabs are cut out of the blocks at their offsets; ``known`` bounds the blocks, where it is.
 
     Grids with gaps have no offsets: few ranges are pushed to the files, many are joined per block.
     """
     s = held(segs.select("block_id", "start", "len"))
     if st.slabs is None:
         return _segments_of_gaps(st, s)
-    lo, hi, n = s.agg(F.min("block_id"), F.max("block_id"), F.count_distinct("block_id") if blocks is None else F.lit(blocks)).first()
+    if known is None:
+        lo, hi, n = s.agg(F.min("block_id"), F.max("block_id"), F.count_distinct("block_id")).first()
+        known = Extent(0, -1, 0, 0) if lo is None else Extent(lo, hi, n, 0)
     per = s.groupBy("block_id").agg(F.collect_list(F.struct("start", "len")).alias("segs"))  # at most half a block's cells
-    j = st.slabs_near(0 if lo is None else lo, -1 if hi is None else hi).join(F.broadcast(per) if n <= MOST_BROADCAST else per, "block_id")
+    j = st.slabs_near(known.lo, known.hi).join(F.broadcast(per) if known.blocks <= MOST_BROADCAST else per, "block_id")
     first = F.col("block_id") * st.grid.block_len
     cut_out = F.flatten(F.transform("segs", lambda x: F.slice("cells", (x["start"] - first + 1).cast("int"), x["len"].cast("int"))))
     names = [c for c in st.cells.columns if c != "block_id"]
@@ -107,10 +109,10 @@ def filter_all(st, rb: DataFrame) -> DataFrame:
     return _tested(st, st.cells, F.broadcast(rb) if extent(rb).blocks <= MOST_BROADCAST else rb)
 
 
-def filter_blocks(st, rb: DataFrame) -> DataFrame:
+def filter_blocks(st, rb: DataFrame, known: Extent | None = None) -> DataFrame:
     """Block after block: the cells of the result's block range and the bits meet by block."""
     rb = held(rb)
-    e = extent(rb)
+    e = known or extent(rb)
     return _tested(st, st.near(e.lo, e.hi), F.broadcast(rb) if e.blocks <= MOST_BROADCAST else rb.hint("shuffle_hash"))
 
 
@@ -135,9 +137,10 @@ def hybrid(st, rb: DataFrame, params: dict = cost.FIXED) -> tuple[str, DataFrame
     """(choice, cells): segments or filtering for the whole query, by the model; the driver reads one row of counts."""
     rb = held(rb)
     segs = held(segments_of(st, rb))
-    c = cost.query_counts(rb, segs, st.grid.block_len).first()
+    c = cost.query_counts(rb, segs, st.grid.block_len).join(rb.agg(F.min("block_id").alias("lo"), F.max("block_id").alias("hi"))).first()
+    e = Extent(0, -1, 0, 0) if c.lo is None else Extent(c.lo, c.hi, c.blocks, c.hits)
     choice = "filter" if cost.filter_value(c.blocks, c.fs, params) < cost.segment_value(c.segments, c.hits, params) else "segments"
-    return choice, filter_blocks(st, rb) if choice == "filter" else segments(st, segs, c.blocks)
+    return choice, filter_blocks(st, rb, e) if choice == "filter" else segments(st, segs, e)
 
 
 def hybrid_blocks(st, rb: DataFrame, params: dict = cost.FIXED) -> DataFrame:
@@ -146,7 +149,7 @@ def hybrid_blocks(st, rb: DataFrame, params: dict = cost.FIXED) -> DataFrame:
     segs = held(segments_of(st, rb))
     e, chosen = extent(rb), held(cost.block_choice(cost.block_counts(rb, segs, st.grid), params))
     by = lambda c: chosen.where(F.col("choice") == c).select("block_id")
-    direct = segments(st, segs.join(by("segments"), "block_id", "left_semi"), e.blocks)
+    direct = segments(st, segs.join(by("segments"), "block_id", "left_semi"), e)
     own = rb.join(by("filter"), "block_id", "left_semi")
     filtered = _tested(st, st.near(e.lo, e.hi), F.broadcast(own) if e.blocks <= MOST_BROADCAST else own)
     return direct.withColumn("choice", F.lit("segments")).unionByName(filtered.withColumn("choice", F.lit("filter")))

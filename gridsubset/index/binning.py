@@ -55,6 +55,8 @@ class Bins:
                 if (lo < v or (lo_in and lo == v)) and (v < hi or (hi_in and v == hi)):
                     whole.append(i)
                 continue
+            if i and hi == self.lo(i) and not hi_in:
+                continue  # no value of this bin is below its edge
             low_fits = (lo < self.lo(i) or (lo_in and lo == self.lo(i))) and (i > 0 or lo == -math.inf or lo <= self.lo(0))
             last = i == self.count - 1
             high_fits = hi > self.hi(i) or (hi == self.hi(i) and (hi_in or not last))
