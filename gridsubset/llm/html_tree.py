@@ -4,7 +4,9 @@ Each page becomes a light tree; elements that cannot hold the article (scripts,
 and anything whose class, id or role names an advert, a menu, a notice or comments) are left out. Every
 remaining text block passes points to its parent, half of them to the grandparent, and a falling share to higher ancestors: one
 point, one per comma, and up to three for length. A container's points are discounted by its link density. The best container
-is kept, with siblings that score at least a fifth of it or are dense prose.
+is kept, with sibling containers that score at least a fifth of it or hold prose with hardly a link, and other siblings (paragraphs, headings, lists, tables) that
+are not mostly links. Inside what is kept, lists and tables go as a whole where most of their text is links, and so do other blocks but paragraphs and headings.
+Every step is linear in the page.
 
 Text is decoded, white space in a block (``<br>`` included) becomes one space, blocks are joined by an empty line. Nothing is capped.
 
@@ -15,6 +17,7 @@ closed where HTML implies it; repeated rows each get a row; an empty table gives
 from __future__ import annotations
 
 import re
+from collections import Counter
 from collections.abc import Iterator
 from html.parser import HTMLParser
 
@@ -29,7 +32,10 @@ VOID = frozenset("area base br col embed hr img input link meta param source tra
 BLOCK = frozenset("address article aside blockquote body caption dd details div dl dt fieldset figcaption figure footer form h1 h2 h3 h4 h5 h6 header hr html li main menu nav ol p pre section summary table tbody td tfoot th thead title tr ul".split())
 GONE = frozenset("script style noscript nav footer aside form button select option textarea iframe svg canvas template dialog head object menu input label fieldset".split())
 CONTAINER = frozenset("article body blockquote dd div main section td html figure details".split())
-HEADING = frozenset("h1 h2 h3".split())
+HEADING = frozenset("h1 h2 h3 h4 h5 h6".split())
+LISTED = frozenset("ul ol dl table".split())
+#: Link density from which a list or block counts as links, that up to which a sibling container counts as prose, and the least prose.
+LINKED, DENSE, PROSE = 0.5, 0.1, 80
 CLOSES = {"li": {"li"}, "dt": {"dt", "dd"}, "dd": {"dt", "dd"}, "tr": {"tr", "td", "th"}, "td": {"td", "th"}, "th": {"td", "th"}, "option": {"option"}}
 #: Words that name what is no article, as a whole part of a class, id or role.
 UNWANTED = frozenset(
@@ -41,12 +47,13 @@ PARTS = re.compile(r"[A-Z]?[a-z0-9]+|[A-Z]+")
 
 
 class Node:
-    __slots__ = ("tag", "parent", "kids", "gone", "points", "size", "links")
+    __slots__ = ("tag", "parent", "kids", "gone", "points", "size", "links", "kept", "listed")
 
     def __init__(self, tag: str, parent: Node | None, gone: bool = False):
         self.tag, self.parent, self.gone = tag, parent, gone
         self.kids: list[Node | str] = []
         self.points, self.size, self.links = 0.0, 0, 0
+        self.kept, self.listed = False, None
 
 
 def _unwanted(tag: str, attrs: list[tuple[str, str | None]], inside_article: bool) -> bool:
@@ -68,20 +75,28 @@ class Tree(HTMLParser):
     def __init__(self):
         super().__init__(convert_charrefs=True)
         self.root = self.at = Node("html", None)
-        self.articles = 0
+        self.nodes = [self.root]  # parents before children
+        self.open: Counter[str] = Counter()
 
     def _close(self, names: set[str] | frozenset[str], stop: frozenset[str] = frozenset()) -> None:
+        if not any(self.open[n] for n in names):
+            return
         node = self.at
         while node.parent is not None and node.tag not in stop:
             if node.tag in names:
                 while True:
-                    if self.at.tag == "article":
-                        self.articles -= 1
                     done, self.at = self.at, self.at.parent
+                    self.open[done.tag] -= 1
                     if done is node:
                         return
             node = node.parent
 
+    def _add(self, tag: str, gone: bool) -> Node:
+        node = Node(tag, self.at, gone)
+        self.at.kids.append(node)
+        self.nodes.append(node)
+        return node
+
     def handle_starttag(self, tag: str, attrs: list[tuple[str, str | None]]) -> None:
         if tag == "html":
             return
@@ -91,14 +106,13 @@ class Tree(HTMLParser):
             self._close({"head"})
         if tag in CLOSES:
             self._close(CLOSES[tag], frozenset({"ul", "ol", "dl", "table", "tbody", "select"}) if tag != "tr" else frozenset({"table"}))
-        node = Node(tag, self.at, _unwanted(tag, attrs, self.articles > 0))
-        self.at.kids.append(node)
+        node = self._add(tag, _unwanted(tag, attrs, self.open["article"] > 0))
         if tag not in VOID:
             self.at = node
-            self.articles += tag == "article"
+            self.open[tag] += 1
 
     def handle_startendtag(self, tag: str, attrs: list[tuple[str, str | None]]) -> None:
-        self.at.kids.append(Node(tag, self.at))
+        self._add(tag, False)
 
     def handle_endtag(self, tag: str) -> None:
         if tag not in VOID and tag != "html":
@@ -143,46 +157,55 @@ def blocks(top: Node) -> list[tuple[Node, str, int]]:
     return out
 
 
+def _stays(sib: Node, worth: float, best: float) -> bool:
+    """Whether a sibling of the best container belongs to the article."""
+    if sib.gone or not sib.size:
+        return False
+    density = sib.links / sib.size
+    if sib.tag in CONTAINER:
+        return worth >= 0.2 * best or (density <= DENSE and sib.size >= PROSE)
+    return sib.tag in BLOCK and (sib.tag in ("p", "pre", *HEADING) or density < LINKED)
+
+
 def main_text(html: str | None) -> str:
     tree = Tree()
     tree.feed(html or "")
     tree.close()
     found = blocks(tree.root)
-    scored: dict[int, Node] = {}
     for node, text, links in found:
+        node.size += len(text)
+        node.links += links
         points = (1 + text.count(",") + text.count("،") + min(len(text) / 100, 3)) * (1 - min(links / len(text), 1))
-        up, share = (node if node.tag in CONTAINER else node.parent or node), 1.0
-        level, seen = 0, up
-        while seen is not None:
-            seen.size += len(text)
-            seen.links += links
-            if level < 6:
-                seen.points += points * share
-            level += 1
-            share = 0.5 if level == 1 else 1 / (3 * level)
-            if seen.tag in CONTAINER:
-                scored[id(seen)] = seen
-            seen = seen.parent
+        up = node if node.tag in CONTAINER else node.parent or node
+        for level in range(6):
+            up.points += points * (1.0 if not level else 0.5 if level == 1 else 1 / (3 * level))
+            up = up.parent
+            if up is None:
+                break
+    for n in reversed(tree.nodes):
+        if n.parent is not None:
+            n.parent.size += n.size
+            n.parent.links += n.links
+    scored = [n for n in tree.nodes if n.size and n.tag in CONTAINER]
     if not scored:
         return "\n\n".join(t for _, t, _ in found)
     worth = lambda n: n.points * (1 - n.links / max(n.size, 1)) * (1.5 if n.tag in ("article", "main") else 1)
-    best = max(scored.values(), key=worth)
+    best = max(scored, key=worth)
     while best.parent is not None and best.tag not in ("article", "main") and best.parent.tag in CONTAINER and best.parent.size == best.size:
         best = best.parent
-    keep = {id(best)}
+    best.kept = True
     if best.parent is not None and best.tag not in ("article", "main"):
         for sib in best.parent.kids:
-            if isinstance(sib, Node) and not sib.gone and sib is not best:
-                if id(sib) in scored and worth(sib) >= 0.2 * worth(best):
-                    keep.add(id(sib))
-                elif sib.tag in ("p", "pre", *HEADING):
-                    keep.add(id(sib))
+            if isinstance(sib, Node) and _stays(sib, worth(sib), worth(best)):
+                sib.kept = True
+    for n in tree.nodes[1:]:
+        n.kept = n.kept or n.parent.kept
+        n.listed = n if n.tag in LISTED else n.parent.listed
     text = []
-    for node, t, links in found:
-        n = node
-        while n is not None and id(n) not in keep:
-            n = n.parent
-        if n is not None and (links < 0.5 * len(t) or node.tag in ("p", *HEADING)):
+    for n, t, links in found:
+        whole = n.listed
+        linked = whole.links >= LINKED * whole.size if whole is not None else links >= LINKED * len(t) and n.tag not in ("p", *HEADING)
+        if n.kept and not linked:
             text.append(t)
     return "\n\n".join(text)
 

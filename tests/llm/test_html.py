@@ -32,6 +32,47 @@ def test_deep_and_broken_pages():
     assert main_text("<p>" + P + "<![CDATA[ x ]]><!-- c -->") .startswith(P)
 
 
+LINKS = "".join(f"<li><a href=/{i}>link number {i}</a></li>" for i in range(8))
+
+
+@pytest.mark.parametrize(
+    "page,text",
+    [
+        # lists, tables, small headings and a short closing section beside the main container
+        (f"<div><div class=story><p>{P}</p><p>{P}</p><p>{P}</p></div><h4>More</h4><ul><li>first point</li><li>second point</li></ul><table><tr><td>a</td><td>b</td></tr></table><section><p>{P}</p></section></div>",
+         "\n\n".join([P, P, P, "More", "first point", "second point", "a", "b", P])),
+        # a list of links beside the main container or in it goes as a whole, one link in a list of text does not
+        (f"<div><div class=story><p>{P}</p><p>{P}</p><ul>{LINKS}</ul><ul><li>plain words of a first item<li><a href=x>linked item</a></ul></div><ul>{LINKS}</ul></div>", "\n\n".join([P, P, "plain words of a first item", "linked item"])),
+        # a short container without prose beside the best one is no article
+        (f"<div><div class=x1><p>{P}</p><p>{P}</p><p>{P}</p></div><div class=x2>Log on</div></div>", "\n\n".join([P, P, P])),
+    ],
+)
+def test_pages_without_article_elements(page, text):
+    assert main_text(page) == text
+
+
+def test_given_pages_without_their_article_element(spark):
+    """The same articles where a nameless div takes the place of article and main."""
+    pages = spark.read.parquet("/root/testdata/sf0.01/pages.parquet").limit(100).collect()
+    same = 0
+    for r in pages:
+        bare = re.sub(r"<(/?)(article|main)\b[^>]*>", r"<\1div>", r.html)
+        same += main_text(bare) == main_text(r.html)
+    assert same >= 0.9 * len(pages), same
+
+
+def test_cost_is_linear_in_depth_and_unmatched_ends():
+    import time
+
+    def took(n):
+        t = time.perf_counter()
+        assert main_text("<div>" * n + f"<p>{P}</p>" * n + "</i></b></span>" * n) == "\n\n".join([P] * n)
+        return time.perf_counter() - t
+
+    took(500)
+    assert took(8000) < 40 * max(took(1000), 0.02)
+
+
 def test_given_pages_give_their_articles(spark):
     pages = spark.read.parquet("/root/testdata/sf0.01/pages.parquet")
     got = {r.page_id: r for r in extract(pages).collect()}
