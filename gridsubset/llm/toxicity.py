@@ -149,5 +149,5 @@ def keep_clean(docs: DataFrame, labels: DataFrame) -> DataFrame:
                 cols, row = x.rows(np.arange(len(x)))
                 yield part.filter(pa.array(sigmoid(b + np.bincount(row, w[cols], len(x))) < 0.5))
 
-    text = docs.columns.index("text")
-    return docs.mapInArrow(emit, docs.schema)
+    text, plain = docs.columns.index("text"), docs.toDF(*[f"c{i}" for i in range(len(docs.columns))])  # whatever the names are
+    return plain.mapInArrow(emit, plain.schema).toDF(*docs.columns)
