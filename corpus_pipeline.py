@@ -1,6 +1,7 @@
 """The corpus pipeline: five operators in turn over the documents, each on all that its predecessor kept.
 
-Each stage is written as Parquet in the shared checkpoint folder and read again as the next one's documents. Toxic documents go,
+Each stage is written as Parquet in the shared checkpoint folder and read again as the next one's documents. With a ``folder`` of one's own,
+a run that stopped goes on after its last finished stage; without one, stages are removed once the last is written. Toxic documents go,
 one document of each near-copy group stays, documents with benchmark passages go, secrets are
 masked, and what is left is packed into sequences.
 """
@@ -12,7 +13,7 @@ import uuid
 from pyspark.sql import DataFrame, SparkSession
 
 from gridsubset.llm import jaccard_tree, packing, secret_scan, spaced_seeds, toxicity
-from gridsubset.tables import checkpoint_dir, table
+from gridsubset.tables import checkpoint_dir, finished, removed, table
 
 
 def drop_toxic(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
@@ -47,10 +48,16 @@ STAGES = [
 ORACLE_SQL = None
 
 
-def run(spark: SparkSession, sf_dir: str) -> DataFrame:
+def run(spark: SparkSession, sf_dir: str, folder: str | None = None) -> DataFrame:
+    """The last stage's rows. ``folder`` keeps the stages of one input, so that a rerun takes up what is finished."""
     docs = table(spark, sf_dir, "documents")
-    folder = f"{checkpoint_dir(spark)}/pipeline-{uuid.uuid4().hex}"
+    own = folder or f"{checkpoint_dir(spark)}/pipeline-{uuid.uuid4().hex}"
     for name, stage in STAGES:
-        stage(spark, docs, sf_dir).write.parquet(f"{folder}/{name}")
-        docs = spark.read.parquet(f"{folder}/{name}")
+        path = f"{own}/{name}"
+        if not (folder and finished(spark, path)):
+            stage(spark, docs, sf_dir).write.mode("overwrite").parquet(path)
+        docs = spark.read.parquet(path)
+    if not folder:
+        for name, _ in STAGES[:-1]:
+            removed(spark, f"{own}/{name}")
     return docs

@@ -15,16 +15,30 @@ def table(spark: SparkSession, sf_dir: str, name: str) -> DataFrame:
 
 
 def checkpoint_dir(spark: SparkSession) -> str:
-    """The shared checkpoint folder: the session's, or a local one where it is unset."""
+    """The shared checkpoint folder that the session names. A local session without one uses a local folder; a cluster must name one."""
     own = spark.conf.get("spark.checkpoint.dir", None)
     held = spark.sparkContext._jsc.sc().getCheckpointDir()
     if held.isDefined():
         return held.get()
+    if not own and not spark.sparkContext.master.startswith("local"):
+        raise ValueError("spark.checkpoint.dir must name a folder that driver and executors share")
     path = own or os.path.join(tempfile.gettempdir(), "checkpoints")
     spark.sparkContext.setCheckpointDir(path)
     return path
 
 
+def removed(spark: SparkSession, path: str) -> None:
+    """Deletes a folder that this package wrote, on whatever store it lies."""
+    p = spark._jvm.org.apache.hadoop.fs.Path(path)
+    p.getFileSystem(spark._jsc.hadoopConfiguration()).delete(p, True)
+
+
+def finished(spark: SparkSession, path: str) -> bool:
+    """Whether a job has written all of a folder."""
+    p = spark._jvm.org.apache.hadoop.fs.Path(f"{path}/_SUCCESS")
+    return p.getFileSystem(spark._jsc.hadoopConfiguration()).exists(p)
+
+
 def cut(df: DataFrame) -> DataFrame:
     """``df`` computed once and written to the shared checkpoint folder."""
     checkpoint_dir(df.sparkSession)
