@@ -4,6 +4,7 @@ from __future__ import annotations
 
 import os
 import tempfile
+import uuid
 
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
@@ -45,6 +46,14 @@ def cut(df: DataFrame) -> DataFrame:
     return df.checkpoint()
 
 
+def written(df: DataFrame) -> DataFrame:
+    """``df`` computed once as Parquet in the shared checkpoint folder. Unlike a checkpoint, which keeps the estimated sizes of its plan, it has
+    the size of its files, so that loops do not multiply estimates from round to round."""
+    path = f"{checkpoint_dir(df.sparkSession)}/written-{uuid.uuid4().hex}"
+    df.write.parquet(path)
+    return df.sparkSession.read.schema(df.schema).parquet(path)
+
+
 #: Rows that a side of a join may have to be broadcast; they hold ids and short lists.
 MOST_BROADCAST = 200_000
 
