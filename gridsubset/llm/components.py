@@ -11,7 +11,7 @@ from __future__ import annotations
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
-from gridsubset.tables import cut
+from gridsubset.tables import written
 
 
 def _both(e: DataFrame) -> DataFrame:
@@ -26,16 +26,16 @@ def _state(e: DataFrame) -> tuple:
 def components(links: DataFrame) -> DataFrame:
     """(id, root): each linked node with the smallest node it can reach, itself included. ``links``: columns a, b."""
     low, high = F.least("a", "b").cast("long").alias("a"), F.greatest("a", "b").cast("long").alias("b")
-    e = cut(links.where("a <> b").select(low, high).distinct())
+    e = written(links.where("a <> b").select(low, high).distinct())
     last = None
     while (now := _state(e)) != last:
         last = now
         near = _both(e)
-        least = cut(near.groupBy("u").agg(F.least(F.min("v"), F.first("u")).alias("m")))
+        least = written(near.groupBy("u").agg(F.least(F.min("v"), F.first("u")).alias("m")))
         large = near.join(least, "u").where("v > u").select(F.col("m").alias("a"), F.col("v").alias("b")).where("a <> b").distinct()
-        large = cut(large)
+        large = written(large)
         down = large.select(F.col("b").alias("u"), F.col("a").alias("v"))
-        least = cut(down.groupBy("u").agg(F.min("v").alias("m")))
+        least = written(down.groupBy("u").agg(F.min("v").alias("m")))
         small = down.join(least, "u").select(F.col("m").alias("a"), F.col("v").alias("b")).where("a <> b").unionAll(least.select(F.col("m").alias("a"), F.col("u").alias("b")))
-        e = cut(small.select(F.least("a", "b").alias("a"), F.greatest("a", "b").alias("b")).distinct())
+        e = written(small.select(F.least("a", "b").alias("a"), F.greatest("a", "b").alias("b")).distinct())
     return e.select(F.col("b").alias("id"), F.col("a").alias("root")).unionAll(e.select(F.col("a").alias("id"), F.col("a").alias("root")).distinct())

@@ -20,7 +20,7 @@ import pyarrow as pa
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
-from gridsubset.llm.grams import LINES, PUNCTUATED, U, bytes_of, shingles, word_hashes
+from gridsubset.llm.grams import LINES, PUNCTUATED, U, bytes_of, shingles, slices, word_hashes
 from gridsubset.llm.labelled import Sparse, best_cut, first_by_hash, held_out, sample, sigmoid
 from gridsubset.session import ship
 from gridsubset.tables import table
@@ -145,8 +145,7 @@ def train(docs: DataFrame, labels: DataFrame) -> tuple[np.ndarray, np.ndarray, f
 def _score(model, batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
     w, v, b = model.value
     for whole in batches:
-        for at in range(0, len(whole), 300):
-            part = whole.slice(at, 300)
+        for part in slices(whole, whole.schema.get_field_index("text"), 300):
             x = features(part.column("text"))
             cols, row = x.rows(np.arange(len(x)))
             s = sigmoid(predict(w, v, b, cols, row, len(x))[0])

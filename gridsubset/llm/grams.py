@@ -7,6 +7,7 @@ mixed at the end.
 
 from __future__ import annotations
 
+from collections.abc import Iterator
 from functools import lru_cache
 
 import numpy as np
@@ -54,6 +55,15 @@ def bytes_of(column: pa.Array) -> tuple[np.ndarray, np.ndarray]:
     return np.frombuffer(data, np.uint8)[ends[0] : ends[-1]], ends - ends[0]
 
 
+def slices(batch: pa.RecordBatch, text: int, rows: int, most: int = 1 << 20) -> Iterator[pa.RecordBatch]:
+    """The rows of a batch in parts of at most ``rows`` rows and, single longer texts aside, ``most`` bytes of the text column; all rows come."""
+    ends, at = bytes_of(batch.column(text))[1], 0
+    while at < len(batch):
+        upto = min(max(int(np.searchsorted(ends, ends[at] + most, "right")) - 1, at + 1), at + rows, len(batch))
+        yield batch.slice(at, upto - at)
+        at = upto
+
+
 FOLDED = BYTE[FOLD]
 INVERSE = U(pow(int(BASE), -1, 2**64))
 
@@ -64,15 +74,15 @@ def scales(n: int) -> tuple[np.ndarray, np.ndarray]:
     return powers(n, BASE), powers(n, INVERSE)
 
 
-def part_hashes(data: np.ndarray, start: np.ndarray, size: np.ndarray, step: int = 1 << 20) -> np.ndarray:
-    """Hashes of data[start:start + size], parts in ascending order, of bytes and size; ``step`` bytes at a time."""
+def part_hashes(data: np.ndarray, start: np.ndarray, size: np.ndarray, step: int = 1 << 20, value: np.ndarray = BYTE) -> np.ndarray:
+    """Hashes of data[start:start + size], parts in ascending order, of bytes (by their ``value``) and size; ``step`` bytes at a time."""
     out = np.zeros(len(start), U)
     a = 0
     while a < len(start):
         z = max(a + 1, int(np.searchsorted(start, start[a] + step)))
         base, stop = int(start[a]), int((start[a:z] + size[a:z]).max())
         up, down = scales(1 << max(21, int(stop - base + 1).bit_length()))
-        sums = np.append(U(0), np.cumsum(np.take(BYTE, data[base:stop]) * up[: stop - base]))
+        sums = np.append(U(0), np.cumsum(np.take(value, data[base:stop]) * up[: stop - base]))
         s = start[a:z] - base
         out[a:z] = mix((sums[s + size[a:z]] - sums[s]) * down[s] + size[a:z].astype(U))
         a = z
@@ -88,10 +98,7 @@ def word_hashes(data: np.ndarray, ends: np.ndarray, blank: np.ndarray = BLANK) -
     begins[1:] &= ~solid[:-1] | edge[1:-1]
     last[:-1] &= ~solid[1:] | edge[1:-1]
     start, stop = np.flatnonzero(begins), np.flatnonzero(last) + 1
-    up, down = scales(1 << max(21, int(len(data)).bit_length()))
-    sums = np.zeros(len(data) + 1, U)
-    np.cumsum(np.take(FOLDED, data) * up[: len(data)], out=sums[1:])
-    return mix((sums[stop] - sums[start]) * down[start] + (stop - start).astype(U)), np.searchsorted(start, ends)
+    return part_hashes(data, start, stop - start, value=FOLDED), np.searchsorted(start, ends)
 
 
 def word_heads(data: np.ndarray, ends: np.ndarray, blank: np.ndarray, size: int) -> tuple[np.ndarray, np.ndarray]:

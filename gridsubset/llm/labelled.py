@@ -11,6 +11,7 @@ from pyspark.sql import Column, DataFrame
 from pyspark.sql import Window as W
 from pyspark.sql import functions as F
 
+from gridsubset.llm.grams import slices
 from gridsubset.tables import cut
 
 FOLDS = 5
@@ -48,8 +49,7 @@ def sample(docs: DataFrame, chosen: DataFrame, features: Callable[[pa.Array], Sp
 
     def emit(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         for b in batches:
-            for at in range(0, len(b), 1000):
-                part = b.slice(at, 1000)
+            for part in slices(b, b.schema.get_field_index("text"), 1000):
                 x = features(part.column("text"))
                 body = [x.cols[a:z].astype(np.uint32).tobytes() for a, z in zip(x.start, x.start[1:], strict=False)]
                 yield pa.RecordBatch.from_arrays([part.column("doc_id"), part.column("y"), pa.array(body, pa.binary())], ["doc_id", "y", "x"])

@@ -21,7 +21,7 @@ import pyarrow as pa
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
-from gridsubset.llm.grams import PUNCTUATED, U, bytes_of, word_hashes, word_heads
+from gridsubset.llm.grams import PUNCTUATED, U, bytes_of, slices, word_hashes, word_heads
 from gridsubset.llm.labelled import Sparse, first_by_hash, held_out, sample, sigmoid
 from gridsubset.session import ship
 from gridsubset.tables import cut, table
@@ -115,8 +115,7 @@ def train(docs: DataFrame, labels: DataFrame) -> tuple[np.ndarray, float]:
 def _score(model, batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
     w, b = model.value
     for whole in batches:
-        for at in range(0, len(whole), 500):
-            part = whole.slice(at, 500)
+        for part in slices(whole, whole.schema.get_field_index("text"), 500):
             x = features(part.column("text"))
             cols, row = x.rows(np.arange(len(x)))
             s = sigmoid(b + np.bincount(row, w[cols], len(x)))
@@ -143,8 +142,7 @@ def keep_clean(docs: DataFrame, labels: DataFrame) -> DataFrame:
     def emit(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         w, b = model.value
         for whole in batches:
-            for at in range(0, len(whole), 500):
-                part = whole.slice(at, 500)
+            for part in slices(whole, text, 500):
                 x = features(part.column(text))
                 cols, row = x.rows(np.arange(len(x)))
                 yield part.filter(pa.array(sigmoid(b + np.bincount(row, w[cols], len(x))) < 0.5))

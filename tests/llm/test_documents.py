@@ -88,6 +88,26 @@ def test_jaccard_join_of_one_large_group(spark):
     assert got == sorted((tuple(r) for r in _tiled(spark, rows)), key=str)
 
 
+def test_neighbourhoods_that_fall_apart_lose_no_link(spark, monkeypatch):
+    """Chains of windows over one text, in which far ones are linked only through those between, and families that nearly meet, over small tiles."""
+    monkeypatch.setattr(jaccard_tree, "TILE", 12)
+    monkeypatch.setattr(jaccard_tree, "FEW_DOCS", 2)
+    monkeypatch.setattr(jaccard_tree, "SENT_BYTES", 3000)
+    rng = random.Random(21)
+    base, rows = prose(rng, 700, 10**6).split(), []
+    for i in range(0, 600, 4):
+        rows.append((rng.randrange(10**6), " ".join(base[i : i + 80])))
+    for family in range(6):
+        own = base[:64] + prose(rng, 12 + family, 10**6).split()
+        for _ in range(9):
+            w = list(own)
+            w[rng.randrange(len(w))] = f"new{rng.randrange(10**6)}"
+            rows.append((rng.randrange(10**6), " ".join(w)))
+    rows += [(None, rows[0][1]), rows[3], (10**7, rows[3][1]), (10**7 + 1, prose(rng, 3000, 10**6))]
+    got = sorted((tuple(r) for r in jaccard_tree.join(frame(spark, rows)).collect()), key=str)
+    assert got == brute_components(rows)
+
+
 def _tiled(spark, rows):
     held = jaccard_tree.TILE
     jaccard_tree.TILE = 20
