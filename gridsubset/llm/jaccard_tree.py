@@ -9,11 +9,10 @@ that may be similar first merged into a box (upper corner, sizes), so a token he
 documents costs a few boxes per block. An R-tree over a token's boxes is joined with itself: the overlap
 of two boxes is at most the sum of the smaller upper corners, and pairs that cannot reach the needed overlap go. What is left links
 documents into neighbourhoods; similar documents share one. (3) Each neighbourhood's sets meet in one
-task, are joined by an R-tree over the points, and verified on the sets; pairs already connected are skipped. A large neighbourhood is dealt into tiles of bounded size:
-each tile meets itself and a few representatives of the neighbourhood, which connects groups of copies in linear work; then only what is not
-in the neighbourhood's largest component meets all tiles, so that no pair of different components is left out. (4) Components of verified links give the result.
+task, large ones dealt into pairs of tiles of bounded size, are joined by an R-tree over the points, and
+verified on the sets; pairs already connected are skipped. (4) Components of verified links give the result.
 
-Cost: linear in tokens, but for neighbourhoods that fall apart: there the documents outside the largest component meet every tile.
+Cost: linear in tokens up to (3); (3) grows with pairs of tiles inside one neighbourhood.
 Defined cases: null or wordless texts have the empty set, ``n_shingles`` 0, no links; equal sets link;
 repeated rows of a doc_id each get a row and act as one node; a null doc_id has a null
 component and links nothing; an empty table gives no rows; columns besides doc_id and text are ignored.
@@ -25,7 +24,7 @@ from collections.abc import Iterator
 
 import numpy as np
 import pyarrow as pa
-from pyspark.sql import Column, DataFrame, SparkSession
+from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
 from gridsubset.llm.blocks import LAST, Exchange, Texts, pack, runs, squash, squeeze, table_of, texts, unsquash, unsqueeze
@@ -39,10 +38,8 @@ FANOUT, LEAF = 8, 16
 #: Groups of a point by the size of its set; counts of finer groups add up to those of coarser ones.
 SIZES, RESOLUTION = (400, 3000, 20_000), (64, 256, 1024, 4096)
 GROUPS = RESOLUTION[0]
-#: Documents and tokens of a tile, and about how many of each represent a neighbourhood of several tiles.
-SAMPLE_DOCS, TILE, TILE_TOKENS, FEW_DOCS, FEW_TOKENS = 4000, 250, 400_000, 32, 64_000
-SENT_BYTES = 8 << 20
-DOCS_PER_RANGE = 10_000
+SAMPLE_DOCS, TILE, TILE_TOKENS = 4000, 1000, 1_000_000
+DOCS_PER_RANGE, SENT_BYTES = 10_000, 8 << 20
 FEW = 16
 
 
@@ -304,10 +301,10 @@ def neighbours(asked: DataFrame, exchange: Exchange, held, ranges: int) -> DataF
     return inner.unionAll(sent.where("range >= 0").groupBy("range").applyInArrow(_meet, "a long, b long"))
 
 
-def linked(sets: list[np.ndarray], known: np.ndarray, side: np.ndarray | None = None) -> np.ndarray:
-    """A label per set: equal where chains of links join them or ``known`` labels are equal. With ``side``, only pairs across the sides are compared."""
+def linked(sets: list[np.ndarray], side: np.ndarray | None = None) -> np.ndarray:
+    """A label per set: equal where chains of links join them. With ``side``, only pairs across the sides are compared."""
     sizes = np.array([len(s) for s in sets], np.int64)
-    label = np.unique(known, return_inverse=True)[1]
+    label = np.arange(len(sets))
     ids, flat = np.unique(np.concatenate(sets), return_inverse=True)
     start = np.concatenate([[0], np.cumsum(sizes)])
     points = np.zeros((len(sets), GROUPS), np.int32)
@@ -348,7 +345,7 @@ def _verified(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         t = pa.Table.from_batches(held)
         sets = shingle_sets(t.column("text").combine_chunks() if t.num_rows else pa.array([], pa.string()), WORDS)
         ids, side = t.column("doc_id").to_numpy(), t.column("side").to_numpy()
-        label = linked(sets, t.column("label").to_numpy(), side if t.column("two")[0].as_py() else None)
+        label = linked(sets, side if t.column("two")[0].as_py() else None)
         order = np.lexsort((ids, label))
         ids, label = ids[order], label[order]
         first = np.ones(len(ids), bool)
@@ -389,50 +386,16 @@ def join(docs: DataFrame) -> DataFrame:
         link = link.join(copies.select(F.col("doc_id").alias(c), F.col("rep").alias("r")), c, "left").withColumn(c, F.coalesce("r", c)).drop("r")
     near = cut(components(link))
     near = each.select("block", F.col("doc_id").alias("id"), "n").join(near, "id")
-    tiles = F.ceil(F.greatest(F.count("*") / TILE, F.sum("n") / TILE_TOKENS)).alias("tiles")
-    size = near.groupBy("root").agg(tiles, F.ceil(F.greatest(F.count("*") / FEW_DOCS, F.sum("n") / FEW_TOKENS)).alias("every"))
-    dealt = cut(near.join(size, "root").withColumn("tile", F.pmod(F.xxhash64("id"), F.col("tiles"))))
-    # Every document goes to its own tile's unit, a representative to those of all tiles.
-    stands = (F.col("tiles") > 1) & (F.pmod(F.xxhash64("id", F.lit(7)), F.col("every")) == 0)
-    own = dealt.select("block", _ask("id", F.lit(0), False, F.when(stands, _parts("root", "")).otherwise(_parts("root", "tile", "")), F.when(stands, ":0").otherwise(""), F.when(stands, F.col("tiles")).otherwise(1)))
-    found = cut(_compared(packed, own))
-    wide = dealt.where("tiles > 1")
-    if not wide.isEmpty():
-        found = found.unionAll(_left_over(packed, wide, found))
+    size = near.groupBy("root").agg(F.ceil(F.greatest(F.count("*") / TILE, F.sum("n") / TILE_TOKENS)).alias("tiles"))
+    dealt = near.join(size, "root").withColumn("tile", F.pmod(F.xxhash64("id"), F.col("tiles")))
+    # Only the neighbourhoods' texts leave their blocks.
+    asked = dealt.groupBy("block").agg(F.collect_list(F.struct("id", "root", "tile", "tiles")).alias("ask"))
+    rows = packed.join(asked, "block").mapInArrow(_unpack, "unit string, doc_id long, side long, two boolean, text string")
+    found = cut(rows.repartition("unit").sortWithinPartitions("unit").mapInArrow(_verified, "a long, b long"))
     root = components(found.unionAll(copies.select(F.col("rep").alias("a"), F.col("doc_id").alias("b"))))
     return each.join(root, each.doc_id == root.id, "left").select("doc_id", F.col("n").alias("n_shingles"), F.coalesce("root", "doc_id").alias("component_id"))
 
 
-def _left_over(packed: DataFrame, wide: DataFrame, found: DataFrame) -> DataFrame:
-    """Links a, b between the documents outside the largest component of a neighbourhood of several tiles and all its other documents."""
-    comp = cut(components(found)).select("id", F.col("root").alias("comp"))
-    of = cut(wide.join(comp, "id", "left").withColumn("comp", F.coalesce("comp", "id")))
-    lead = of.groupBy("root", "comp").agg(F.count("*").alias("c")).groupBy("root").agg(F.max_by("comp", F.struct("c", "comp")).alias("lead"))
-    rest = cut(of.join(lead, "root").where("comp <> lead").drop("lead"))
-    size = rest.groupBy("root").agg(F.ceil(F.greatest(F.count("*") / TILE, F.sum("n") / TILE_TOKENS)).alias("parts"))
-    rest = rest.join(size, "root").withColumn("part", F.pmod(F.xxhash64("id", F.lit(9)), F.col("parts")))
-    one = rest.select("block", _ask("comp", F.lit(0), True, _parts("root", "part", ""), F.lit(""), F.col("tiles")))
-    every = of.join(size, "root").select("block", _ask("comp", F.lit(1), True, _parts("root", ""), F.concat(F.lit(":"), F.col("tile")), F.col("parts")))
-    return cut(_compared(packed, one.unionAll(every)))
-
-
-def _parts(*names: str) -> Column:
-    """The parts of a unit's name; an empty name stands for what follows the last colon."""
-    return F.concat_ws(":", *[F.col(n).cast("string") if n else F.lit("") for n in names])
-
-
-def _ask(label: str, side: Column, two: bool, head: Column, tail: Column, upto: Column) -> Column:
-    """What a block is asked for: a document for the units ``head`` k ``tail`` of all k below ``upto``."""
-    return F.struct("id", F.col(label).alias("label"), side.alias("side"), F.lit(two).alias("two"), head.alias("head"), tail.alias("tail"), upto.cast("long").alias("upto")).alias("ask")
-
-
-def _compared(packed: DataFrame, asks: DataFrame) -> DataFrame:
-    """Links a, b found in the units that documents are asked for; only the asked texts leave their blocks."""
-    asked = asks.groupBy("block").agg(F.collect_list("ask").alias("ask"))  # of one block's documents
-    rows = packed.join(asked, "block").mapInArrow(_unpack, "unit string, doc_id long, label long, side int, two boolean, text string")
-    return rows.repartition("unit").sortWithinPartitions("unit").mapInArrow(_verified, "a long, b long").where("a <> b")
-
-
 def _sizes(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
     """Every text's set size and 128-bit key."""
     none = np.zeros(0, U)
@@ -444,23 +407,21 @@ def _sizes(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
 
 
 def _unpack(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-    """The asked texts of a block, once for every unit, at most about SENT_BYTES at a time."""
-    kinds = (pa.string(), pa.int64(), pa.int64(), pa.int32(), pa.bool_(), pa.string())
-    batch = lambda rows: pa.RecordBatch.from_arrays([pa.array([r[c] for r in rows], kinds[c]) for c in range(6)], ["unit", "doc_id", "label", "side", "two", "text"])
+    """The asked texts of a block, once for every unit (pair of tiles) of their neighbourhood, about SENT_BYTES at a time."""
+    kinds = (pa.string(), pa.int64(), pa.int64(), pa.bool_(), pa.string())
+    batch = lambda rows: pa.RecordBatch.from_arrays([pa.array([r[c] for r in rows], kinds[c]) for c in range(5)], ["unit", "doc_id", "side", "two", "text"])
     for b in batches:
         for t, ask in zip(texts(b), b.column("ask").to_pylist(), strict=True):
-            at: dict[int, list[int]] = {}
+            at = {}
             for i, d in enumerate(t.ids.tolist()):
                 at.setdefault(d, []).append(i)
-            rows, size, met = [], 0, set()
+            rows, size = [], 0
             for q in ask:
-                if (key := (q["id"], q["side"])) in met:
-                    continue  # repeated rows of an id are asked for once each
-                met.add(key)
-                for i in at[q["id"]]:
+                for i in at.pop(q["id"], ()):  # repeated rows of an id are asked for once each
                     text = t.data[t.ends[i] : t.ends[i + 1]].tobytes().decode("utf-8", "replace")
-                    for k in range(q["upto"]):
-                        rows.append((f"{q['head']}{k}{q['tail']}", q["id"], q["label"], q["side"], q["two"], text))
+                    for k in range(q["tiles"]):
+                        lo, hi = min(k, q["tile"]), max(k, q["tile"])
+                        rows.append((f"{q['root']}:{lo}:{hi}", q["id"], q["tile"], lo != hi, text))
                         size += len(text)
                         if size > SENT_BYTES:
                             yield batch(rows)

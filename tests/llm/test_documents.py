@@ -91,7 +91,6 @@ def test_jaccard_join_of_one_large_group(spark):
 def test_neighbourhoods_that_fall_apart_lose_no_link(spark, monkeypatch):
     """Chains of windows over one text, in which far ones are linked only through those between, and families that nearly meet, over small tiles."""
     monkeypatch.setattr(jaccard_tree, "TILE", 12)
-    monkeypatch.setattr(jaccard_tree, "FEW_DOCS", 2)
     monkeypatch.setattr(jaccard_tree, "SENT_BYTES", 3000)
     rng = random.Random(21)
     base, rows = prose(rng, 700, 10**6).split(), []
