@@ -39,6 +39,12 @@ class Sparse:
         at = np.arange(ends[-1] if len(ends) else 0) + np.repeat(self.start[i] - (ends - n), n)
         return self.cols[at], np.repeat(np.arange(len(i)), n)
 
+    def parts(self, i: np.ndarray, most: int) -> Iterator[tuple[np.ndarray, np.ndarray, int]]:
+        """(cols, which of them, how many) of the rows i, at most ``most`` rows at a time."""
+        for k in range(0, len(i), most):
+            part = i[k : k + most]
+            yield *self.rows(part), len(part)
+
 
 #: Bytes of features that the driver takes at most; rows beyond them, in the order of a hash of doc_id, are not learned from.
 MOST_BYTES = 64 << 20
@@ -55,12 +61,38 @@ def sample(docs: DataFrame, chosen: DataFrame, features: Callable[[pa.Array], Sp
                 yield pa.RecordBatch.from_arrays([part.column("doc_id"), part.column("y"), pa.array(body, pa.binary())], ["doc_id", "y", "x"])
 
     rows = cut(docs.join(F.broadcast(chosen), "doc_id").select("doc_id", "y", "text").mapInArrow(emit, "doc_id long, y int, x binary"))
-    order = W.orderBy(F.xxhash64("doc_id", "y"), "doc_id", "y", "x")  # as few rows as were chosen
-    upto = F.sum(F.octet_length("x")).over(order).alias("upto")
-    rows = rows.select("*", upto).where(F.col("upto") <= MOST_BYTES).drop("upto").toArrow().sort_by([("doc_id", "ascending"), ("y", "ascending")])
-    cols = [np.frombuffer(v, np.uint32) for v in rows.column("x").to_pylist()]
-    start = np.concatenate([[0], np.cumsum([len(c) for c in cols])]).astype(np.int64)
-    return Sparse(np.concatenate([*cols, np.zeros(0, np.uint32)]).astype(np.int64), start), rows.column("y").to_numpy()
+    if (rows.agg(F.sum(F.octet_length("x").cast("long"))).first()[0] or 0) > MOST_BYTES:
+        order = W.orderBy(F.xxhash64("doc_id", "y"), "doc_id", "y", "x")  # as few rows as were chosen
+        rows = rows.select("*", F.sum(F.octet_length("x")).over(order).alias("upto")).where(F.col("upto") <= MOST_BYTES)
+    return gathered(rows.select("doc_id", "y", F.xxhash64("x").alias("h"), "x").toArrow().to_batches())
+
+
+def gathered(batches: list[pa.RecordBatch]) -> tuple[Sparse, np.ndarray]:
+    """Features (x, bytes of 32-bit numbers) and labels in the order of doc_id, y and h. The list is emptied: a batch goes as soon as its features are
+    copied, into an array of 32-bit numbers, so nothing lies twice in memory but one batch."""
+
+    def edges(b: pa.RecordBatch) -> np.ndarray:
+        x = b.column("x").cast(pa.large_binary())
+        return np.frombuffer(x.buffers()[1], np.int64)[x.offset : x.offset + len(x) + 1] // 4
+
+    batches[:] = [b for b in batches if len(b)]
+    none = np.zeros(0, np.int64)
+    ids, y, h = (np.concatenate([none, *[b.column(c).to_numpy() for b in batches]]) for c in ("doc_id", "y", "h"))
+    order = np.lexsort((h, y, ids))
+    size = np.concatenate([none, *[np.diff(edges(b)) for b in batches]])
+    start = np.concatenate([[0], np.cumsum(size[order])]).astype(np.int64)
+    to = np.zeros(len(order), np.int64)
+    to[order] = start[:-1]
+    cols, at = np.zeros(start[-1], np.uint32), len(order)
+    while batches:
+        b = batches.pop()
+        e, data = edges(b), b.column("x").buffers()[2]
+        flat = np.zeros(0, np.uint32) if data is None else np.frombuffer(data, np.uint32, e[-1])
+        at -= len(b)
+        for a, z, k in zip(e.tolist(), e[1:].tolist(), to[at : at + len(b)].tolist(), strict=False):
+            cols[k : k + z - a] = flat[a:z]
+    pa.default_memory_pool().release_unused()
+    return Sparse(cols, start), y[order]
 
 
 def first_by_hash(ids: DataFrame, most: int, salt: int) -> DataFrame:

@@ -108,7 +108,7 @@ def train(docs: DataFrame, labels: DataFrame) -> tuple[np.ndarray, float]:
         rest = y.copy()
         rest[back] = -1
         w, _ = learn(x, rest, prior)
-    logits = lambda i: (lambda c, r: np.bincount(r, w[c], len(i)))(*x.rows(i))
+    logits = lambda i: np.concatenate([np.bincount(r, w[c], n) for c, r, n in x.parts(i, BATCH)])
     return w, -implied_cut(logits(back), logits(np.flatnonzero(y == 0)), prior)
 
 

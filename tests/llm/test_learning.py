@@ -2,8 +2,10 @@
 
 import math
 import random
+import tracemalloc
 
 import numpy as np
+import pyarrow as pa
 import pytest
 
 from gridsubset.llm import factor_machine as fm
@@ -76,6 +78,36 @@ def test_sample_is_bounded_in_bytes(spark, monkeypatch):
     assert 0 < 4 * len(x.cols) <= 2000 and len(x) == len(y) < 200
 
 
+def test_sample_has_each_rows_features_whatever_the_partitions(spark):
+    """Also of rows without words and of rows that share an id; features are numbers of 32 bits."""
+    docs = _docs(spark, 60).unionAll(spark.createDataFrame([(7, ""), (7, "one more text"), (70, None)], "doc_id long, text string"))
+    x, y = labelled.sample(docs, docs.selectExpr("doc_id", "cast(doc_id % 2 as int) as y").distinct(), toxicity.features)
+    texts = sorted((r.doc_id, r.text) for r in docs.fillna("").collect())
+    own = [(i, sorted(toxicity.features(pa.array([t])).cols.tolist())) for i, t in texts]
+    got = [(i, x.cols[a:z].tolist()) for (i, _), a, z in zip(own, x.start[:-1], x.start[1:], strict=True)]
+    assert sorted(got) == sorted(own) and y.tolist() == [i % 2 for i, _ in own] and x.cols.dtype == np.uint32
+    z, _ = labelled.sample(docs.repartition(7), docs.selectExpr("doc_id", "cast(doc_id % 2 as int) as y").distinct(), toxicity.features)
+    assert (x.cols == z.cols).all() and (x.start == z.start).all()
+    none = labelled.sample(docs.limit(0), docs.selectExpr("doc_id", "1 as y"), toxicity.features)
+    assert len(none[0]) == len(none[1]) == 0
+
+
+def test_driver_memory_of_training_is_bounded_by_batches(spark, monkeypatch):
+    """Besides the features, the driver holds a batch of rows and the weights, never all rows' features widened."""
+    n, each = 16_000, 200
+    cols = np.random.default_rng(4).integers(0, toxicity.BUCKETS, n * each).astype(np.uint32)
+    y = (np.arange(n) % 10 == 0).astype(int)
+    monkeypatch.setattr(toxicity, "sample", lambda *_: (Sparse(cols, np.arange(n + 1) * each), y))
+    monkeypatch.setattr(toxicity, "STEPS", 3)
+    monkeypatch.setattr(toxicity, "EPOCHS", 0)
+    docs = _docs(spark, 50)
+    tracemalloc.start()
+    toxicity.train(docs, docs.selectExpr("doc_id", "cast(doc_id % 2 as int) as toxic"))
+    peak = tracemalloc.get_traced_memory()[1]
+    tracemalloc.stop()
+    assert peak < 3 * cols.nbytes
+
+
 def _machine(seed=5):
     rng = np.random.default_rng(seed)
     pool = np.concatenate([rng.choice(fm.WORD_BUCKETS, 30, replace=False), fm.WORD_BUCKETS + np.arange(10)])
